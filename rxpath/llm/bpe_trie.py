@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import hashlib
 import os
+import struct
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +28,9 @@ from .tokens import UNSURE, kept, load_tokenizer, vocabulary
 #: Fixed value: how the byte-level tokenizer cuts a text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Words remembered by a worker, and token pairs; beyond, the memory starts afresh.
-WORD_MEMORY, PAIR_MEMORY = 300_000, 400_000
+WORD_MEMORY, PAIR_MEMORY = 800_000, 400_000
+#: A space beside other white space: there words may span more than one of them.
+CROWDED = ("  ", *(x for c in "\t\n\v\f\r\xa0" for x in (f" {c}", f"{c} ")))
 
 
 class TrieEncoder:
@@ -36,6 +39,8 @@ class TrieEncoder:
 
         self.ids, merges, self.special = vocabulary(path)
         self.rank = {pair: i for i, pair in enumerate(merges)}
+        self.halves = {a + b: (i, (a, b)) for i, (a, b) in reversed(list(enumerate(merges)))}
+        self.spines: tuple[dict, dict] = ({}, {})
         self.longest = max(map(len, self.ids))
         self.cut = regex.compile(WORDS)
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
@@ -44,28 +49,41 @@ class TrieEncoder:
         self.known: dict[bytes, bytes] = {}
         self.apart: dict[tuple[bytes, bytes], bool] = {}
 
-    def merged(self, parts: list[bytes]) -> list[bytes]:
-        """Plain pair merging, lowest rank first, leftmost among equals."""
-        rank, none = self.rank, len(self.rank)
-        while len(parts) > 1:
-            best, at = min((rank.get((parts[i], parts[i + 1]), none), i) for i in range(len(parts) - 1))
-            if best == none:
-                break
-            parts[at : at + 2] = [parts[at] + parts[at + 1]]
-        return parts
+    def edges(self, token: bytes, side: int) -> list[tuple[bytes, int]]:
+        """The tokens that stand at one edge while `token` is being merged, each with the rank at which it ends."""
+        spine, ends = self.spines[side], []
+        if (found := spine.get(token)) is None:
+            part, until = token, len(self.rank)
+            while True:
+                ends.append((part, until))
+                if part not in self.halves:
+                    break
+                until, pair = self.halves[part]
+                part = pair[side]
+            found = spine[token] = ends
+        return found
 
     def stay_apart(self, a: bytes, b: bytes) -> bool:
+        """Whether merging a + b leaves these two: no merge across comes before one edge has moved on.
+
+        Of equal merges the leftmost goes first: one inside a before one across, that before one inside b.
+        """
         key = (a, b)
         if (found := self.apart.get(key)) is None:
             if len(self.apart) >= PAIR_MEMORY:
                 self.apart.clear()
-            both = a + b
-            found = self.apart[key] = self.merged([both[i : i + 1] for i in range(len(both))]) == [a, b]
+            rank, found = self.rank, True
+            for x, x_until in self.edges(a, 1):
+                for y, y_until in self.edges(b, 0):
+                    r = rank.get((x, y))
+                    if r is not None and r < x_until and r <= y_until:
+                        found = False
+            self.apart[key] = found
         return found
 
-    def walk(self, words: list[bytes]) -> None:
-        """Encodes distinct words: sorted, they are the trie in depth-first order."""
-        ids, longest, known, stay = self.ids, self.longest, self.known, self.stay_apart
+    def walk(self, words: list[bytes]) -> dict[bytes, bytes]:
+        """The ids of distinct words: sorted, they are the trie in depth-first order."""
+        ids, longest, stay, out = self.ids, self.longest, self.stay_apart, {}
         last: list[bytes] = [b""]
         before = b""
         for word in sorted(words):
@@ -77,12 +95,13 @@ class TrieEncoder:
                     if token in ids and (not start or stay(last[start], token)):
                         last.append(token)
                         break
-            out, end = [], len(word)
+            tokens, end = [], len(word)
             while end:
-                out.append(ids[last[end]])
+                tokens.append(ids[last[end]])
                 end -= len(last[end])
-            known[word] = np.array(out[::-1], "<u4").tobytes()
+            out[word] = struct.pack(f"<{len(tokens)}I", *tokens[::-1])
             before = word
+        return out
 
     def words(self, text: str) -> list[str]:
         if UNSURE.search(text):
@@ -90,21 +109,36 @@ class TrieEncoder:
         return self.cut.findall(text)
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text, little-endian unsigned 32-bit."""
+        """The ids of each text, little-endian unsigned 32-bit.
+
+        Where every space stands alone, words never span the start of a space: such texts are cut at
+        spaces, and what follows a space is looked up in memory as a whole.
+        """
         if len(self.known) > WORD_MEMORY:
             self.known.clear()
-        split = []
+        plan = []  # for each text: special ids, word lists, and chunk lists that follow a space
         for text in texts:
-            if self.special and any(s in text for s in self.special):
-                pieces = self.cut_special.split(text)
-            else:
-                pieces = [text]
-            split.append([p if p in self.special else [w.encode() for w in self.words(p)] for p in pieces])
-        fresh = {w for pieces in split for p in pieces if not isinstance(p, str) for w in p}
-        self.walk(list(fresh.difference(self.known)))
-        get = self.known.__getitem__
-        one = lambda p: np.array([self.special[p]], "<u4").tobytes() if isinstance(p, str) else b"".join(map(get, p))
-        return [b"".join(map(one, pieces)) for pieces in split]
+            pieces = self.cut_special.split(text) if any(s in text for s in self.special) else [text]
+            own = []
+            for p in pieces:
+                if p in self.special:
+                    own.append((0, struct.pack("<I", self.special[p])))
+                elif UNSURE.search(p) or any(x in p for x in CROWDED):
+                    own.append((1, [w.encode() for w in self.words(p)]))
+                else:
+                    first, *rest = p.split(" ")
+                    own.append((1, [w.encode() for w in self.words(first)]))
+                    own.append((2, rest))
+            plan.append(own)
+        fresh = set().union(*(x for own in plan for kind, x in own if kind == 2)).difference(self.known)
+        parts = {c: [w.encode() for w in self.cut.findall(" " + c)] for c in fresh}
+        words = {w for ws in parts.values() for w in ws}.union(*(x for own in plan for kind, x in own if kind == 1))
+        by_word = self.walk(list(words)).__getitem__
+        for c, ws in parts.items():
+            self.known[c] = b"".join(map(by_word, ws))
+        by_chunk = self.known.__getitem__
+        one = lambda kind, x: x if kind == 0 else b"".join(map(by_word if kind == 1 else by_chunk, x))
+        return [b"".join(one(*x) for x in own) for own in plan]
 
     def decode(self, ids: bytes) -> str:
         return b"".join(map(self.token.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
@@ -114,7 +148,7 @@ def _encoded(path: str, with_ids: bool):
     def run(batches):
         coder = kept(("trie", path), lambda: TrieEncoder(path))
         for batch in batches:
-            for part in text_slices(batch):
+            for part in text_slices(batch, max_bytes=4 << 20):
                 ids = coder.encode(part.column(1).to_pylist())
                 out = [part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64())]
                 names = ["doc_id", "n_tokens"]

@@ -29,11 +29,17 @@ from .tokens import UNSURE, kept, load_tokenizer
 CAPACITY, END_ID = 2048, 0
 #: Fixed value: how the word-level tokenizer cuts its lower-cased text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-WORD_MEMORY = 300_000
+#: Chunks remembered by a worker; beyond, the memory starts afresh.
+WORD_MEMORY = 800_000
 
 
 class CachedEncoder:
-    """Ids of the library, word by word from memory where the words are sure, else the whole text."""
+    """Ids of the library, by white-space chunks from memory where the words are sure, else the whole text.
+
+    No word of the tokenizer spans white space, so a chunk's ids do not depend on its neighbours. Chunks
+    met first go to the library together; a word's last token carries the word-end mark, which tells
+    where its ids stop.
+    """
 
     def __init__(self, path: str):
         import regex
@@ -41,21 +47,37 @@ class CachedEncoder:
         self.library = load_tokenizer(path)
         self.cut = regex.compile(WORDS)
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
+        vocabulary = self.library.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         self.known: dict[str, bytes] = {}
 
-    def _library_ids(self, texts: list[str]) -> list[bytes]:
-        return [np.array(x.ids, "<u4").tobytes() for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+    def _library_ids(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(x.ids, "<u4") for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn(self, chunks: list[str]) -> None:
+        for i in range(0, len(chunks), 20_000):
+            some = chunks[i : i + 20_000]
+            ids = self._library_ids([" ".join(some)])[0]
+            words = np.cumsum([len(self.cut.findall(c)) for c in some])
+            stops = np.append(0, np.flatnonzero(self.ends[ids]) + 1)
+            if stops[-1] == len(ids) and len(stops) == words[-1] + 1:
+                at = (4 * np.append(0, stops[words])).tolist()
+                raw = ids.tobytes()
+                self.known.update(zip(some, (raw[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
+            else:
+                self.known.update(zip(some, (x.tobytes() for x in self._library_ids(some)), strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         if len(self.known) > WORD_MEMORY:
             self.known.clear()
         plain = [not UNSURE.search(t) and not any(s in t for s in self.special) for t in texts]
-        words = [self.cut.findall(t.lower()) if ok else None for t, ok in zip(texts, plain, strict=True)]
-        fresh = list({w for ws in words if ws for w in ws}.difference(self.known))
-        self.known.update(zip(fresh, self._library_ids(fresh), strict=True))
+        chunks = [t.lower().split() if ok else None for t, ok in zip(texts, plain, strict=True)]
+        fresh: set[str] = set().union(*(c for c in chunks if c))
+        self._learn(list(fresh.difference(self.known)))
         rest = iter(self._library_ids([t for t, ok in zip(texts, plain, strict=True) if not ok]))
         get = self.known.__getitem__
-        return [b"".join(map(get, ws)) if ws is not None else next(rest) for ws in words]
+        return [b"".join(map(get, c)) if c is not None else next(rest).tobytes() for c in chunks]
 
 
 def _pieces(path: str, capacity: int):
