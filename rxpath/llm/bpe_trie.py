@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import text_slices
-from .tokens import UNSURE, kept, load_tokenizer, vocabulary
+from .tokens import kept, load_tokenizer, unsure, vocabulary
 
 #: Fixed value: how the byte-level tokenizer cuts a text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -104,7 +104,7 @@ class TrieEncoder:
         return out
 
     def words(self, text: str) -> list[str]:
-        if UNSURE.search(text):
+        if unsure(text):
             return [text[a:b] for _, (a, b) in self.library.pre_tokenize_str(text)]
         return self.cut.findall(text)
 
@@ -123,7 +123,7 @@ class TrieEncoder:
             for p in pieces:
                 if p in self.special:
                     own.append((0, struct.pack("<I", self.special[p])))
-                elif UNSURE.search(p) or any(x in p for x in CROWDED):
+                elif unsure(p) or any(x in p for x in CROWDED):
                     own.append((1, [w.encode() for w in self.words(p)]))
                 else:
                     first, *rest = p.split(" ")
@@ -131,7 +131,7 @@ class TrieEncoder:
                     own.append((2, rest))
             plan.append(own)
         fresh = set().union(*(x for own in plan for kind, x in own if kind == 2)).difference(self.known)
-        parts = {c: [w.encode() for w in self.cut.findall(" " + c)] for c in fresh}
+        parts = {c: [f" {c}".encode()] if c.isalpha() else [w.encode() for w in self.cut.findall(" " + c)] for c in fresh}
         words = {w for ws in parts.values() for w in ws}.union(*(x for own in plan for kind, x in own if kind == 1))
         by_word = self.walk(list(words)).__getitem__
         for c, ws in parts.items():

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, bucket_count, keyed_texts, public_id, text_slices
-from .tokens import UNSURE, kept, load_tokenizer
+from .tokens import kept, load_tokenizer, unsure
 
 CAPACITY, END_ID = 2048, 0
 #: Fixed value: how the word-level tokenizer cuts its lower-cased text into words.
@@ -59,7 +59,7 @@ class CachedEncoder:
         for i in range(0, len(chunks), 20_000):
             some = chunks[i : i + 20_000]
             ids = self._library_ids([" ".join(some)])[0]
-            words = np.cumsum([len(self.cut.findall(c)) for c in some])
+            words = np.cumsum([1 if c.isalpha() else len(self.cut.findall(c)) for c in some])
             stops = np.append(0, np.flatnonzero(self.ends[ids]) + 1)
             if stops[-1] == len(ids) and len(stops) == words[-1] + 1:
                 at = (4 * np.append(0, stops[words])).tolist()
@@ -71,7 +71,7 @@ class CachedEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         if len(self.known) > WORD_MEMORY:
             self.known.clear()
-        plain = [not UNSURE.search(t) and not any(s in t for s in self.special) for t in texts]
+        plain = [not unsure(t) and not any(s in t for s in self.special) for t in texts]
         chunks = [t.lower().split() if ok else None for t, ok in zip(texts, plain, strict=True)]
         fresh: set[str] = set().union(*(c for c in chunks if c))
         self._learn(list(fresh.difference(self.known)))

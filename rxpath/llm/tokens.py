@@ -12,6 +12,13 @@ import types
 UNSURE = re.compile("[\x1c-\x1f\x85ɐ-\U0010ffff]")
 
 
+def unsure(text: str) -> bool:
+    """Whether UNSURE occurs in the text."""
+    if text.isascii():
+        return "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text
+    return UNSURE.search(text) is not None
+
+
 def worker_store() -> dict:
     """A dictionary that lives as long as the Python worker."""
     return sys.modules.setdefault("_rx_worker_store", types.ModuleType("_rx_worker_store")).__dict__
