@@ -59,10 +59,11 @@ def _joined(spans: Column) -> Column:
 def labelled_samples(docs: DataFrame) -> DataFrame:
     """(text, is_random): bounded samples of random strings and of identifiers made of the corpus's words."""
     spark = docs.sparkSession
-    ids = spark.range(SAMPLE_STRINGS).select(F.sha2(F.concat(F.lit("sample"), F.col("id").cast("string")), 512).alias("h"))
+    made = spark.range(SAMPLE_STRINGS).select(F.sha2(F.concat(F.lit("sample"), F.col("id").cast("string")), 512).alias("h"))
     base64 = F.base64(F.unhex("h"))
-    random = ids.select(F.explode(F.array("h", base64, F.upper(F.substring(F.translate(base64, "+/=", "7Q4"), 1, 40)))).alias("text"), F.lit(True).alias("is_random"))
-    texts = docs.where("text IS NOT NULL").select(F.col("text").cast("string").alias("text")).orderBy(F.xxhash64("text")).limit(SAMPLE_DOCS)
+    random = made.select(F.explode(F.array("h", base64, F.upper(F.substring(F.translate(base64, "+/=", "7Q4"), 1, 40)))).alias("text"), F.lit(True).alias("is_random"))
+    ids = docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE_DOCS).distinct()
+    texts = docs.join(F.broadcast(ids), "doc_id", "left_semi").select(F.col("text").cast("string").alias("text"))
     words = texts.select(F.regexp_extract_all(F.col("text"), F.lit("([A-Za-z]{2,}) ([A-Za-z]{2,})"), F.lit(0)).alias("w")).select(F.explode("w").alias("pair"))
     plain = words.select(
         F.explode(F.array(F.translate("pair", " ", "_"), F.translate("pair", " ", "-"), F.translate(F.initcap("pair"), " ", ""), F.translate(F.lower("pair"), " ", ""))).alias("text"),
