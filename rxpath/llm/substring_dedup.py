@@ -87,16 +87,25 @@ def _split(table: pa.Table) -> tuple[list[bytes], list[bytes]]:
     return [b for k, b in zip(kinds, bodies, strict=True) if k == ENTRY], [b for k, b in zip(kinds, bodies, strict=True) if k == PASS]
 
 
-def _repeated_anchors(table: pa.Table) -> pa.Table:
+def _reply(found: list[list[np.ndarray]], buckets: int) -> pa.Table:
+    """Places on their way back to the documents, packed by buckets of documents."""
+    ids, rks, at = (np.concatenate(x) for x in zip(*found, strict=True))
+    return pa.Table.from_batches([to_batch(deal(ids % buckets, [ids, rks, at.astype(np.uint32)], ENTRY))])
+
+
+def _by_document(table: pa.Table) -> pa.Table:
+    """The places of each document of one bucket."""
+    return pa.Table.from_batches([_positions(*unpack(table.column("body").to_pylist(), _PLACE))])
+
+
+def _repeated_anchors(table: pa.Table, buckets: int) -> pa.Table:
     entries, passed = _split(table)
     h, ids, rks, at, more = unpack(entries, _ANCHOR)
     order = np.argsort(h, kind="stable")
     cut = runs(h[order])
     many = np.repeat(np.diff(cut) > 1, np.diff(cut))
     keep = order[many & (more[order] == 0)]
-    p = unpack(passed, _PLACE)
-    out = _positions(*(np.concatenate((x, y)) for x, y in zip((ids[keep], rks[keep], at[keep]), p, strict=True)))
-    return pa.Table.from_batches([out])
+    return _reply([[ids[keep], rks[keep], at[keep]], unpack(passed, _PLACE)], buckets)
 
 
 def _passages(window: int, buckets: int):
@@ -136,7 +145,7 @@ def _passages(window: int, buckets: int):
     return run
 
 
-def _later_passages(table: pa.Table) -> pa.Table:
+def _later_passages(table: pa.Table, buckets: int) -> pa.Table:
     entries, passed = _split(table)
     h, g, ids, rks, at = unpack(entries, _PASSAGE)
     order = np.lexsort((at, ids, g, h))
@@ -144,9 +153,7 @@ def _later_passages(table: pa.Table) -> pa.Table:
     cut = runs(h, g)
     lead = np.repeat(cut[:-1], np.diff(cut))
     late = (ids != ids[lead]) | (at != at[lead])
-    p = unpack(passed, _PLACE)
-    out = _positions(*(np.concatenate((x, y)) for x, y in zip((ids[late], rks[late], at[late]), p, strict=True)))
-    return pa.Table.from_batches([out])
+    return _reply([[ids[late], rks[late], at[late]], unpack(passed, _PLACE)], buckets)
 
 
 def _whole(batches):
@@ -190,20 +197,17 @@ def repeated_passages(docs: DataFrame, window: int = 20, scratch: Scratch | None
     scratch = scratch or Scratch(docs.sparkSession)
     texts = keyed_texts(docs)
     buckets = bucket_count(docs)
-    joined = F.expr("aggregate(collect_list(at), X'', (a, b) -> concat(a, b))").alias("at")
-    anchors = (
-        texts.mapInArrow(_anchors(window, buckets), SCHEMA)
-        .groupBy("bucket").applyInArrow(_repeated_anchors, _POSITIONS)
-        .groupBy("doc_id", "rk").agg(joined)
-    )
-    near = scratch.save(texts.join(anchors, ["doc_id", "rk"]).select("doc_id", "rk", "text", "at"), "near")
-    late = (
-        near.mapInArrow(_passages(window, buckets), SCHEMA)
-        .groupBy("bucket").applyInArrow(_later_passages, _POSITIONS)
-        .groupBy("doc_id", "rk").agg(joined)
-    )
+
+    def meet(packed: DataFrame, match) -> DataFrame:
+        """Entries meet by hash; the places found go back by document."""
+        replies = packed.groupBy("bucket").applyInArrow(lambda table: match(table, buckets), SCHEMA)
+        return replies.groupBy("bucket").applyInArrow(_by_document, _POSITIONS)
+
+    anchors = meet(texts.mapInArrow(_anchors(window, buckets), SCHEMA), _repeated_anchors)
+    near = scratch.save(texts.join(anchors.hint("merge"), ["doc_id", "rk"]).select("doc_id", "rk", "text", "at"), "near")
+    late = meet(near.mapInArrow(_passages(window, buckets), SCHEMA), _later_passages)
     return (
-        near.drop("at").dropDuplicates(["doc_id", "rk"]).join(late, ["doc_id", "rk"])
+        near.drop("at").dropDuplicates(["doc_id", "rk"]).join(late.hint("merge"), ["doc_id", "rk"])
         .select("doc_id", "rk", "text", "at")
         .mapInArrow(_cut(window), "doc_id long, rk long, n_removed long, kept_text string")
     )
