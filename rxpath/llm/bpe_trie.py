@@ -23,12 +23,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import text_slices
-from .tokens import kept, load_tokenizer, unsure, vocabulary
+from .tokens import ChunkMemory, kept, load_tokenizer, unsure, vocabulary
 
 #: Fixed value: how the byte-level tokenizer cuts a text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Words remembered by a worker, and token pairs; beyond, the memory starts afresh.
-WORD_MEMORY, PAIR_MEMORY = 800_000, 400_000
+#: Chunks and token pairs remembered by a worker.
+WORD_MEMORY, PAIR_MEMORY = 450_000, 300_000
 #: A space beside other white space: there words may span more than one of them.
 CROWDED = ("  ", *(x for c in "\t\n\v\f\r\xa0" for x in (f" {c}", f"{c} ")))
 
@@ -46,7 +46,7 @@ class TrieEncoder:
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
         self.library = load_tokenizer(path).pre_tokenizer
         self.token = {i: b for b, i in self.ids.items()} | {i: s.encode() for s, i in self.special.items()}
-        self.known: dict[bytes, bytes] = {}
+        self.memory = ChunkMemory(WORD_MEMORY)
         self.apart: dict[tuple[bytes, bytes], bool] = {}
 
     def edges(self, token: bytes, side: int) -> list[tuple[bytes, int]]:
@@ -114,8 +114,6 @@ class TrieEncoder:
         Where every space stands alone, words never span the start of a space: such texts are cut at
         spaces, and what follows a space is looked up in memory as a whole.
         """
-        if len(self.known) > WORD_MEMORY:
-            self.known.clear()
         plan = []  # for each text: special ids, word lists, and chunk lists that follow a space
         for text in texts:
             pieces = self.cut_special.split(text) if any(s in text for s in self.special) else [text]
@@ -130,13 +128,13 @@ class TrieEncoder:
                     own.append((1, [w.encode() for w in self.words(first)]))
                     own.append((2, rest))
             plan.append(own)
-        fresh = set().union(*(x for own in plan for kind, x in own if kind == 2)).difference(self.known)
+        fresh = self.memory.fresh(set().union(*(x for own in plan for kind, x in own if kind == 2)))
         parts = {c: [f" {c}".encode()] if c.isalpha() else [w.encode() for w in self.cut.findall(" " + c)] for c in fresh}
         words = {w for ws in parts.values() for w in ws}.union(*(x for own in plan for kind, x in own if kind == 1))
         by_word = self.walk(list(words)).__getitem__
         for c, ws in parts.items():
-            self.known[c] = b"".join(map(by_word, ws))
-        by_chunk = self.known.__getitem__
+            self.memory.known[c] = b"".join(map(by_word, ws))
+        by_chunk = self.memory.known.__getitem__
         one = lambda kind, x: x if kind == 0 else b"".join(map(by_word if kind == 1 else by_chunk, x))
         return [b"".join(one(*x) for x in own) for own in plan]
 

@@ -24,13 +24,13 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, bucket_count, keyed_texts, public_id, text_slices
-from .tokens import kept, load_tokenizer, unsure
+from .tokens import ChunkMemory, kept, load_tokenizer, unsure
 
 CAPACITY, END_ID = 2048, 0
 #: Fixed value: how the word-level tokenizer cuts its lower-cased text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-#: Chunks remembered by a worker; beyond, the memory starts afresh.
-WORD_MEMORY = 800_000
+#: Chunks remembered by a worker.
+WORD_MEMORY = 450_000
 
 
 class CachedEncoder:
@@ -50,12 +50,13 @@ class CachedEncoder:
         vocabulary = self.library.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
-        self.known: dict[str, bytes] = {}
+        self.memory = ChunkMemory(WORD_MEMORY)
 
     def _library_ids(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(x.ids, "<u4") for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _learn(self, chunks: list[str]) -> None:
+        known = self.memory.known
         for i in range(0, len(chunks), 20_000):
             some = chunks[i : i + 20_000]
             ids = self._library_ids([" ".join(some)])[0]
@@ -64,19 +65,16 @@ class CachedEncoder:
             if stops[-1] == len(ids) and len(stops) == words[-1] + 1:
                 at = (4 * np.append(0, stops[words])).tolist()
                 raw = ids.tobytes()
-                self.known.update(zip(some, (raw[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
+                known.update(zip(some, (raw[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
             else:
-                self.known.update(zip(some, (x.tobytes() for x in self._library_ids(some)), strict=True))
+                known.update(zip(some, (x.tobytes() for x in self._library_ids(some)), strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        if len(self.known) > WORD_MEMORY:
-            self.known.clear()
         plain = [not unsure(t) and not any(s in t for s in self.special) for t in texts]
         chunks = [t.lower().split() if ok else None for t, ok in zip(texts, plain, strict=True)]
-        fresh: set[str] = set().union(*(c for c in chunks if c))
-        self._learn(list(fresh.difference(self.known)))
+        self._learn(self.memory.fresh(set().union(*(c for c in chunks if c))))
         rest = iter(self._library_ids([t for t, ok in zip(texts, plain, strict=True) if not ok]))
-        get = self.known.__getitem__
+        get = self.memory.known.__getitem__
         return [b"".join(map(get, c)) if c is not None else next(rest).tobytes() for c in chunks]
 
 

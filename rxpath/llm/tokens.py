@@ -59,3 +59,25 @@ def vocabulary(path: str) -> tuple[dict[bytes, int], list[tuple[bytes, bytes]],
     ids = {raw(s): i for s, i in spec["model"]["vocab"].items() if s not in special}
     pairs = [m.split(" ") if isinstance(m, str) else m for m in spec["model"]["merges"]]
     return ids, [(raw(a), raw(b)) for a, b in pairs], special
+
+
+class ChunkMemory:
+    """Ids of text chunks met before, within a bound. Chunks met in one slice only make room first."""
+
+    def __init__(self, most: int):
+        self.most = most
+        self.known: dict[str, bytes] = {}
+        self.once: set[str] = set()
+
+    def fresh(self, chunks: set[str]) -> list[str]:
+        """The chunks not in memory; call it with all chunks of a slice, then add what it returns."""
+        if len(self.known) > self.most:
+            for c in self.once:
+                del self.known[c]
+            self.once.clear()
+            if 2 * len(self.known) > self.most:
+                self.known.clear()
+        self.once -= chunks
+        out = list(chunks.difference(self.known))
+        self.once.update(out)
+        return out
