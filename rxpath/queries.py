@@ -111,7 +111,7 @@ listed("enum_q4", "supplier_flow_2w", "(AF+NF+RF)*", n=14)
 listed("enum_q5", "turn_chain", "user·assistant·user", n=40)
 listed("enum_q6", "user_flow_1d", "view·click*·error*", n=25)
 for _m in paths.METHODS:
-    listed(f"enum_{_m}", "user_flow_2d", "click*·error*", _m, n=10)
+    listed(f"enum_{_m}", "user_flow_2d", "click*·error*", _m, n=10, max_hops=4 if _m == "certified" else None)
 listed("enum_capped", "user_flow_2d", "(click+error)*", "exhaustive", n=4, max_hops=5)
 listed("enum_conflict_capped", "user_flow_2d", "click*·error*", "conflict", n=4, max_hops=5)
 add("enum_limit_count", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "click*·error*", 10, 10), g, "block", 2).groupBy("query_id").agg(F.count("*").alias("n")))(views.user_flow_2d(s, d)),
