@@ -14,7 +14,6 @@ result; extra columns are not read.
 from __future__ import annotations
 
 import hashlib
-import os
 import struct
 
 import numpy as np
@@ -28,7 +27,7 @@ from .tokens import ChunkMemory, kept, load_tokenizer, unsure, vocabulary
 #: Fixed value: how the byte-level tokenizer cuts a text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Chunks and token pairs remembered by a worker.
-WORD_MEMORY, PAIR_MEMORY = 450_000, 300_000
+WORD_MEMORY, PAIR_MEMORY = 700_000, 300_000
 #: A space beside other white space: there words may span more than one of them.
 CROWDED = ("  ", *(x for c in "\t\n\v\f\r\xa0" for x in (f" {c}", f"{c} ")))
 
@@ -41,6 +40,7 @@ class TrieEncoder:
         self.rank = {pair: i for i, pair in enumerate(merges)}
         self.halves = {a + b: (i, (a, b)) for i, (a, b) in reversed(list(enumerate(merges)))}
         self.spines: tuple[dict, dict] = ({}, {})
+        self.packed = {t: struct.pack("<I", i) for t, i in self.ids.items()}
         self.longest = max(map(len, self.ids))
         self.cut = regex.compile(WORDS)
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
@@ -83,11 +83,13 @@ class TrieEncoder:
 
     def walk(self, words: list[bytes]) -> dict[bytes, bytes]:
         """The ids of distinct words: sorted, they are the trie in depth-first order."""
-        ids, longest, stay, out = self.ids, self.longest, self.stay_apart, {}
+        ids, longest, stay, out = self.packed, self.longest, self.stay_apart, {}
         last: list[bytes] = [b""]
         before = b""
         for word in sorted(words):
-            shared = len(os.path.commonprefix((before, word)))
+            shared, most = 0, min(len(before), len(word))
+            while shared < most and before[shared] == word[shared]:
+                shared += 1
             del last[shared + 1 :]
             for end in range(shared + 1, len(word) + 1):
                 for start in range(max(0, end - longest), end):
@@ -97,9 +99,11 @@ class TrieEncoder:
                         break
             tokens, end = [], len(word)
             while end:
-                tokens.append(ids[last[end]])
-                end -= len(last[end])
-            out[word] = struct.pack(f"<{len(tokens)}I", *tokens[::-1])
+                token = last[end]
+                tokens.append(ids[token])
+                end -= len(token)
+            tokens.reverse()
+            out[word] = b"".join(tokens)
             before = word
         return out
 
