@@ -30,7 +30,7 @@ CAPACITY, END_ID = 2048, 0
 #: Fixed value: how the word-level tokenizer cuts its lower-cased text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Chunks remembered by a worker.
-WORD_MEMORY = 450_000
+WORD_MEMORY = 600_000
 
 
 class CachedEncoder:
@@ -60,7 +60,7 @@ class CachedEncoder:
         for i in range(0, len(chunks), 20_000):
             some = chunks[i : i + 20_000]
             ids = self._library_ids([" ".join(some)])[0]
-            words = np.cumsum([1 if c.isalpha() else len(self.cut.findall(c)) for c in some])
+            words = np.cumsum([1 if c.isalpha() else 2 if c[:-1].isalpha() else len(self.cut.findall(c)) for c in some])
             stops = np.append(0, np.flatnonzero(self.ends[ids]) + 1)
             if stops[-1] == len(ids) and len(stops) == words[-1] + 1:
                 at = (4 * np.append(0, stops[words])).tolist()
