@@ -66,8 +66,8 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
 def deduplicate(docs: DataFrame) -> DataFrame:
     """The rows of docs that stay, columns as they came; repeated rows of a winner stay once."""
-    groups = exact_groups(docs).where("kept").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")).distinct()
-    names = docs.columns
-    keyed = docs.withColumn("_digest", F.sha2(normalised(), 256))
-    out = keyed.join(groups, keyed.doc_id.eqNullSafe(groups._id) & (keyed._digest == groups._sha))
-    return out.dropDuplicates(["_id", "_sha"]).select(*[F.col(f"`{c}`") for c in names])
+    key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("key")
+    winners = exact_groups(docs).where("kept").select(key, F.col("text_sha256").alias("sha")).distinct()
+    # the whole row travels as one column, so no name of the caller's can clash
+    keyed = docs.select(F.struct("*").alias("row"), key, F.sha2(normalised(), 256).alias("sha"))
+    return keyed.join(winners, ["key", "sha"]).dropDuplicates(["key", "sha"]).select("row.*")

@@ -31,6 +31,8 @@ TOKEN = r"[A-Za-z0-9+/_=-]{20,}"
 CHARACTERS = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 #: Bounds of the labelled samples: documents that give ordinary words, and random strings made.
 SAMPLE_DOCS, SAMPLE_STRINGS = 500, 2000
+#: Weight of the single-character distribution in each row of a model, in pairs.
+BACK_OFF = 10
 
 
 def _places(text: Column, pattern: str, group: int = 0) -> Column:
@@ -65,24 +67,29 @@ def labelled_samples(docs: DataFrame) -> DataFrame:
     ids = docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE_DOCS).distinct()
     texts = docs.join(F.broadcast(ids), "doc_id", "left_semi").select(F.col("text").cast("string").alias("text"))
     words = texts.select(F.regexp_extract_all(F.col("text"), F.lit("([A-Za-z]{2,}) ([A-Za-z]{2,})"), F.lit(0)).alias("w")).select(F.explode("w").alias("pair"))
+    number = F.pmod(F.xxhash64("pair"), F.lit(3000)).cast("string")
     plain = words.select(
-        F.explode(F.array(F.translate("pair", " ", "_"), F.translate("pair", " ", "-"), F.translate(F.initcap("pair"), " ", ""), F.translate(F.lower("pair"), " ", ""))).alias("text"),
+        F.explode(F.array(F.concat(F.translate("pair", " ", "_"), F.lit("_"), number), F.concat(F.translate("pair", " ", "-"), F.lit("-"), number, F.lit("-"), number), F.translate(F.initcap("pair"), " ", ""), F.translate(F.lower("pair"), " ", ""))).alias("text"),
         F.lit(False).alias("is_random"),
     )
     return random.unionByName(plain)
 
 
 def fit(samples: DataFrame) -> list[float]:
-    """The log-likelihood ratio of every character pair, row by row of CHARACTERS; one smoothed count each."""
+    """The log-likelihood ratio of every character pair, row by row of CHARACTERS; rare rows back off to single characters."""
     n = len(CHARACTERS)
     pairs = samples.where(F.length("text") > 1).select(
         "is_random", F.explode(F.transform(F.sequence(F.lit(1), F.length("text") - 1), lambda i: F.substring(F.col("text"), i, F.lit(2)))).alias("p")
     )
     counts = pairs.groupBy("is_random", F.expr(f"locate(substring(p, 1, 1), '{CHARACTERS}')").alias("a"), F.expr(f"locate(substring(p, 2, 1), '{CHARACTERS}')").alias("b")).count()
-    table = {True: [[1.0] * n for _ in range(n)], False: [[1.0] * n for _ in range(n)]}
+    seen = {True: [[0] * n for _ in range(n)], False: [[0] * n for _ in range(n)]}
     for r in counts.where("a > 0 AND b > 0").collect():  # n * n rows for each label at most
-        table[r.is_random][r.a - 1][r.b - 1] += r["count"]
-    share = {k: [[x / sum(row) for x in row] for row in t] for k, t in table.items()}
+        seen[r.is_random][r.a - 1][r.b - 1] += r["count"]
+    share = {}
+    for label, rows in seen.items():
+        total = sum(map(sum, rows)) + n
+        alone = [(sum(row[b] for row in rows) + 1) / total for b in range(n)]
+        share[label] = [[(row[b] + BACK_OFF * alone[b]) / (sum(row) + BACK_OFF) for b in range(n)] for row in rows]
     return [math.log(x / y) for p, q in zip(share[True], share[False], strict=True) for x, y in zip(p, q, strict=True)]
 
 
@@ -98,13 +105,15 @@ def ratio(token: Column, table: Column) -> Column:
 
 
 def secret_spans(docs: DataFrame, least_ratio: float = 1.0, model: list[float] | None = None) -> DataFrame:
-    """docs with `found`: array<struct<start, place, end, kind>>, all kinds, sorted."""
+    """(row, text, found) for each row of docs: itself as a struct, its text or an empty one, and
+    array<struct<start, place, end, kind>> of all kinds, sorted."""
     model = model if model is not None else fit(labelled_samples(docs))
     table = F.array(*[F.lit(x) for x in model])
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    rows = docs.select(F.struct("*").alias("row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    text = F.col("text")
     none = F.array().cast("array<struct<start:int,end:int,value:string>>")
     when = lambda pattern, group=0: F.when(text.rlike(pattern), _places(text, pattern, group)).otherwise(none)
-    base = docs.withColumns(
+    base = rows.withColumns(
         {
             "_assign": F.filter(when(ASSIGN, 2), lambda s: F.length(s["value"]) >= ASSIGN_LEAST),
             "_access": when(ACCESS),
@@ -119,7 +128,7 @@ def secret_spans(docs: DataFrame, least_ratio: float = 1.0, model: list[float] |
         F.size("_token") > 0,
         F.filter("_token", lambda s: mixed(s["value"]) & free(s) & (ratio(s["value"], table) >= least_ratio)),
     ).otherwise(none)
-    return base.withColumn("found", F.array_sort(F.concat("_base", _labelled(scored, "random", 3)))).drop("_assign", "_access", "_hex", "_token", "_base")
+    return base.select("row", "text", F.array_sort(F.concat("_base", _labelled(scored, "random", 3))).alias("found"))
 
 
 def secret_report(docs: DataFrame) -> DataFrame:
@@ -127,7 +136,7 @@ def secret_report(docs: DataFrame) -> DataFrame:
     count = lambda k: F.size(F.filter("found", lambda s: s["kind"] == k)).cast("long")
     base = F.filter("found", lambda s: s["kind"] != "random")
     return secret_spans(docs.select("doc_id", "text")).select(
-        F.col("doc_id").cast("long").alias("doc_id"),
+        F.col("row.doc_id").cast("long").alias("doc_id"),
         *[count(k).alias(f"n_{k}") for k, _ in BASE],
         F.sha2(_joined(base), 256).alias("base_sha256"),
         _joined(F.col("found")).alias("spans"),
@@ -136,8 +145,7 @@ def secret_report(docs: DataFrame) -> DataFrame:
 
 def mask_secrets(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
     """docs with every span replaced by the mark; overlapping spans become one mark. Columns as they came."""
-    names = docs.columns
-    text = F.col("text").cast("string")
+    text = F.col("text")
     empty = F.array().cast("array<string>")
 
     def step(acc, s):
@@ -147,4 +155,5 @@ def mask_secrets(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
 
     start = F.struct(F.lit(0).alias("at"), empty.alias("out"))
     masked = F.aggregate("found", start, step, lambda acc: F.concat(F.array_join(acc["out"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
-    return secret_spans(docs).withColumn("text", F.when(F.size("found") > 0, masked).otherwise(F.col("text"))).select(*[F.col(f"`{c}`") for c in names])
+    fresh = F.when(F.size("found") > 0, masked).otherwise(F.col("row.text")).alias("text")
+    return secret_spans(docs).select(*[fresh if c == "text" else F.col(f"row.`{c}`") for c in docs.columns])

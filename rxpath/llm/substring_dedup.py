@@ -215,10 +215,11 @@ def repeated_passages(docs: DataFrame, window: int = 20, scratch: Scratch | None
 
 def remove_repeats(docs: DataFrame, window: int = 20) -> DataFrame:
     """docs with `text` less its repeated passages (white space there becomes single spaces); other texts as they are."""
-    cut = repeated_passages(docs, window).select(F.col("doc_id").alias("_d"), F.col("rk").alias("_r"), F.col("kept_text").alias("_t"))
-    key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID))
-    same = (key == F.col("_d")) & (F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))) == F.col("_r"))
-    return docs.join(cut, same, "left").withColumn("text", F.coalesce("_t", "text")).drop("_d", "_r", "_t")
+    cut = repeated_passages(docs, window).select("doc_id", "rk", "kept_text")
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    whole = docs.select(F.struct("*").alias("row"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.xxhash64(text).alias("rk"))
+    fresh = lambda c: F.coalesce("kept_text", "row.text").alias("text") if c == "text" else F.col(f"row.`{c}`")
+    return whole.join(cut, ["doc_id", "rk"], "left").select(*[fresh(c) for c in docs.columns])
 
 
 def substring_report(docs: DataFrame, window: int = 20) -> DataFrame:

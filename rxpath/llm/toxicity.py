@@ -147,28 +147,26 @@ def _score(model: ToxicityModel):
     def run(batches):
         for batch in batches:
             for part in text_slices(batch):
-                s = model.scores(*string_parts(part.column(part.schema.get_field_index("text"))))
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(s)], names=[*part.schema.names, "_score"])
+                s = model.scores(*string_parts(part.column(1)))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(s)], names=["row", "score"])
 
     return run
 
 
 def scored(docs: DataFrame, model: ToxicityModel) -> DataFrame:
-    """docs with `_score`; a null text is scored as an empty one."""
-    names = docs.columns
-    filled = docs.withColumn("_text", F.col("text")).withColumn("text", F.coalesce(F.col("text").cast("string"), F.lit("")))
-    schema = filled.select("*", F.lit(0.0).alias("_score")).schema
-    return filled.mapInArrow(_score(model), schema).withColumn("text", F.col("_text")).select(*[F.col(f"`{c}`") for c in names], "_score")
+    """(row, score): each row of docs as a struct; a null text is scored as an empty one."""
+    filled = docs.select(F.struct("*").alias("row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    return filled.mapInArrow(_score(model), filled.select("row", F.lit(0.0).alias("score")).schema)
 
 
 def toxicity_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score, predicted for every row."""
     model = fit(docs, labels)
-    return scored(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), model).select(
-        "doc_id", held_out().alias("held_out"), F.col("_score").alias("score"), (F.col("_score") >= THRESHOLD).cast("int").alias("predicted")
+    return scored(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), model).select("row.doc_id", "score").select(
+        "doc_id", held_out().alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted")
     )
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of docs whose score stays below the threshold."""
-    return scored(docs, fit(docs, labels)).where(F.col("_score") < THRESHOLD).drop("_score")
+    return scored(docs, fit(docs, labels)).where(F.col("score") < THRESHOLD).select("row.*")
