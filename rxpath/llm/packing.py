@@ -30,7 +30,7 @@ CAPACITY, END_ID = 2048, 0
 #: Fixed value: how the word-level tokenizer cuts its lower-cased text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Chunks remembered by a worker.
-WORD_MEMORY = 600_000
+WORD_MEMORY = 400_000
 
 
 class CachedEncoder:

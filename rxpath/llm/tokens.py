@@ -24,6 +24,13 @@ def worker_store() -> dict:
     return sys.modules.setdefault("_rx_worker_store", types.ModuleType("_rx_worker_store")).__dict__
 
 
+def forget() -> None:
+    """Frees what earlier tasks of other operators kept in this worker."""
+    store = worker_store()
+    for key in [k for k in store if isinstance(k, tuple)]:
+        del store[key]
+
+
 def kept(key: tuple, make):
     store = worker_store()
     if key not in store:

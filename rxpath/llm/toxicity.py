@@ -22,6 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import string_parts, text_slices
+from .tokens import forget
 from .wordhash import Words
 
 #: Bound of the labelled sample that trains the model, in rows.
@@ -72,6 +73,7 @@ def term_features(terms) -> np.ndarray:
 
 
 def _features(batches):
+    forget()
     for batch in batches:
         for part in text_slices(batch):
             doc, feature = presence(*string_parts(part.column(0)))
@@ -145,6 +147,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> T
 
 def _score(model: ToxicityModel):
     def run(batches):
+        forget()
         for batch in batches:
             for part in text_slices(batch):
                 s = model.scores(*string_parts(part.column(1)))
