@@ -101,6 +101,29 @@ def test_near(docs, width):
     assert {r.doc_id for r in near_dedup.one_of_each(docs, width).collect()} == {i for i in sets if root[i] == i} | {None}
 
 
+def test_near_in_crowded_regions(spark, monkeypatch):
+    """Ladders of texts that differ a little from step to step: classes of a region join only by single links."""
+    rng = np.random.default_rng(8)
+    rows = []
+    for family in range(3):
+        base = [f"f{family}w{i}" for i in range(60)]
+        for _ in range(40):
+            own = list(base)
+            for k in rng.choice(60, rng.integers(1, 6), replace=False):
+                own[k] = f"r{rng.integers(10**6)}"
+            rows.append(" ".join(own))
+    sets = [{tuple(x[k : k + 2]) for k in range(len(x) - 1)} for x in map(str.split, rows)]
+    root = list(range(len(rows)))
+    for a, b in itertools.combinations(range(len(rows)), 2):
+        if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]) and root[a] != root[b]:
+            x, y = sorted((root[a], root[b]))
+            root = [x if r == y else r for r in root]
+    df = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    monkeypatch.setattr(near_dedup, "BLOCK", 16)
+    got = by_id(near_dedup.near_classes(df, 2))
+    assert [got[i][1] for i in range(len(rows))] == root and len(set(root)) > 3
+
+
 def test_exact(docs):
     groups = defaultdict(list)
     for i, t in enumerate(TEXTS):
