@@ -30,8 +30,8 @@ def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents, with their sequences."""
-    return packing.pack(docs, tokenizer_path("word_bpe_49k.json"))
+    """Pieces of all documents, with their sequences; workers that other stages have used keep fewer words in memory."""
+    return packing.pack(docs, tokenizer_path("word_bpe_49k.json"), word_memory=200_000)
 
 
 STAGES = [

@@ -29,8 +29,8 @@ from .tokens import ChunkMemory, kept, load_tokenizer, unsure
 CAPACITY, END_ID = 2048, 0
 #: Fixed value: how the word-level tokenizer cuts its lower-cased text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-#: Chunks remembered by a worker.
-WORD_MEMORY = 400_000
+#: Chunks remembered by a worker, by default; fewer take less of its memory and more of its time.
+WORD_MEMORY = 600_000
 
 
 class CachedEncoder:
@@ -41,7 +41,7 @@ class CachedEncoder:
     where its ids stop.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, word_memory: int = WORD_MEMORY):
         import regex
 
         self.library = load_tokenizer(path)
@@ -50,7 +50,7 @@ class CachedEncoder:
         vocabulary = self.library.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
-        self.memory = ChunkMemory(WORD_MEMORY)
+        self.memory = ChunkMemory(word_memory)
 
     def _library_ids(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(x.ids, "<u4") for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
@@ -78,9 +78,9 @@ class CachedEncoder:
         return [b"".join(map(get, c)) if c is not None else next(rest).tobytes() for c in chunks]
 
 
-def _pieces(path: str, capacity: int):
+def _pieces(path: str, capacity: int, word_memory: int):
     def run(batches):
-        coder = kept(("cached", path), lambda: CachedEncoder(path))
+        coder = kept(("cached", path, word_memory), lambda: CachedEncoder(path, word_memory))
         width = 4 * capacity
         for batch in batches:
             for part in text_slices(batch):
@@ -160,8 +160,8 @@ def assign_sequences(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return ranked.join(F.broadcast(plan), fits).withColumn("sequence_id", F.col("sequence") + F.col("rank") - F.col("first")).select(*pieces.columns, "sequence_id", "offset")
 
 
-def pack(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:
+def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, word_memory: int = WORD_MEMORY) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece."""
     scratch = Scratch(docs.sparkSession)
-    pieces = scratch.save(keyed_texts(docs).mapInArrow(_pieces(path, capacity), "doc_id long, rk long, piece int, start long, length long, ids_crc32 long"), "pieces")
+    pieces = scratch.save(keyed_texts(docs).mapInArrow(_pieces(path, capacity, word_memory), "doc_id long, rk long, piece int, start long, length long, ids_crc32 long"), "pieces")
     return assign_sequences(pieces, capacity).select(public_id("doc_id").alias("doc_id"), "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
