@@ -17,6 +17,8 @@ from rxpath.sources.graph import EdgeGraph
 from .engine import Batch, Tables, closure, expressions_of, numbered, step, tables
 from .kernels import Search
 
+#: Product edges of one sub-query up to which "auto" gives it to one task; above, the certified frontier takes it.
+KERNEL_EDGES = 1_000_000
 METHODS = ("exhaustive", "conflict", "block", "deviation", "certified")
 
 
@@ -78,11 +80,12 @@ def _kernel(method: str, finals: dict[int, frozenset], limit: int | None, max_ho
     return run
 
 
-def core_paths(batch: Batch, subs: DataFrame, method: str, limit: int | None, max_hops: int | None) -> DataFrame:
+def core_paths(batch: Batch, subs: DataFrame, method: str, limit: int | None, max_hops: int | None, edges: DataFrame | None = None) -> DataFrame:
     """(sub, vertices, word, visits) by a kernel: one task holds the candidate subgraph of one sub-query."""
     t = batch.table("core")
     finals = {i: compile_dfa(s.core).finals for i, s in batch.sandwiches.items()}
-    edges = product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t)
+    if edges is None:
+        edges = product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t)
     found = edges.groupBy("sub").applyInPandas(_kernel(method, finals, limit, max_hops), "sub long, vertices array<bigint>, word array<string>, visits long")
     nullable = [i for i, f in finals.items() if 0 in f]
     same = subs.where((F.col("origin") == F.col("goal")) & F.col("rx").isin(nullable))
@@ -123,14 +126,31 @@ def certified_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops:
     return rounds.save(done.withColumn("visits", F.lit(None).cast("long")))
 
 
-def search(queries: DataFrame, graph: EdgeGraph, method: str = "block", limit: int | None = None, max_hops: int | None = None) -> tuple[DataFrame, DataFrame]:
+def gated_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops: int | None, most: int) -> DataFrame:
+    """Kernels for sub-queries of at most `most` product edges, the certified frontier for the others."""
+    t = batch.table("core")
+    edges = batch.rounds.save(product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t))
+    large = batch.rounds.save(edges.groupBy("sub").agg(F.count("*").alias("n")).where(F.col("n") > most).select("sub"))
+    kernel = "block" if max_hops is None else "exhaustive"
+    found = core_paths(batch, subs.join(large, "sub", "left_anti"), kernel, limit, max_hops, edges.join(large, "sub", "left_anti"))
+    if large.isEmpty():
+        return found
+    return found.unionByName(certified_paths(batch, subs.join(large, "sub", "left_semi"), limit, max_hops))
+
+
+def search(queries: DataFrame, graph: EdgeGraph, method: str = "block", limit: int | None = None, max_hops: int | None = None, kernel_edges: int = KERNEL_EDGES) -> tuple[DataFrame, DataFrame]:
     """((query_id, vertices, word) without duplicates, (query_id, visits))."""
     batch = Batch.of(queries, graph)
     if batch.rest:
         raise ValueError(f"only exhaustive search can list paths of {batch.rest[0]!r}")
     subs = batch.subqueries()
     core_limit = limit if len(batch.sandwiches) == len({*expressions_of(queries)}) else None
-    found = certified_paths(batch, subs, core_limit, max_hops) if method == "certified" else core_paths(batch, subs, method, core_limit, max_hops)
+    if method == "auto":
+        found = gated_paths(batch, subs, core_limit, max_hops, kernel_edges)
+    elif method == "certified":
+        found = certified_paths(batch, subs, core_limit, max_hops)
+    else:
+        found = core_paths(batch, subs, method, core_limit, max_hops)
     whole = found.where("vertices IS NOT NULL").join(subs, "sub").select(
         "query_id",
         F.concat(F.slice("pre", 1, F.size("pre") - 1), "vertices", F.slice("suf", 2, F.size("suf"))).alias("vertices"),

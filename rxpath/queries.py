@@ -8,8 +8,10 @@ from pyspark.sql import functions as F
 from rxpath import measures, oracle
 from rxpath.functions.match import rx_match
 from rxpath.operators import baselines, engine, paths
+from rxpath.operators.components import components
 from rxpath.operators.pairs import pairs
 from rxpath.plans.regex import longest_word, parse_regex
+from rxpath.plans.sandwich import explain_query
 from rxpath.sources import views
 from rxpath.sources.graph import load_table
 from rxpath.streaming import edges as streams
@@ -26,6 +28,10 @@ def add(name: str, run, sql: str | None = None) -> None:
         ORACLE_SQL[name] = sql
 
 
+def stored(view: str, s, d):
+    return getattr(views, view)(s, d).stored()
+
+
 # --- views
 for _v in ("part_flow", "supplier_flow", "user_flow", "entity", "page_links", "turn_chain", "vec_knn", "supplier_flow_2w", "part_flow_q", "user_flow_2d"):
     add(f"v_{_v}_stats", lambda s, d, v=_v: getattr(views, v)(s, d).stats(v), oracle.stats(oracle.VIEWS[_v], _v))
@@ -54,7 +60,7 @@ add("coverage_total", lambda s, d: measures.coverage(s).agg(F.round(F.sum(F.when
 def reach(name: str, view: str, regex: str, n: int = 8, simple: bool = False, run=None, cap: int | None = None) -> None:
     run = run or (lambda q, g: engine.reach(q, g))
     sql = oracle.path_reach(oracle.VIEWS[view], regex, n, n, cap) if simple else oracle.walk_reach(oracle.VIEWS[view], regex, n, n)
-    add(name, lambda s, d: (lambda g: run(pair_queries(g, regex, n, n), g))(getattr(views, view)(s, d)), sql)
+    add(name, lambda s, d: (lambda g: run(pair_queries(g, regex, n, n), g))(stored(view, s, d)), sql)
 
 
 reach("reach_q1", "user_flow_2d", "click*")
@@ -72,11 +78,11 @@ reach("walk_reach", "part_flow_q", "A*·N*", run=baselines.walk_reach)
 reach("reach_path_pair", "user_flow_1d", "view·click*", simple=True, cap=4, run=lambda q, g: baselines.path_pair_reach(q, g, 4))
 reach("reach_nonsandwich", "user_flow_1d", "(click·view)*", simple=True, run=lambda q, g: engine.reach(q, g, max_hops=30))
 reach("attack_trace", "user_flow_2d", "view*·purchase", simple=True)
-add("reach_exhaustive", lambda s, d: (lambda g: (lambda q: q.select("query_id").join(paths.simple_paths(q, g, 4).paths.select("query_id").distinct().withColumn("h", F.lit(True)), "query_id", "left").select("query_id", F.coalesce("h", F.lit(False)).alias("reachable")))(pair_queries(g, "view·click*", 8, 8)))(views.user_flow_1d(s, d)),
+add("reach_exhaustive", lambda s, d: (lambda g: (lambda q: q.select("query_id").join(paths.simple_paths(q, g, 4).paths.select("query_id").distinct().withColumn("h", F.lit(True)), "query_id", "left").select("query_id", F.coalesce("h", F.lit(False)).alias("reachable")))(pair_queries(g, "view·click*", 8, 8)))(stored("user_flow_1d", s, d)),
     oracle.path_reach(oracle.VIEWS["user_flow_1d"], "view·click*", 8, 8, 4))
-add("reach_witness_len", lambda s, d: (lambda g: paths.witness(pair_queries(g, "click*", 8, 8), g))(views.user_flow_2d(s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*", 8, 8))
-add("shortest_len", lambda s, d: (lambda g: baselines.shortest_regular_path(pair_queries(g, "click*·error*", 8, 8), g))(views.user_flow_2d(s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*·error*", 8, 8))
-add("candidates", lambda s, d: (lambda g: engine.candidates(pair_queries(g, "click*·error*", 4, 4), g))(views.user_flow_2d(s, d)), oracle.candidates(oracle.VIEWS["user_flow_2d"], "click*·error*", 4, 4))
+add("reach_witness_len", lambda s, d: (lambda g: paths.witness(pair_queries(g, "click*", 8, 8), g))(stored("user_flow_2d", s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*", 8, 8))
+add("shortest_len", lambda s, d: (lambda g: baselines.shortest_regular_path(pair_queries(g, "click*·error*", 8, 8), g))(stored("user_flow_2d", s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*·error*", 8, 8))
+add("candidates", lambda s, d: (lambda g: engine.candidates(pair_queries(g, "click*·error*", 4, 4), g))(stored("user_flow_2d", s, d)), oracle.candidates(oracle.VIEWS["user_flow_2d"], "click*·error*", 4, 4))
 add("lookup_lives_in", lambda s, d: pairs(views.entity(s, d).where({"lives_in", "part_of"}), "lives_in·part_of*").where(F.col("src") < 2 * 10**12),
     "SELECT c_custkey + 1000000000000 AS src, n_nationkey + 5000000000000 AS dst FROM customer JOIN nation ON n_nationkey = c_nationkey UNION SELECT c_custkey + 1000000000000, n_regionkey + 6000000000000 FROM customer JOIN nation ON n_nationkey = c_nationkey")
 
@@ -101,7 +107,7 @@ add("bind_suffix", lambda s, d: _bound(s, d, "contains·supplied_by", False),
 
 # --- enumeration
 def listed(name: str, view: str, regex: str, method: str = "block", n: int = 6, max_hops: int | None = None, limit: int | None = None) -> None:
-    add(name, lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, regex, n, n), g, method, limit, max_hops))(getattr(views, view)(s, d)), oracle.path_rows(oracle.VIEWS[view], regex, n, n, max_hops))
+    add(name, lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, regex, n, n), g, method, limit, max_hops))(stored(view, s, d)), oracle.path_rows(oracle.VIEWS[view], regex, n, n, max_hops))
 
 
 listed("enum_q1", "user_flow_2d", "click*")
@@ -114,9 +120,9 @@ for _m in paths.METHODS:
     listed(f"enum_{_m}", "user_flow_2d", "click*·error*", _m, n=10, max_hops=4 if _m == "certified" else None)
 listed("enum_capped", "user_flow_2d", "(click+error)*", "exhaustive", n=4, max_hops=5)
 listed("enum_conflict_capped", "user_flow_2d", "click*·error*", "conflict", n=4, max_hops=5)
-add("enum_limit_count", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "click*·error*", 10, 10), g, "block", 2).groupBy("query_id").agg(F.count("*").alias("n")))(views.user_flow_2d(s, d)),
+add("enum_limit_count", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "click*·error*", 10, 10), g, "block", 2).groupBy("query_id").agg(F.count("*").alias("n")))(stored("user_flow_2d", s, d)),
     f"SELECT query_id, least(2, count(*)) AS n FROM ({oracle.path_rows(oracle.VIEWS['user_flow_2d'], 'click*·error*', 10, 10)}) GROUP BY query_id")
-add("enum_vertex_identity", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "(click+error)*", 14, 14), g, "block", None, None, "vertices"))(views.user_flow_1d(s, d)),
+add("enum_vertex_identity", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "(click+error)*", 14, 14), g, "block", None, None, "vertices"))(stored("user_flow_1d", s, d)),
     f"SELECT DISTINCT query_id, path, hops FROM ({oracle.path_rows(oracle.VIEWS['user_flow_1d'], '(click+error)*', 14, 14)})")
 
 _FIG1 = [(0, "0", 1), (0, "0", 2), (1, "0", 2), (2, "0", 1), (2, "0", 3), (3, "0", 1), (1, "1", 7), (3, "1", 4), (3, "1", 5), (4, "1", 1), (5, "1", 4), (5, "1", 6)]
@@ -124,6 +130,7 @@ _ASK1 = [(1, "0*·1*", 0, 6), (2, "0*·1*·1", 0, 6), (3, "0*·1*", 0, 5), (4, "
 _OVER = [(0, "a", 1), (1, "a", 2), (2, "b", 3), (3, "c", 1), (1, "c", 5)]
 _ASK = "query_id long, regex string, source long, target long"
 add("fig1_paths", lambda s, d: paths.enumerate_paths(s.createDataFrame(_ASK1, _ASK), views.fig1(s)), oracle.given_paths(oracle.values_view(_FIG1), _ASK1))
+add("enum_auto", lambda s, d: paths.as_rows(paths.search(s.createDataFrame(_ASK1[:1], _ASK), views.fig1(s).stored(), "auto", None, kernel_edges=3)[0]), oracle.given_paths(oracle.values_view(_FIG1), _ASK1[:1]))
 add("trap_paths", lambda s, d: paths.enumerate_paths(s.createDataFrame([(1, "0*·1*", 0, 15)], _ASK), views.trap(s)),
     "SELECT CAST(1 AS BIGINT) AS query_id, '0>1>10>11>12>13>14>15' AS path, '0.1.1.1.1.1.1' AS word, CAST(7 AS BIGINT) AS hops")
 add("overlap_reach", lambda s, d: engine.reach(s.createDataFrame([(1, "a·a·b*·c·c", 0, 5)], _ASK), views.fixture(s, _OVER)), "SELECT CAST(1 AS BIGINT) AS query_id, FALSE AS reachable")
@@ -132,14 +139,34 @@ add("epsilon_pairs", lambda s, d: pairs(views.fixture(s, [(0, "a", 1), (1, "b",
 # --- pairs
 _SRC20 = "v % 7 = 3"
 _seven = lambda g: g.vertices().where(_SRC20)
-add("pairs_closed", lambda s, d: (lambda g: pairs(g, "click*", _seven(g)))(views.user_flow_2d(s, d)), oracle.pairs(oracle.VIEWS["user_flow_2d"], "click*", False, _SRC20))
-add("pairs_prefix", lambda s, d: (lambda g: pairs(g, "view·error*", _seven(g)))(views.user_flow_2d(s, d)), oracle.pairs(oracle.VIEWS["user_flow_2d"], "view·error*", True, _SRC20))
-add("pairs_suffix", lambda s, d: (lambda g: pairs(g, "error*·view", _seven(g)))(views.user_flow_2d(s, d)),
+add("pairs_closed", lambda s, d: (lambda g: pairs(g, "click*", _seven(g)))(stored("user_flow_2d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_2d"], "click*", False, _SRC20))
+add("pairs_prefix", lambda s, d: (lambda g: pairs(g, "view·error*", _seven(g)))(stored("user_flow_2d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_2d"], "view·error*", True, _SRC20))
+add("pairs_suffix", lambda s, d: (lambda g: pairs(g, "error*·view", _seven(g)))(stored("user_flow_2d", s, d)),
     f"SELECT dst AS src, src AS dst FROM ({oracle.pairs(oracle.VIEWS['user_flow_2d'], 'view·error*', True, _SRC20, reverse=True)})")
-add("pairs_baseline", lambda s, d: (lambda g: baselines.pairs_baseline(g, "click*", _seven(g)))(views.user_flow_2d(s, d)), oracle.pairs(oracle.VIEWS["user_flow_2d"], "click*", False, _SRC20))
-add("pairs_baseline_prefix", lambda s, d: (lambda g: baselines.pairs_baseline(g, "view·error*", _seven(g), 40))(views.user_flow_1d(s, d)), oracle.pairs(oracle.VIEWS["user_flow_1d"], "view·error*", True, _SRC20))
+add("pairs_baseline", lambda s, d: (lambda g: baselines.pairs_baseline(g, "click*", _seven(g)))(stored("user_flow_2d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_2d"], "click*", False, _SRC20))
+add("pairs_baseline_prefix", lambda s, d: (lambda g: baselines.pairs_baseline(g, "view·error*", _seven(g), 40))(stored("user_flow_1d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_1d"], "view·error*", True, _SRC20))
+
+add("pairs_sandwich", lambda s, d: (lambda g: pairs(g, "view·click*·error", _seven(g)))(stored("user_flow_1d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_1d"], "view·click*·error", True, _SRC20))
+add("components", lambda s, d: components(stored("supplier_flow_2w", s, d)),
+    f"""WITH RECURSIVE e AS MATERIALIZED ({oracle.mirrored(oracle.VIEWS['supplier_flow_2w'])}), r AS (SELECT src AS v, src AS w FROM e UNION SELECT r.v, e.dst FROM r JOIN e ON e.src = r.w)
+SELECT v, min(w) AS component FROM r GROUP BY v""")
 
 # --- relational operators around the methods
+add("topk_paths", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "click*·error*", 10, 10), g, "block", None).withColumn("r", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("hops"), "path", "word")).cast("long")).where("r <= 3"))(stored("user_flow_2d", s, d)),
+    f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY hops DESC, path, word) AS r FROM ({oracle.path_rows(oracle.VIEWS['user_flow_2d'], 'click*·error*', 10, 10)})) WHERE r <= 3")
+add("vertex_sketch", lambda s, d: views.part_flow(s, d).edges.agg(F.hll_sketch_estimate(F.hll_sketch_agg("src", 14)).alias("n"), F.count_distinct("src").alias("m")).select((F.abs(F.col("n") - F.col("m")) <= 0.05 * F.col("m")).alias("within_5_percent")),
+    "SELECT TRUE AS within_5_percent")
+add("explain_families", lambda s, d: s.createDataFrame([(x, explain_query(x).split(":")[0]) for x in ("a*", "a·b*·c", "a·b", "(a·b)*")], "regex string, method string"),
+    "SELECT * FROM (VALUES ('a*', 'visit-once'), ('a·b*·c', 'sandwich framework over visit-once'), ('a·b', 'bounded joins'), ('(a·b)*', 'exhaustive search with a budget')) AS x(regex, method)")
+
+
+def _exists(s, d):
+    """Users with a click into a user that some view leaves: reach of two hops as a correlated predicate."""
+    views.user_flow_2d(s, d).edges.createOrReplaceTempView("rx_user_edges")
+    return s.sql("SELECT DISTINCT src FROM rx_user_edges x WHERE label = 'click' AND EXISTS (SELECT 1 FROM rx_user_edges y WHERE y.src = x.dst AND y.label = 'view')")
+
+
+add("reach_exists", _exists, f"WITH e AS ({oracle.VIEWS['user_flow_2d']}) SELECT DISTINCT x.src FROM e x JOIN e y ON y.src = x.dst WHERE x.label = 'click' AND y.label = 'view'")
 _lines = lambda s, d: load_table(s, d, "lineitem")
 add("degree_rollup", lambda s, d: _lines(s, d).select("l_returnflag", F.year("l_shipdate").cast("long").alias("y")).rollup("l_returnflag", "y").agg(F.count("*").alias("n")),
     "SELECT l_returnflag, CAST(year(l_shipdate) AS BIGINT) AS y, count(*) AS n FROM lineitem GROUP BY ROLLUP (l_returnflag, y)")
@@ -232,9 +259,9 @@ def _standing(s, d):
 add("stream_standing_reach", _standing, oracle.walk_reach(oracle.VIEWS["user_flow_2d"], "click*", 6, 6))
 
 # --- measures: rows only
-add("sampled_reach", lambda s, d: (lambda g: baselines.sampled_reach(pair_queries(g, "click*", 6, 6), g, 8, 6))(views.user_flow_2d(s, d)))
-add("measures_reach", lambda s, d: (lambda g: measures.reach_measures(g, pair_queries(g, "(click+error)*", 6, 6), "Q4", 4))(views.user_flow_2d(s, d)))
-add("measures_visits", lambda s, d: (lambda g: measures.enumeration_measures(g, pair_queries(g, "click*·error*", 6, 6), "Q4", 200))(views.user_flow_2d(s, d)))
+add("sampled_reach", lambda s, d: (lambda g: baselines.sampled_reach(pair_queries(g, "click*", 6, 6), g, 8, 6))(stored("user_flow_2d", s, d)))
+add("measures_reach", lambda s, d: (lambda g: measures.reach_measures(g, pair_queries(g, "(click+error)*", 6, 6), "Q4", 4))(stored("user_flow_2d", s, d)))
+add("measures_visits", lambda s, d: (lambda g: measures.enumeration_measures(g, pair_queries(g, "click*·error*", 6, 6), "Q4", 200))(stored("user_flow_2d", s, d)))
 add("measures_label_sweep", lambda s, d: measures.label_sweep(views.supplier_flow_2w(s, d), FLAGS[:4], 4, 4))
 add("measures_scale_sweep", lambda s, d: measures.scale_sweep(views.part_flow_q(s, d), "A*", (50, 100), 4, 4))
-add("measures_memory", lambda s, d: (lambda g: measures.extra_memory(g, pair_queries(g, "view·click*", 4, 4), 4))(views.user_flow_1d(s, d)))
+add("measures_memory", lambda s, d: (lambda g: measures.extra_memory(g, pair_queries(g, "view·click*", 4, 4), 4))(stored("user_flow_1d", s, d)))

@@ -7,6 +7,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rxpath.scratch import Rounds
+
 EDGE_SCHEMA = "src BIGINT, label STRING, dst BIGINT"
 
 
@@ -30,6 +32,10 @@ class EdgeGraph:
         """Only these labels: the filter reaches the scan, and prunes a table partitioned by label."""
         return EdgeGraph(self.edges.where(F.col("label").isin(sorted(labels))))
 
+    def stored(self) -> EdgeGraph:
+        """Written once to the shared folder, so that rounds scan edges and do not derive them again."""
+        return EdgeGraph(Rounds(self.edges.sparkSession).save(self.edges))
+
     def reverse(self) -> EdgeGraph:
         return EdgeGraph(self.edges.select(F.col("dst").alias("src"), "label", F.col("src").alias("dst")))
 
