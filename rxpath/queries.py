@@ -88,13 +88,14 @@ add("lookup_lives_in", lambda s, d: pairs(views.entity(s, d).where({"lives_in",
 
 
 # --- binding of bounded parts
-def _bound(s, d, regex: str, forward: bool):
+def _bound(s, d, regex: str, forward: bool, every: bool = False):
     g = views.entity(s, d)
     g = g if forward else g.reverse()
     rx = parse_regex(regex) if forward else parse_regex("·".join(reversed(regex.split("·"))))
     t = engine.tables(s, {0: rx})
     at = views.ENTITY_BASE["customer"] if forward else views.ENTITY_BASE["supplier"]
-    start = g.vertices().where(F.col("v").between(at, at + 20)).select(F.col("v").alias("source"), F.lit(0).alias("rx"))
+    ends = g.vertices() if every else g.vertices().where(F.col("v").between(at, at + 20))
+    start = ends.select(F.col("v").alias("source"), F.lit(0).alias("rx"))
     out = engine.bind(start, g.where(t.labels).edges, t, longest_word(rx), "source", forward)
     return out.select("source", F.array_join(F.transform("path", lambda v: v.cast("string")), ">").alias("path"))
 
@@ -104,6 +105,12 @@ add("bind_prefix", lambda s, d: _bound(s, d, "placed·contains", True), f"SELECT
 add("bind_suffix", lambda s, d: _bound(s, d, "contains·supplied_by", False),
     "SELECT s AS source, concat_ws('>', o, p, s) AS path FROM (SELECT DISTINCT x.l_orderkey + 2000000000000 AS o, y.p + 3000000000000 AS p, y.s + 4000000000000 AS s FROM (SELECT DISTINCT l_partkey AS p, l_suppkey AS s FROM lineitem WHERE l_suppkey <= 20) y JOIN lineitem x ON x.l_partkey = y.p)")
 
+# the same over all customers and suppliers
+add("bind_prefix_all", lambda s, d: _bound(s, d, "placed·contains", True, every=True),
+    "SELECT DISTINCT o_custkey + 1000000000000 AS source, concat_ws('>', o_custkey + 1000000000000, o_orderkey + 2000000000000, l_partkey + 3000000000000) AS path FROM orders JOIN lineitem ON l_orderkey = o_orderkey")
+add("bind_suffix_all", lambda s, d: _bound(s, d, "contains·supplied_by", False, every=True),
+    "SELECT DISTINCT y.l_suppkey + 4000000000000 AS source, concat_ws('>', x.l_orderkey + 2000000000000, y.l_partkey + 3000000000000, y.l_suppkey + 4000000000000) AS path FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem) y JOIN lineitem x ON x.l_partkey = y.l_partkey")
+
 
 # --- enumeration
 def listed(name: str, view: str, regex: str, method: str = "block", n: int = 6, max_hops: int | None = None, limit: int | None = None) -> None:
@@ -147,6 +154,18 @@ add("pairs_baseline", lambda s, d: (lambda g: baselines.pairs_baseline(g, "click
 add("pairs_baseline_prefix", lambda s, d: (lambda g: baselines.pairs_baseline(g, "view·error*", _seven(g), 40))(stored("user_flow_1d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_1d"], "view·error*", True, _SRC20))
 
 add("pairs_sandwich", lambda s, d: (lambda g: pairs(g, "view·click*·error", _seven(g)))(stored("user_flow_1d", s, d)), oracle.pairs(oracle.VIEWS["user_flow_1d"], "view·click*·error", True, _SRC20))
+
+# --- pairs over all sources; those above ask a seventh of them, as their SQL does
+def all_pairs(name: str, view: str, regex: str, simple: bool, run=pairs) -> None:
+    add(name, lambda s, d: run(stored(view, s, d), regex), oracle.pairs(oracle.VIEWS[view], regex, simple))
+
+
+all_pairs("pairs_closed_all", "user_flow_2d", "click*", False)
+all_pairs("pairs_prefix_all", "user_flow_2d", "view·error*", True)
+all_pairs("pairs_suffix_all", "user_flow_2d", "error*·view", True)
+all_pairs("pairs_sandwich_all", "user_flow_1d", "view·click*·error", True)
+all_pairs("pairs_baseline_all", "user_flow_2d", "click*", False, baselines.pairs_baseline)
+all_pairs("pairs_baseline_prefix_all", "user_flow_1d", "view·error*", True, lambda g, x: baselines.pairs_baseline(g, x, max_hops=10**9))
 add("components", lambda s, d: components(stored("supplier_flow_2w", s, d)),
     f"""WITH RECURSIVE e AS MATERIALIZED ({oracle.mirrored(oracle.VIEWS['supplier_flow_2w'])}), r AS (SELECT src AS v, src AS w FROM e UNION SELECT r.v, e.dst FROM r JOIN e ON e.src = r.w)
 SELECT v, min(w) AS component FROM r GROUP BY v""")
