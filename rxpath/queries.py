@@ -78,6 +78,25 @@ reach("walk_reach", "part_flow_q", "A*·N*", run=baselines.walk_reach)
 reach("reach_path_pair", "user_flow_1d", "view·click*", simple=True, cap=4, run=lambda q, g: baselines.path_pair_reach(q, g, 4))
 reach("reach_nonsandwich", "user_flow_1d", "(click·view)*", simple=True, run=lambda q, g: engine.reach(q, g, max_hops=30))
 reach("attack_trace", "user_flow_2d", "view*·purchase", simple=True)
+# the same on the whole tables; no SQL where only list recursion could say simple paths
+def reach_whole(name: str, view: str, regex: str, n: int = 8, walks: bool = True, run=None) -> None:
+    run = run or (lambda q, g: engine.reach(q, g))
+    add(name, lambda s, d: (lambda g: run(pair_queries(g, regex, n, n), g))(stored(view, s, d)), oracle.walk_reach(oracle.VIEWS[view], regex, n, n) if walks else None)
+
+
+reach_whole("reach_q1_whole", "user_flow", "click*")
+reach_whole("reach_q1_part_whole", "part_flow", "A*")
+reach_whole("reach_q2_whole", "user_flow", "view·error*", walks=False)
+reach_whole("reach_q3_whole", "user_flow", "signup·view*·purchase*", walks=False)
+reach_whole("reach_q4_whole", "supplier_flow", "(" + "+".join(FLAGS) + ")*")
+for _k in (2, 3, 4):
+    reach_whole(f"reach_labels_{_k}_whole", "supplier_flow", "(" + "+".join(FLAGS[:_k]) + ")*", n=6)
+reach_whole("reach_q6_whole", "user_flow", "view·click*·error*·signup", walks=False)
+reach_whole("reach_one_sided_whole", "user_flow", "click*", run=lambda q, g: engine.reach(q, g, side="fwd"))
+reach_whole("reach_label_set_whole", "part_flow", "(A+N)*", run=baselines.label_set_reach)
+reach_whole("walk_reach_whole", "part_flow", "A*·N*", run=baselines.walk_reach)
+reach_whole("attack_trace_whole", "user_flow", "view*·purchase", walks=False)
+add("candidates_whole", lambda s, d: (lambda g: engine.candidates(pair_queries(g, "click*·error*", 4, 4), g))(stored("user_flow", s, d)), oracle.candidates(oracle.VIEWS["user_flow"], "click*·error*", 4, 4))
 add("reach_exhaustive", lambda s, d: (lambda g: (lambda q: q.select("query_id").join(paths.simple_paths(q, g, 4).paths.select("query_id").distinct().withColumn("h", F.lit(True)), "query_id", "left").select("query_id", F.coalesce("h", F.lit(False)).alias("reachable")))(pair_queries(g, "view·click*", 8, 8)))(stored("user_flow_1d", s, d)),
     oracle.path_reach(oracle.VIEWS["user_flow_1d"], "view·click*", 8, 8, 4))
 add("reach_witness_len", lambda s, d: (lambda g: paths.witness(pair_queries(g, "click*", 8, 8), g))(stored("user_flow_2d", s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*", 8, 8))
@@ -166,6 +185,9 @@ all_pairs("pairs_suffix_all", "user_flow_2d", "error*·view", True)
 all_pairs("pairs_sandwich_all", "user_flow_1d", "view·click*·error", True)
 all_pairs("pairs_baseline_all", "user_flow_2d", "click*", False, baselines.pairs_baseline)
 all_pairs("pairs_baseline_prefix_all", "user_flow_1d", "view·error*", True, lambda g, x: baselines.pairs_baseline(g, x, max_hops=10**9))
+all_pairs("pairs_closed_whole", "user_flow", "click*", False)
+add("pairs_prefix_whole", lambda s, d: pairs(stored("user_flow", s, d), "view·error*"))
+add("pairs_suffix_whole", lambda s, d: pairs(stored("user_flow", s, d), "error*·view"))
 add("components", lambda s, d: components(stored("supplier_flow_2w", s, d)),
     f"""WITH RECURSIVE e AS MATERIALIZED ({oracle.mirrored(oracle.VIEWS['supplier_flow_2w'])}), r AS (SELECT src AS v, src AS w FROM e UNION SELECT r.v, e.dst FROM r JOIN e ON e.src = r.w)
 SELECT v, min(w) AS component FROM r GROUP BY v""")
@@ -266,8 +288,8 @@ add("stream_interval_join", lambda s, d: streams.run_once(streams.join_stream(st
     "SELECT a.event_id, b.event_id AS later FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
 
 
-def _standing(s, d):
-    g = views.user_flow_2d(s, d)
+def _standing(s, d, view: str = "user_flow_2d"):
+    g = getattr(views, view)(s, d)
     q = [(r.query_id, r.source, r.target) for r in pair_queries(g, "click*", 6, 6).collect()]  # 36 rows
     live = streams.StandingReach(s, q, "click*")
     for part in ("pmod(src, 2) = 0", "pmod(src, 2) = 1"):
@@ -276,6 +298,7 @@ def _standing(s, d):
 
 
 add("stream_standing_reach", _standing, oracle.walk_reach(oracle.VIEWS["user_flow_2d"], "click*", 6, 6))
+add("stream_standing_reach_whole", lambda s, d: _standing(s, d, "user_flow"), oracle.walk_reach(oracle.VIEWS["user_flow"], "click*", 6, 6))
 
 # --- measures: rows only
 add("sampled_reach", lambda s, d: (lambda g: baselines.sampled_reach(pair_queries(g, "click*", 6, 6), g, 8, 6))(stored("user_flow_2d", s, d)))

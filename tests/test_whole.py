@@ -26,3 +26,26 @@ def test_all_sources(spark, name):
     got = rows(registered.QUERIES[f"{name}_all"](spark, SF))
     assert got == by_sql(registered.ORACLE_SQL[f"{name}_all"])
     assert set(by_sql(registered.ORACLE_SQL[name])) <= set(got)
+
+
+@pytest.mark.parametrize("name", ["reach_q1", "reach_q4", "reach_q1_part", "candidates", "pairs_closed", "stream_standing_reach"])
+def test_whole_tables(spark, name):
+    sql = registered.ORACLE_SQL[f"{name}_whole"]
+    assert not any(x in sql for x in ("2024-01-0", "1997-"))
+    assert rows(registered.QUERIES[f"{name}_whole"](spark, SF)) == by_sql(sql)
+
+
+def test_whole_prefix_pairs(spark):
+    """view, then errors past the source: by breadth-first search in plain Python."""
+    got = {tuple(x) for x in registered.QUERIES["pairs_prefix_whole"](spark, SF).collect()}
+    edges = duckdb.sql(registered.oracle.VIEWS["user_flow"].replace("FROM events", f"FROM '{SF}/events.parquet'")).fetchall()
+    want = set()
+    for a, label, b in edges:
+        seen, todo = {b}, [b] if label == "view" else []
+        while todo:
+            v = todo.pop()
+            want.add((a, v))
+            new = {y for x, w, y in edges if x == v and w == "error"} - seen - {a}
+            seen |= new
+            todo += new
+    assert got == want and len(got) > len(by_sql(registered.ORACLE_SQL["pairs_prefix_all"]))
