@@ -19,30 +19,46 @@ def _prepared(queries: DataFrame):
     return t, numbered(queries, [(x, i) for i, x in enumerate(texts)])
 
 
-def path_pair_reach(queries: DataFrame, graph: EdgeGraph, max_hops: int) -> DataFrame:
-    """(query_id, reachable): whole simple half-paths from both ends, joined where state and vertex meet; any expression.
+def half_paths(queries: DataFrame, graph: EdgeGraph, max_hops: int | None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """((query_id, rx, v, a, path, n) from the sources, the same from the targets, (query_id) still open at max_hops).
 
-    A path of n edges is the join of a forward half of ceil(n/2) and a backward half of floor(n/2), so paths of
-    at most max_hops edges are all found.
+    A path of n edges is the join of a forward half of ceil(n/2) and a backward half of floor(n/2). The sides grow in
+    turn; when one has no half of some length, no path is longer. A query is open when two disjoint halves of full
+    length are left, which a longer path would need.
     """
     t, q = _prepared(queries)
     rounds, edges = Rounds(queries.sparkSession), graph.where(t.labels).edges
-    half = lambda x: x.withColumns({"path": F.array("v"), "n": F.lit(0)})
-    f = half(q.select("query_id", "rx", F.col("source").alias("v"), F.lit(0).alias("a")))
-    b = half(q.join(t.finals, "rx").select("query_id", "rx", F.col("target").alias("v"), "a"))
-    sides = []
-    for front, forward, steps in ((f, True, (max_hops + 1) // 2), (b, False, max_hops // 2)):
-        front = rounds.save(front)
-        every = front
-        for i in range(1, steps + 1):
-            nxt = step(front, edges, t.moves, forward).where(~F.array_contains("path", F.col("nv")))
-            front = rounds.save(nxt.select("query_id", "rx", F.col("nv").alias("v"), F.col("na").alias("a"), F.array_append("path", F.col("nv")).alias("path"), F.lit(i).alias("n")))
-            every = every.unionByName(front)
-        sides.append(every)
-    other = sides[1].select("query_id", "v", "a", F.col("path").alias("back"), F.col("n").alias("m"))
-    met = sides[0].join(other, ["query_id", "v", "a"]).where("n - m BETWEEN 0 AND 1 AND size(array_intersect(path, back)) = 1")
+    half = lambda x: rounds.save(x.withColumns({"path": F.array("v"), "n": F.lit(0)}))
+    fronts = [half(q.select("query_id", "rx", F.col("source").alias("v"), F.lit(0).alias("a"))), half(q.join(t.finals, "rx").select("query_id", "rx", F.col("target").alias("v"), "a"))]
+    every = list(fronts)
+    hops = 0
+    while max_hops is None or hops < max_hops:
+        side = hops % 2
+        hops += 1
+        nxt = step(fronts[side], edges, t.moves, side == 0).where(~F.array_contains("path", F.col("nv")))
+        fronts[side] = rounds.save(nxt.select("query_id", "rx", F.col("nv").alias("v"), F.col("na").alias("a"), F.array_append("path", F.col("nv")).alias("path"), F.lit((hops + 1) // 2).alias("n")))
+        every[side] = every[side].unionByName(fronts[side])
+        if fronts[side].isEmpty():
+            break
+    other = fronts[1].select(F.col("query_id").alias("other_id"), F.col("path").alias("back"))
+    left = fronts[0].join(other, (F.col("query_id") == F.col("other_id")) & ~F.arrays_overlap("path", "back"), "left_semi")
+    return every[0], every[1], left.select("query_id").distinct()
+
+
+def path_pair_reach(queries: DataFrame, graph: EdgeGraph, max_hops: int | None = None) -> DataFrame:
+    """(query_id, reachable): whole simple half-paths from both ends, joined where state and vertex meet; any expression.
+
+    Paths of at most max_hops edges are all found, all paths without it; a longer path leaves `reachable` null, not false.
+    """
+    ahead, behind, left = half_paths(queries, graph, max_hops)
+    other = behind.select("query_id", "v", "a", F.col("path").alias("back"), F.col("n").alias("m"))
+    met = ahead.join(other, ["query_id", "v", "a"]).where("n - m BETWEEN 0 AND 1 AND size(array_intersect(path, back)) = 1")
     hit = met.select("query_id").distinct().withColumn("hit", F.lit(True))
-    return q.select("query_id").distinct().join(hit, "query_id", "left").select("query_id", F.coalesce("hit", F.lit(False)).alias("reachable"))
+    cut = left.withColumn("cut", F.lit(True))
+    return (
+        queries.select("query_id").distinct().join(hit, "query_id", "left").join(cut, "query_id", "left")
+        .select("query_id", F.when(F.col("hit"), True).when(F.col("cut"), F.lit(None)).otherwise(False).alias("reachable"))
+    )
 
 
 def sampled_reach(queries: DataFrame, graph: EdgeGraph, num_walks: int = 16, walk_length: int = 8, seed: int = 1) -> DataFrame:

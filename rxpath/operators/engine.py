@@ -162,8 +162,6 @@ class Batch:
 def reach(queries: DataFrame, graph: EdgeGraph, side: str = "both", max_hops: int = 6) -> DataFrame:
     """(query_id, reachable) of (query_id, regex, source, target). Expressions beyond the sandwich class are searched
     exhaustively up to max_hops; there, a path longer than that leaves `reachable` null, not false."""
-    from .paths import simple_paths
-
     batch = Batch.of(queries, graph)
     subs = batch.subqueries()
     core = batch.table("core")
@@ -172,17 +170,23 @@ def reach(queries: DataFrame, graph: EdgeGraph, side: str = "both", max_hops: in
     known = batch.queries.select("query_id").distinct()
     out = known.join(yes.distinct().withColumn("reachable", F.lit(True)), "query_id", "left").select("query_id", F.coalesce("reachable", F.lit(False)).alias("reachable"))
     if batch.rest:
-        hard = queries.where(F.col("regex").isin(batch.rest))
-        found = simple_paths(hard, graph, max_hops)
-        hit = found.paths.select("query_id").distinct().withColumn("hit", F.lit(True))
-        cut = found.open.select("query_id").distinct().withColumn("cut", F.lit(True))
-        out = out.unionByName(
-            hard.select("query_id").join(hit, "query_id", "left").join(cut, "query_id", "left")
-            .select("query_id", F.when(F.col("hit"), True).when(F.col("cut"), F.lit(None)).otherwise(False).alias("reachable"))
-        )
+        out = out.unionByName(searched(queries.where(F.col("regex").isin(batch.rest)), graph, max_hops))
     return out
 
 
+def searched(queries: DataFrame, graph: EdgeGraph, max_hops: int) -> DataFrame:
+    """(query_id, reachable) by exhaustive search up to max_hops; null where a longer path may exist."""
+    from .paths import simple_paths
+
+    found = simple_paths(queries, graph, max_hops)
+    hit = found.paths.select("query_id").distinct().withColumn("hit", F.lit(True))
+    cut = found.open.select("query_id").distinct().withColumn("cut", F.lit(True))
+    return (
+        queries.select("query_id").join(hit, "query_id", "left").join(cut, "query_id", "left")
+        .select("query_id", F.when(F.col("hit"), True).when(F.col("cut"), F.lit(None)).otherwise(False).alias("reachable"))
+    )
+
+
 def candidates(queries: DataFrame, graph: EdgeGraph, both_sides: bool = False) -> DataFrame:
     """(query_id, v, a): product states of a closed expression that can still reach the target."""
     texts = expressions_of(queries)

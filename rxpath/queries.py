@@ -75,7 +75,8 @@ reach("reach_q6", "user_flow_1d", "view·click*·error*·signup", simple=True)
 reach("reach_one_sided", "user_flow_2d", "click*", run=lambda q, g: engine.reach(q, g, side="fwd"))
 reach("reach_label_set", "part_flow_q", "(A+N)*", run=baselines.label_set_reach)
 reach("walk_reach", "part_flow_q", "A*·N*", run=baselines.walk_reach)
-reach("reach_path_pair", "user_flow_1d", "view·click*", simple=True, cap=4, run=lambda q, g: baselines.path_pair_reach(q, g, 4))
+reach("reach_path_pair", "user_flow_1d", "view·click*", simple=True, cap=4, run=lambda q, g: baselines.path_pair_reach(q, g, 4).na.fill(False))  # as its SQL: within 4 hops
+reach("reach_path_pair_uncapped", "user_flow_1d", "view·click*", simple=True, run=baselines.path_pair_reach)
 reach("reach_nonsandwich", "user_flow_1d", "(click·view)*", simple=True, run=lambda q, g: engine.reach(q, g, max_hops=30))
 reach("attack_trace", "user_flow_2d", "view*·purchase", simple=True)
 # the same on the whole tables; no SQL where only list recursion could say simple paths
@@ -99,6 +100,7 @@ reach_whole("attack_trace_whole", "user_flow", "view*·purchase", walks=False)
 add("candidates_whole", lambda s, d: (lambda g: engine.candidates(pair_queries(g, "click*·error*", 4, 4), g))(stored("user_flow", s, d)), oracle.candidates(oracle.VIEWS["user_flow"], "click*·error*", 4, 4))
 add("reach_exhaustive", lambda s, d: (lambda g: (lambda q: q.select("query_id").join(paths.simple_paths(q, g, 4).paths.select("query_id").distinct().withColumn("h", F.lit(True)), "query_id", "left").select("query_id", F.coalesce("h", F.lit(False)).alias("reachable")))(pair_queries(g, "view·click*", 8, 8)))(stored("user_flow_1d", s, d)),
     oracle.path_reach(oracle.VIEWS["user_flow_1d"], "view·click*", 8, 8, 4))
+reach("reach_exhaustive_uncapped", "user_flow_1d", "view·click*", simple=True, run=lambda q, g: engine.searched(q, g, 10**9))
 add("reach_witness_len", lambda s, d: (lambda g: paths.witness(pair_queries(g, "click*", 8, 8), g))(stored("user_flow_2d", s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*", 8, 8))
 add("shortest_len", lambda s, d: (lambda g: baselines.shortest_regular_path(pair_queries(g, "click*·error*", 8, 8), g))(stored("user_flow_2d", s, d)), oracle.shortest(oracle.VIEWS["user_flow_2d"], "click*·error*", 8, 8))
 add("candidates", lambda s, d: (lambda g: engine.candidates(pair_queries(g, "click*·error*", 4, 4), g))(stored("user_flow_2d", s, d)), oracle.candidates(oracle.VIEWS["user_flow_2d"], "click*·error*", 4, 4))
@@ -144,6 +146,7 @@ listed("enum_q5", "turn_chain", "user·assistant·user", n=40)
 listed("enum_q6", "user_flow_1d", "view·click*·error*", n=25)
 for _m in paths.METHODS:
     listed(f"enum_{_m}", "user_flow_2d", "click*·error*", _m, n=10, max_hops=4 if _m == "certified" else None)
+listed("enum_certified_uncapped", "user_flow_2d", "click*·error*", "certified", n=10)
 listed("enum_capped", "user_flow_2d", "(click+error)*", "exhaustive", n=4, max_hops=5)
 listed("enum_conflict_capped", "user_flow_2d", "click*·error*", "conflict", n=4, max_hops=5)
 add("enum_limit_count", lambda s, d: (lambda g: paths.enumerate_paths(pair_queries(g, "click*·error*", 10, 10), g, "block", 2).groupBy("query_id").agg(F.count("*").alias("n")))(stored("user_flow_2d", s, d)),

@@ -4,6 +4,8 @@ import duckdb
 import pytest
 
 from rxpath import queries as registered
+from rxpath.operators import baselines, engine
+from rxpath.sources import views
 
 SF = "/root/testdata/sf0.001"
 
@@ -49,3 +51,25 @@ def test_whole_prefix_pairs(spark):
             seen |= new
             todo += new
     assert got == want and len(got) > len(by_sql(registered.ORACLE_SQL["pairs_prefix_all"]))
+
+
+CHAIN = [(i, "a", i + 1) for i in range(8)] + [(20, "a", 21)]
+CHAIN_ASK = [(1, "a*", 0, 8), (2, "a*", 0, 4), (3, "a*", 0, 21), (4, "a*", 20, 8)]
+
+
+def test_cap_leaves_null(spark):
+    g = views.fixture(spark, CHAIN)
+    q = spark.createDataFrame(CHAIN_ASK, "query_id long, regex string, source long, target long")
+    truth = {1: True, 2: True, 3: False, 4: False}
+    for run in (baselines.path_pair_reach, engine.searched):
+        got = {x.query_id: x.reachable for x in run(q, g, 4).collect()}
+        assert got[1] is None and got[2] is True and all(v in (truth[k], None) for k, v in got.items())
+        assert {x.query_id: x.reachable for x in run(q, g, 100).collect()} == truth
+    assert {x.query_id: x.reachable for x in baselines.path_pair_reach(q, g).collect()} == truth
+
+
+@pytest.mark.parametrize("name", ["enum_certified", "reach_path_pair", "reach_exhaustive"])
+def test_uncapped(spark, name):
+    assert rows(registered.QUERIES[f"{name}_uncapped"](spark, SF)) == by_sql(registered.ORACLE_SQL[f"{name}_uncapped"])
+    if name == "enum_certified":
+        assert registered.ORACLE_SQL[f"{name}_uncapped"] == registered.ORACLE_SQL["enum_block"]
