@@ -55,6 +55,13 @@ VIEWS = {
     FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) WHERE r <= 3"""),
 }
 
+#: (src, dst) of doc_sim, before its synthetic labels.
+DOC_SIM = f"""SELECT src, dst FROM (WITH t AS (SELECT doc_id, trim(unnest(string_split(text, chr(10)))) AS line FROM documents WHERE doc_id IS NOT NULL),
+  l AS (SELECT DISTINCT doc_id, {_ID.format(x="line")} AS line FROM t WHERE length(line) >= 20),
+  s AS (SELECT doc_id, line, count(*) OVER (PARTITION BY line) AS n FROM l)
+  SELECT x.doc_id AS src, y.doc_id AS dst FROM s x JOIN s y ON y.line = x.line AND y.doc_id <> x.doc_id WHERE x.n <= 20
+  UNION SELECT doc_id, -1 - line FROM s WHERE n > 20 UNION SELECT -1 - line, doc_id FROM s WHERE n > 20)"""
+
 
 def values_view(rows: list[tuple[int, str, int]]) -> str:
     return "SELECT * FROM (VALUES " + ", ".join(f"(CAST({a} AS BIGINT), '{x}', CAST({b} AS BIGINT))" for a, x, b in rows) + ") AS e(src, label, dst)"

@@ -42,7 +42,8 @@ add(
     lambda s, d: views.synthetic_labels(views.page_links(s, d), 8).edges.groupBy("label").agg(F.count("*").alias("n")),
     f"SELECT 'l' || CAST(k AS VARCHAR) AS label, count(*) AS n FROM (SELECT DISTINCT src, dst, k FROM ({_SYNTH} FROM ({oracle.VIEWS['page_links']}))) GROUP BY k",
 )
-add("doc_sim_stats", lambda s, d: views.doc_sim(s, d).stats("doc_sim"))
+add("doc_sim_stats", lambda s, d: views.doc_sim(s, d).stats("doc_sim"),
+    oracle.stats(f"SELECT DISTINCT src, 'l' || CAST(k AS VARCHAR) AS label, dst FROM ({_SYNTH} FROM ({oracle.DOC_SIM}))", "doc_sim"))
 add("edge_fraction", lambda s, d: views.part_flow(s, d).fraction(40).edges.groupBy("label").agg(F.count("*").alias("n")),
     f"SELECT label, count(*) AS n FROM ({oracle.VIEWS['part_flow']}) WHERE CAST('0x' || substr(md5(CAST(src AS VARCHAR) || '|' || label || '|' || CAST(dst AS VARCHAR)), 1, 8) AS BIGINT) % 100 < 40 GROUP BY label")
 

@@ -96,13 +96,21 @@ def page_links(spark, sf_dir) -> EdgeGraph:
     return EdgeGraph(edge_set(one)).mirror()
 
 
+#: A line of more documents than this links them through a vertex of its own: its pairs would grow with the square.
+MOST_PAIRED = 20
+
+
 def doc_sim(spark, sf_dir) -> EdgeGraph:
-    """Documents that share a trimmed line of 20 characters or more; lines of 2 to 20 documents."""
-    lines = load_table(spark, sf_dir, "documents").select("doc_id", F.explode(F.array_distinct(F.transform(F.split("text", "\n"), F.trim))).alias("line")).where("length(line) >= 20")
-    lines = lines.select("doc_id", digest_id(F.col("line")).alias("line"))
-    shared = lines.groupBy("line").agg(F.count("*").alias("n"), F.min("doc_id").alias("head")).where("n BETWEEN 2 AND 20")
-    pair = lines.join(shared, "line").where("doc_id <> head").select(F.col("head").alias("src"), F.lit("line").alias("label"), F.col("doc_id").alias("dst"))
-    return synthetic_labels(EdgeGraph(edge_set(pair)).mirror(), 8)
+    """Documents that share a trimmed line of 20 characters or more, both ways; a line of over MOST_PAIRED documents
+    joins each of them to the line's vertex, a negative id, and back."""
+    lines = load_table(spark, sf_dir, "documents").where("doc_id IS NOT NULL").select("doc_id", F.explode(F.transform(F.split("text", "\n"), lambda x: F.trim(x))).alias("line")).where("length(line) >= 20")
+    lines = lines.select("doc_id", digest_id(F.col("line")).alias("line")).distinct()
+    shared = lines.join(lines.groupBy("line").agg(F.count("*").alias("n")).where("n > 1"), "line")
+    few = shared.where(F.col("n") <= MOST_PAIRED)
+    pair = few.select(F.col("doc_id").alias("src"), "line").join(few.select(F.col("doc_id").alias("dst"), "line"), "line")
+    hub = shared.where(F.col("n") > MOST_PAIRED).select(F.col("doc_id").alias("src"), (-1 - F.col("line")).alias("dst"))
+    links = pair.select("src", "dst").unionByName(hub).unionByName(hub.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+    return synthetic_labels(EdgeGraph(edge_set(links.withColumn("label", F.lit("line")))), 8)
 
 
 def synthetic_labels(g: EdgeGraph, labels: int, alpha: float = 1.7, seed: str = "7") -> EdgeGraph:

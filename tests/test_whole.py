@@ -4,7 +4,7 @@ import duckdb
 import pytest
 
 from rxpath import queries as registered
-from rxpath.operators import baselines, engine
+from rxpath.operators import baselines, engine, paths
 from rxpath.sources import views
 
 SF = "/root/testdata/sf0.001"
@@ -73,3 +73,14 @@ def test_uncapped(spark, name):
     assert rows(registered.QUERIES[f"{name}_uncapped"](spark, SF)) == by_sql(registered.ORACLE_SQL[f"{name}_uncapped"])
     if name == "enum_certified":
         assert registered.ORACLE_SQL[f"{name}_uncapped"] == registered.ORACLE_SQL["enum_block"]
+
+
+
+def test_doc_sim(spark, tmp_path):
+    text = lambda i: "\n".join(["own line of document %d" % i] + ["  shared by three documents"] * (i < 3) + ["shared by all of the documents "])
+    spark.createDataFrame([(i, text(i)) for i in range(25)], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {(x.src, x.dst) for x in views.doc_sim(spark, str(tmp_path)).edges.collect()}
+    assert {x for x in got if min(x) >= 0} == {(a, b) for a in range(3) for b in range(3) if a != b}
+    assert len({min(x) for x in got if min(x) < 0}) == 1 and len(got) == 6 + 50
+    sf = "/root/testdata/sf0.01"
+    assert rows(registered.QUERIES["doc_sim_stats"](spark, sf)) == by_sql(registered.ORACLE_SQL["doc_sim_stats"], sf)
