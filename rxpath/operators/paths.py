@@ -61,17 +61,18 @@ def product_edges(rounds: Rounds, subs: DataFrame, edges: DataFrame, t: Tables)
     ahead = closure(rounds, subs.select("sub", "rx", "banned", F.col("origin").alias("v"), F.lit(0).alias("a")), edges, t)
     live = rounds.save(ahead.join(back.select("sub", "v", "a"), ["sub", "v", "a"], "left_semi").select("sub", "rx", "v", "a"))
     out = step(live, edges, t.moves)
-    return out.join(live.select("sub", F.col("v").alias("nv"), F.col("a").alias("na")), ["sub", "nv", "na"], "left_semi").join(subs.select("sub", "origin", "goal"), "sub")
+    return out.join(live.select("sub", F.col("v").alias("nv"), F.col("a").alias("na")), ["sub", "nv", "na"], "left_semi").join(subs.select("sub", "origin", "goal", "hops_left"), "sub")
 
 
-def _kernel(method: str, finals: dict[int, frozenset], limit: int | None, max_hops: int | None):
+def _kernel(method: str, finals: dict[int, frozenset], limit: int | None):
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
         adj = defaultdict(list)
         for v, a, label, nv, na in zip(pdf.v, pdf.a, pdf.label, pdf.nv, pdf.na, strict=True):
             adj[int(v), int(a)].append((label, int(nv), int(na)))
         for nxt in adj.values():
             nxt.sort(key=lambda e: (e[1], e[0], e[2]))
-        search = Search(dict(adj), int(pdf.origin.iloc[0]), int(pdf.goal.iloc[0]), finals[int(pdf.rx.iloc[0])], limit, max_hops)
+        hops = None if pd.isna(pdf.hops_left.iloc[0]) else int(pdf.hops_left.iloc[0])
+        search = Search(dict(adj), int(pdf.origin.iloc[0]), int(pdf.goal.iloc[0]), finals[int(pdf.rx.iloc[0])], limit, hops)
         rows = search.run(method)
         sub = int(key[0])
         # the first row carries the number of states entered
@@ -80,13 +81,13 @@ def _kernel(method: str, finals: dict[int, frozenset], limit: int | None, max_ho
     return run
 
 
-def core_paths(batch: Batch, subs: DataFrame, method: str, limit: int | None, max_hops: int | None, edges: DataFrame | None = None) -> DataFrame:
+def core_paths(batch: Batch, subs: DataFrame, method: str, limit: int | None, edges: DataFrame | None = None) -> DataFrame:
     """(sub, vertices, word, visits) by a kernel: one task holds the candidate subgraph of one sub-query."""
     t = batch.table("core")
     finals = {i: compile_dfa(s.core).finals for i, s in batch.sandwiches.items()}
     if edges is None:
         edges = product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t)
-    found = edges.groupBy("sub").applyInPandas(_kernel(method, finals, limit, max_hops), "sub long, vertices array<bigint>, word array<string>, visits long")
+    found = edges.groupBy("sub").applyInPandas(_kernel(method, finals, limit), "sub long, vertices array<bigint>, word array<string>, visits long")
     nullable = [i for i, f in finals.items() if 0 in f]
     same = subs.where((F.col("origin") == F.col("goal")) & F.col("rx").isin(nullable))
     trivial = same.select("sub", F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word"), F.lit(None).cast("long").alias("visits"))
@@ -94,20 +95,21 @@ def core_paths(batch: Batch, subs: DataFrame, method: str, limit: int | None, ma
 
 
 def certified_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops: int | None) -> DataFrame:
-    """(sub, vertices, word, visits): a partial path goes on only if the core still joins its end to the goal past its own vertices.
+    """(sub, vertices, word, visits): a partial path goes on only if the core still joins its end to the goal past its own vertices
+    within the hops left.
 
-    For a closed core that certificate is a visit-once reach, and every kept partial ends in an answer, so a
-    limit of n needs n partials a level at most. No task holds a subgraph.
+    For a closed core that certificate is a visit-once reach, its level is the length of a shortest way on, and every
+    kept partial ends in an answer, so a limit of n needs n partials a level at most. No task holds a subgraph.
     """
     t = batch.table("core")
     edges, rounds = batch.graph.where(t.labels).edges, batch.rounds
     done = rounds.save(subs.where("origin = goal").join(t.finals.where("a = 0"), "rx", "left_semi").select("sub", F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word")))
-    front = subs.where("origin <> goal").select("sub", "rx", "banned", "goal", F.col("origin").alias("v"), F.lit(0).alias("a"), F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word"))
+    front = subs.where("origin <> goal").select("sub", "rx", "banned", "goal", "hops_left", F.col("origin").alias("v"), F.lit(0).alias("a"), F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word"))
     hops = 0
     while max_hops is None or hops < max_hops:
         hops += 1
         nxt = step(front, edges, t.moves).where(~F.array_contains("banned", F.col("nv")) & ~F.array_contains("vertices", F.col("nv")))
-        nxt = rounds.save(nxt.select("sub", "rx", "banned", "goal", F.col("nv").alias("v"), F.col("na").alias("a"), F.array_append("vertices", F.col("nv")).alias("vertices"), F.array_append("word", F.col("label")).alias("word")))
+        nxt = rounds.save(nxt.select("sub", "rx", "banned", "goal", (F.col("hops_left") - 1).alias("hops_left"), F.col("nv").alias("v"), F.col("na").alias("a"), F.array_append("vertices", F.col("nv")).alias("vertices"), F.array_append("word", F.col("label")).alias("word")).where("hops_left IS NULL OR hops_left >= 0"))
         done = done.unionByName(nxt.where("v = goal").join(t.finals, ["rx", "a"], "left_semi").select("sub", "vertices", "word"))
         going = rounds.save(nxt.where("v <> goal").withColumn("partial", F.monotonically_increasing_id()))
         if going.isEmpty():
@@ -115,12 +117,13 @@ def certified_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops:
         # certificate: from (v, a) backwards to the goal, past the partial's own vertices; only its own end may be met
         away = F.filter("vertices", lambda x: x != F.col("v"))
         seeds = going.join(t.finals.select("rx", F.col("a").alias("fa")), "rx").select(F.col("partial").alias("sub"), "rx", F.array_union("banned", away).alias("banned"), F.col("goal").alias("v"), F.col("fa").alias("a"))
-        live = closure(rounds, seeds, edges, t, forward=False).select(F.col("sub").alias("partial"), "v", "a")
-        kept = going.join(live, ["partial", "v", "a"], "left_semi")
+        live = closure(rounds, seeds, edges, t, forward=False, max_rounds=None if max_hops is None else max_hops - hops)
+        live = live.select(F.col("sub").alias("partial"), "v", "a", "level")
+        kept = going.join(live, ["partial", "v", "a"]).where("hops_left IS NULL OR level <= hops_left").drop("level")
         if limit is not None:
             w = Window.partitionBy("sub").orderBy("vertices", "word")
             kept = kept.withColumn("r", F.row_number().over(w)).where(F.col("r") <= limit).drop("r")
-        front = rounds.save(kept.select("sub", "rx", "banned", "goal", "v", "a", "vertices", "word"))
+        front = rounds.save(kept.select("sub", "rx", "banned", "goal", "hops_left", "v", "a", "vertices", "word"))
         if front.isEmpty():
             break
     return rounds.save(done.withColumn("visits", F.lit(None).cast("long")))
@@ -132,7 +135,7 @@ def gated_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops: int
     edges = batch.rounds.save(product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t))
     large = batch.rounds.save(edges.groupBy("sub").agg(F.count("*").alias("n")).where(F.col("n") > most).select("sub"))
     kernel = "block" if max_hops is None else "exhaustive"
-    found = core_paths(batch, subs.join(large, "sub", "left_anti"), kernel, limit, max_hops, edges.join(large, "sub", "left_anti"))
+    found = core_paths(batch, subs.join(large, "sub", "left_anti"), kernel, limit, edges.join(large, "sub", "left_anti"))
     if large.isEmpty():
         return found
     return found.unionByName(certified_paths(batch, subs.join(large, "sub", "left_semi"), limit, max_hops))
@@ -143,14 +146,16 @@ def search(queries: DataFrame, graph: EdgeGraph, method: str = "block", limit: i
     batch = Batch.of(queries, graph)
     if batch.rest:
         raise ValueError(f"only exhaustive search can list paths of {batch.rest[0]!r}")
-    subs = batch.subqueries()
+    # a core may have the hops its prefix and suffix leave, so a limit counts answers only
+    spent = F.size("pre_word") + F.size("suf_word")
+    subs = batch.rounds.save(batch.subqueries().withColumn("hops_left", F.lit(max_hops).cast("int") - spent).where("hops_left IS NULL OR hops_left >= 0"))
     core_limit = limit if len(batch.sandwiches) == len({*expressions_of(queries)}) else None
     if method == "auto":
         found = gated_paths(batch, subs, core_limit, max_hops, kernel_edges)
     elif method == "certified":
         found = certified_paths(batch, subs, core_limit, max_hops)
     else:
-        found = core_paths(batch, subs, method, core_limit, max_hops)
+        found = core_paths(batch, subs, method, core_limit)
     whole = found.where("vertices IS NOT NULL").join(subs, "sub").select(
         "query_id",
         F.concat(F.slice("pre", 1, F.size("pre") - 1), "vertices", F.slice("suf", 2, F.size("suf"))).alias("vertices"),

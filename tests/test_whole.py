@@ -75,6 +75,14 @@ def test_uncapped(spark, name):
         assert registered.ORACLE_SQL[f"{name}_uncapped"] == registered.ORACLE_SQL["enum_block"]
 
 
+@pytest.mark.parametrize("method", ["exhaustive", "conflict", "certified", "auto"])
+def test_limit_counts_answers_within_hops(spark, method):
+    g = views.fixture(spark, [(0, "a", 1), (1, "b", 2), (2, "b", 3), (3, "b", 9), (1, "b", 9), (9, "c", 10), (20, "b", 21), (21, "b", 22), (22, "b", 29), (20, "b", 25), (25, "b", 29)])
+    q = spark.createDataFrame([(1, "a·b*·c", 0, 10), (2, "b*", 20, 29)], "query_id long, regex string, source long, target long")
+    for most, want in ((3, {(1, "0>1>9>10"), (2, "20>21>22>29")}), (2, {(2, "20>25>29")})):
+        got = paths.enumerate_paths(q, g, method, limit=1, max_hops=most)
+        assert {(x.query_id, x.path) for x in got.collect()} == want
+
 
 def test_doc_sim(spark, tmp_path):
     text = lambda i: "\n".join(["own line of document %d" % i] + ["  shared by three documents"] * (i < 3) + ["shared by all of the documents "])
