@@ -69,10 +69,13 @@ def scale_sweep(graph: EdgeGraph, regex: str, percents=(20, 40, 60, 80, 100), so
 
 
 def extra_memory(graph: EdgeGraph, queries: DataFrame, max_hops: int = 6) -> DataFrame:
-    """Rows and bytes that each reach method holds besides the graph: product states against whole half-paths."""
+    """Rows and bytes that methods hold besides the graph: product states, the half-paths of both sides with or without an
+    answer, and the partial paths of exhaustive enumeration. Not the memory of a kernel inside its task."""
     states = engine.candidates(queries, graph, both_sides=False).agg(F.count("*").alias("n"), F.sum(F.lit(24)).alias("b")).first()
-    kept = paths.simple_paths(queries, graph, max_hops).paths.agg(F.count("*").alias("n"), F.sum(F.size("vertices") * 8).alias("b")).first()
-    rows = [("all", "visit_once", "rows", float(states.n)), ("all", "visit_once", "bytes", float(states.b or 0)), ("all", "path_pair", "rows", float(kept.n)), ("all", "path_pair", "bytes", float(kept.b or 0))]
+    ahead, behind, _ = baselines.half_paths(queries, graph, max_hops)
+    halves = ahead.unionByName(behind).agg(F.count("*").alias("n"), F.sum(F.size("path") * 8).alias("b")).first()
+    held = paths.simple_paths(queries, graph, max_hops).held.agg(F.count("*").alias("n"), F.sum(F.size("vertices") * 8).alias("b")).first()
+    rows = [("all", m, k, float(x or 0)) for m, r in (("visit_once", states), ("path_pair", halves), ("exhaustive", held)) for k, x in (("rows", r.n), ("bytes", r.b))]
     return graph.edges.sparkSession.createDataFrame(rows, MEASURE)
 
 

@@ -24,10 +24,11 @@ METHODS = ("exhaustive", "conflict", "block", "deviation", "certified")
 
 @dataclass(frozen=True)
 class Found:
-    """paths: (query_id, vertices, word). open: queries whose search stopped at the hop cap with partial paths left."""
+    """paths: (query_id, vertices, word). open: queries whose search stopped at the hop cap with partial paths left. held: all partial paths saved."""
 
     paths: DataFrame
     open: DataFrame
+    held: DataFrame
 
 
 def simple_paths(queries: DataFrame, graph: EdgeGraph, max_hops: int, prune: bool = False) -> Found:
@@ -38,7 +39,7 @@ def simple_paths(queries: DataFrame, graph: EdgeGraph, max_hops: int, prune: boo
     q = numbered(queries, [(x, i) for i, x in enumerate(texts)])
     front = rounds.save(q.select("query_id", "rx", "target", F.col("source").alias("v"), F.lit(0).alias("a"), F.array("source").alias("vertices"), F.array().cast("array<string>").alias("word")))
     done = lambda x: x.where("v = target").join(t.finals, ["rx", "a"], "left_semi").select("query_id", "vertices", "word")
-    out = done(front)
+    out, held = done(front), front
     live = None
     if prune:
         none = F.array().cast("array<bigint>").alias("banned")
@@ -51,8 +52,8 @@ def simple_paths(queries: DataFrame, graph: EdgeGraph, max_hops: int, prune: boo
         front = rounds.save(nxt.join(live, ["query_id", "v", "a"], "left_semi").select(nxt.columns) if live is not None else nxt)
         if front.isEmpty():
             break
-        out = out.unionByName(done(front))
-    return Found(out, front.where("v <> target").select("query_id"))
+        out, held = out.unionByName(done(front)), held.unionByName(front)
+    return Found(out, front.where("v <> target").select("query_id"), held)
 
 
 def product_edges(rounds: Rounds, subs: DataFrame, edges: DataFrame, t: Tables) -> DataFrame:

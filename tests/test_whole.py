@@ -3,6 +3,7 @@
 import duckdb
 import pytest
 
+from rxpath import measures
 from rxpath import queries as registered
 from rxpath.llm import near_dedup
 from rxpath.operators import baselines, engine, paths
@@ -109,3 +110,11 @@ def test_ids_of_several_texts(spark):
     for k in range(12):
         want |= {1000 + k: None, 2000 + k: None} if k < 6 else {i: 500 + k for i in (500 + k, 1000 + k, 2000 + k, 3000 + k)}
     assert {i: c for i, c in got.items() if i is not None} == want
+
+
+def test_memory_counts_halves_without_answers(spark):
+    q = spark.createDataFrame([(1, "a*", 0, 21)], "query_id long, regex string, source long, target long")
+    got = {(x.method, x.metric): x.value for x in measures.extra_memory(views.fixture(spark, CHAIN), q, 4).collect()}
+    # forward halves 0, 0>1, 0>1>2; backward halves 21, 21<20 in the one accepting state; partial paths of 0 to 4 hops
+    assert got["path_pair", "rows"] == 5 and got["path_pair", "bytes"] == 8 * (1 + 2 + 3 + 1 + 2)
+    assert got["exhaustive", "rows"] == 5 and got["exhaustive", "bytes"] == 8 * (1 + 2 + 3 + 4 + 5)
