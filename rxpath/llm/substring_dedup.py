@@ -3,8 +3,9 @@
 Positions of each document are taken modulo a period; anchors (short word windows) are hashed only
 at positions whose residue lies in a difference cover. Any two equal passages of `window` words then
 share an anchor at the same distance from their starts, so an anchor that occurs once anywhere rules
-out every passage around it. Passages around repeated anchors are extended to the full width, hashed
-with 96 bits and compared; all but the earliest start are repeats.
+out every passage around it. Passages around repeated anchors are extended to the full width and compared
+by 128-bit cryptographic digests of their words; all but the earliest start are repeats. Anchor hashes only
+choose what is compared.
 
 Defined results: a null text has no words; a null doc_id sorts before all others and stays null; a
 document below `window` words loses none; rows that repeat doc_id and text get the same result, none
@@ -29,7 +30,7 @@ from .wordhash import Words
 PERIOD, COVER = 13, (0, 1, 3, 9)
 
 _ANCHOR = [np.dtype("<u8"), np.dtype("<i8"), np.dtype("<i8"), np.dtype("<u4"), np.dtype("u1")]
-_PASSAGE = [np.dtype("<u8"), np.dtype("<u4"), np.dtype("<i8"), np.dtype("<i8"), np.dtype("<u4")]
+_PASSAGE = [np.dtype("<u8"), np.dtype("<u8"), np.dtype("<i8"), np.dtype("<i8"), np.dtype("<u4")]
 _PLACE = [np.dtype("<i8"), np.dtype("<i8"), np.dtype("<u4")]
 _POSITIONS = "doc_id long, rk long, at binary"
 
@@ -126,7 +127,7 @@ def _passages(window: int, buckets: int):
                     np.add.at(edge, w.begin[i] + low[fine], 1)
                     np.add.at(edge, w.begin[i] + high[fine] + 1, -1)
                 at = np.flatnonzero(np.cumsum(edge[:-1]) > 0)
-                h, g = w.windows(at, window, 0), w.windows(at, window, 1).astype(np.uint32)
+                h, g = w.digests(at, window).T
                 where, place = w.doc[at], w.place[at].astype(np.uint32)
                 order = np.lexsort((place, rks[where], ids[where], g, h))
                 h, g, where, place = h[order], g[order], where[order], place[order]
