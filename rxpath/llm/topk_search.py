@@ -7,8 +7,8 @@ scores, so each slice of each block of candidates is a score list of its own.
    and reports the k best: the k-th best report over all blocks is a score the answer cannot fall below.
 2. That cutoff goes back to all blocks, divided evenly over the slices. A candidate below its share in
    every slice list cannot reach the cutoff; the others are sufficient.
-3. Of these, a candidate whose known slice scores plus the share for each unknown one stay below the
-   cutoff goes too; the rest are resolved exactly and the k best are kept.
+3. Of these, a candidate whose slice scores so far plus the best of each list not yet looked at stay below
+   the cutoff goes too; the few that are left are resolved exactly and the k best are kept.
 
 Queries and candidates meet in a grid of (query group, candidate block) cells of fixed size, so memory
 does not grow with the input, and the rows sent grow with cells, not with pairs.
@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 from .common import Scratch
 
 GROUP_ROWS, BLOCK_ROWS, SLICES = 4096, 8192, 4
+#: Lists that one merge holds.
+FAN = 64
 
 
 def integer_vectors(df: DataFrame, id_col: str, vec_col: str, scale: float) -> DataFrame:
@@ -86,41 +88,49 @@ def _gather(k: int):
     def run(table: pa.Table) -> pa.Table:
         out_id, out_scores = [], []
         for _, qids, parts, c_ids, own, _ in _cells(table):
-            total = sum(parts[1:], parts[0].copy())
             n = len(c_ids)
             take = min(k + 1, n)
             for i, qid in enumerate(qids.tolist()):
                 heads = np.unique(np.concatenate([np.argpartition(p[i], n - take)[n - take :] for p in parts]))
                 heads = heads[heads != own[i]]
-                best = np.sort(total[i, heads])[::-1][:k]
+                best = np.sort(whole_scores(parts, i, heads))[::-1][:k]
                 out_id.append(qid)
-                out_scores.append(best.astype(np.int64).tolist())
+                out_scores.append(best.tolist())
         return pa.table({"id": pa.array(out_id, pa.int64()), "scores": pa.array(out_scores, pa.list_(pa.int64()))})
 
     return run
 
 
+def whole_scores(parts: list[np.ndarray], i: int, at: np.ndarray) -> np.ndarray:
+    """Whole scores of the candidates at, for query row i."""
+    return sum((p[i, at] for p in parts[1:]), parts[0][i, at]).astype(np.int64)
+
+
+def sufficient(parts: list[np.ndarray], i: int, cut: int) -> np.ndarray:
+    """Phases 2 and 3 for query row i: the candidates at their share of the cutoff in some list whose upper bound reaches
+    it. The bound takes the lists in turn, so entries leave before their other slices are looked at."""
+    share = cut / len(parts)
+    at = np.flatnonzero(np.logical_or.reduce([p[i] >= share for p in parts]))
+    slack = 1e-9 * (1 + abs(float(cut)))
+    tops = [float(p[i].max()) for p in parts]
+    known, rest = np.zeros(len(at)), sum(tops)
+    for p, top in zip(parts, tops, strict=True):
+        known, rest = known + p[i, at], rest - top
+        fine = known + rest >= cut - slack
+        at, known = at[fine], known[fine]
+    return at
+
+
 def _resolve(k: int):
-    """Phases 2 and 3: entries at or above their share, pruned by their upper bound, scored exactly."""
+    """The sufficient entries of each query of the cell, scored exactly; without a cutoff all are sufficient."""
 
     def run(table: pa.Table) -> pa.Table:
         out: list[list] = [[], [], []]
         for _, qids, parts, c_ids, own, (cut, known) in _cells(table):
-            total = sum(parts[1:], parts[0].copy())
-            m = len(parts)
             for i, qid in enumerate(qids.tolist()):
-                if known[i]:
-                    share = cut[i] / m
-                    seen = [p[i] >= share for p in parts]
-                    enough = np.flatnonzero(np.logical_or.reduce(seen))
-                    bound = sum(np.where(s[enough], p[i, enough], share).astype(np.float64) for s, p in zip(seen, parts, strict=True))
-                    slack = 1e-9 * (1 + abs(float(cut[i])))
-                    enough = enough[bound >= cut[i] - slack]
-                    enough = enough[total[i, enough] >= cut[i]]
-                else:
-                    enough = np.arange(len(c_ids))
+                enough = sufficient(parts, i, int(cut[i])) if known[i] else np.arange(len(c_ids))
                 enough = enough[enough != own[i]]
-                score = total[i, enough].astype(np.int64)
+                score = whole_scores(parts, i, enough)
                 best = np.lexsort((c_ids[enough], -score))[:k]
                 out[0] += [qid] * len(best)
                 out[1] += c_ids[enough[best]].tolist()
@@ -139,6 +149,25 @@ def _grid(queries: DataFrame, vectors: DataFrame, groups: int, blocks: int) -> D
     return c.unionByName(q, allowMissingColumns=True).withColumn("dim", F.size("v"))
 
 
+def _with_block(match):
+    """Adds the number of the block that a cell belongs to."""
+
+    def run(table: pa.Table) -> pa.Table:
+        out = match(table)
+        return out.append_column("block", pa.array([table.column("block")[0].as_py()] * out.num_rows, pa.int32()))
+
+    return run
+
+
+def _merged(lists: DataFrame, key: str, blocks: int, k: int) -> DataFrame:
+    """(key, best): the k first of the sorted arrays best of all blocks (key, block, best), by a tree of merges."""
+    top = F.slice(F.array_sort(F.flatten(F.collect_list("best"))), 1, k).alias("best")
+    while blocks > FAN:
+        blocks = -(-blocks // FAN)
+        lists = lists.groupBy(key, F.floor(F.col("block") / FAN).cast("int").alias("block")).agg(top)
+    return lists.groupBy(key).agg(top)
+
+
 def exact_topk(df: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 64.0) -> DataFrame:
     """The k best candidates of every query row: query_id, rank (from 1), vec_id, score. is_query: a condition on `id`."""
     scratch = Scratch(df.sparkSession)
@@ -147,14 +176,15 @@ def exact_topk(df: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec
     queries = vectors.where(is_query)
     groups, blocks = max(1, -(-queries.count() // GROUP_ROWS)), max(1, -(-total // BLOCK_ROWS))
     cells = ["group", "block", "dim"]
-    heads = _grid(queries, vectors, groups, blocks).groupBy(*cells).applyInArrow(_gather(k), "id long, scores array<long>")
-    merged = F.expr(f"aggregate(collect_list(scores), cast(array() as array<bigint>), (a, b) -> slice(reverse(array_sort(concat(a, b))), 1, {k}))")
-    cutoff = heads.groupBy("id").agg(merged.alias("s")).select("id", F.expr(f"get(s, {k - 1})").alias("cutoff"))
+    heads = _grid(queries, vectors, groups, blocks).groupBy(*cells).applyInArrow(_with_block(_gather(k)), "id long, scores array<long>, block int")
+    heads = heads.select("id", "block", F.transform("scores", lambda x: -x).alias("best"))
+    cutoff = _merged(heads, "id", blocks, k).select("id", (-F.get("best", F.lit(k - 1))).alias("cutoff"))
     known = queries.join(cutoff, "id", "left")
-    found = _grid(known, vectors, groups, blocks).groupBy(*cells).applyInArrow(_resolve(k), "query_id long, vec_id long, score long")
-    best = F.slice(F.array_sort(F.collect_list(F.struct((-F.col("score")).alias("neg"), "vec_id", "score"))), 1, k)
+    found = _grid(known, vectors, groups, blocks).groupBy(*cells).applyInArrow(_with_block(_resolve(k)), "query_id long, vec_id long, score long, block int")
+    entry = F.struct((-F.col("score")).alias("neg"), "vec_id", "score")
+    lists = found.groupBy("query_id", "block").agg(F.collect_list(entry).alias("best"))  # k of a block at most
     return (
-        found.groupBy("query_id").agg(best.alias("best"))
+        _merged(lists, "query_id", blocks, k)
         .select("query_id", F.posexplode("best").alias("pos", "x"))
         .select("query_id", (F.col("pos") + 1).cast("int").alias("rank"), "x.vec_id", "x.score")
     )
