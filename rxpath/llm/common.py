@@ -68,6 +68,12 @@ def bucket_count(df: DataFrame, bytes_each: int = 4 << 20) -> int:
     return max(parts, (plan_bytes(df) or 0) // bytes_each, 1)
 
 
+def frequent_keys(df: DataFrame, key: str, most: int = 256, counters: int = 4096) -> DataFrame:
+    """(key) of the binary keys that a summary of fixed size finds in more than one of `most` rows, and a few others; `most` rows at most."""
+    found = df.agg(F.expr(f"approx_top_k(hex({key}), {most}, {counters})").alias("x")).select(F.explode("x").alias("x"))
+    return found.where("x.count >= 64").select(F.unhex("x.item").alias(key))
+
+
 def keyed_texts(docs: DataFrame) -> DataFrame:
     """(doc_id, rk, text) with null ids and texts replaced; rk tells rows of one doc_id apart."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))

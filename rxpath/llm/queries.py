@@ -51,7 +51,7 @@ def op8_exact_dedup(spark, sf_dir):
 
 
 def op9_token_counts(spark, sf_dir):
-    return token_counts.count_tokens(_table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
+    return token_counts.count_tokens(_table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"), token_counts.durable_cache(spark))
 
 
 def op10_best_fit_packing(spark, sf_dir):

@@ -3,7 +3,8 @@
 The cache is a Parquet table (digest, tokenizer, n_tokens), keyed by the digest of the content and by
 that of the tokenizer file and library version. Counts depend on every byte of a text, so the
 normalised content is the UTF-8 text itself, a null one empty. Texts travel compressed and once for each
-distinct digest and task.
+distinct digest and task. Digests of very many rows are few; their counts are broadcast, the others meet
+by a shuffle.
 
 Defined results: a null text has no bytes and no tokens; special strings inside texts are as the
 library has them by default; copies are encoded once and counted each; a second run over the same texts
@@ -18,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, text_slices
+from .common import Scratch, frequent_keys, shared_dir, text_slices
 from .tokens import kept, load_tokenizer
 
 LIMIT = 512
@@ -75,8 +76,13 @@ def _count(path: str, version: str):
     return run
 
 
+def durable_cache(spark) -> str:
+    """The cache that all runs of a cluster share."""
+    return f"{shared_dir(spark)}/token-counts"
+
+
 def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None) -> DataFrame:
-    """doc_id, n_bytes, n_tokens, over_limit of every row; new counts are appended to the cache at cache_path."""
+    """doc_id, n_bytes, n_tokens, over_limit of every row; new counts are appended to the cache at cache_path (none: one of this run)."""
     spark = docs.sparkSession
     version = tokenizer_version(path)
     scratch = Scratch(spark)
@@ -84,8 +90,12 @@ def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None) -> D
     spark.createDataFrame([], CACHE_SCHEMA).write.mode("append").parquet(cache_path)
     stored = lambda: spark.read.schema(CACHE_SCHEMA).parquet(cache_path).where(F.col("tokenizer") == version)
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.unhex(F.sha2(text, 256)).alias("digest"), F.octet_length(text).cast("long").alias("n_bytes"), text.alias("text"))
-    misses = keyed.select("digest", "text").mapInArrow(_compress, "digest binary, packed binary").dropDuplicates(["digest"])
+    digest = F.unhex(F.sha2(text, 256)).alias("digest")
+    keyed = scratch.save(docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest, F.octet_length(text).cast("long").alias("n_bytes")), "digests")
+    misses = docs.select(digest, text.alias("text")).mapInArrow(_compress, "digest binary, packed binary").dropDuplicates(["digest"])
     misses.join(stored(), "digest", "left_anti").mapInArrow(_count(path, version), CACHE_SCHEMA).write.mode("append").parquet(cache_path)
     counts = stored().groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
-    return keyed.select("doc_id", "digest", "n_bytes").join(counts, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > LIMIT).alias("over_limit"))
+    hot = scratch.save(counts.join(F.broadcast(frequent_keys(keyed, "digest")), "digest", "left_semi"), "hot")
+    marked = keyed.join(F.broadcast(hot), "digest", "left")
+    rest = marked.where("n_tokens IS NULL").drop("n_tokens").join(counts, "digest")
+    return marked.where("n_tokens IS NOT NULL").unionByName(rest).select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > LIMIT).alias("over_limit"))
