@@ -1,8 +1,11 @@
 """Toxicity by a counterfactual-regularised linear classifier over word presence.
 
 A bounded sample of labelled rows trains a logistic regression on the words that tell the labels apart.
-Every labelled sentence with an identity term also comes with that term swapped for the others of its
-set; the squared change of the logit is a penalty, so a neutral mention of a group moves no score.
+Every labelled sentence with an identity term also comes with that term swapped for each other one of its
+set; the squared change of the sentence's logit is a penalty, so a neutral mention of a group moves no
+score. Word counts, labels of words and sentences by the identity terms they hold are summed on the
+executors; the driver gets sums, and of each labelled row the chosen words only. The identity sets are a
+parameter: texts without such terms leave a plain logistic regression.
 
 Defined results: a null or wordless text gets the score of a text without known words; scores lie in
 [0, 1]; with no label of one kind in the sample the score is that of the prior; labels, lang, source and
@@ -14,6 +17,7 @@ a text, is that of the empty string); an empty table gives an empty result; extr
 from __future__ import annotations
 
 import math
+from collections import defaultdict
 from dataclasses import dataclass
 
 import numpy as np
@@ -21,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import string_parts, text_slices
+from .common import Scratch, string_parts, text_slices
 from .tokens import forget
 from .wordhash import Words
 
@@ -72,42 +76,69 @@ def term_features(terms) -> np.ndarray:
     return presence(*string_parts(texts))[1]
 
 
-def _features(batches):
-    forget()
-    for batch in batches:
-        for part in text_slices(batch):
-            doc, feature = presence(*string_parts(part.column(0)))
-            bounds = np.searchsorted(doc, np.arange(part.num_rows + 1))
-            own = [feature[a:b].astype(np.uint32).tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
-            yield pa.record_batch([pa.array(own, pa.binary()), part.column(1)], names=["features", "toxic"])
+def sentence_terms(raw: np.ndarray, offsets: np.ndarray, terms: np.ndarray) -> np.ndarray:
+    """For each sentence that holds some of the terms (features, 63 at most), a mask of which."""
+    w = Words(raw, offsets, lower=True, letters=True)
+    feature = (w.hash & np.uint64((1 << BITS) - 1)).astype(np.int64)
+    order = np.argsort(terms)
+    at = np.minimum(np.searchsorted(terms[order], feature), len(terms) - 1)
+    held = np.flatnonzero(terms[order][at] == feature)
+    stops = np.cumsum(np.isin(raw, np.frombuffer(b".!?\n", np.uint8)))
+    sentence = w.doc[held] * (len(raw) + 1) + stops[w.start[held]]
+    key, of = np.unique(sentence, return_inverse=True)
+    masks = np.zeros(len(key), np.int64)
+    np.bitwise_or.at(masks, of, np.int64(1) << order[at[held]].astype(np.int64))
+    return masks
+
+
+def _features(terms: np.ndarray):
+    def run(batches):
+        forget()
+        for batch in batches:
+            for part in text_slices(batch):
+                doc, feature = presence(*string_parts(part.column(0)))
+                bounds = np.searchsorted(doc, np.arange(part.num_rows + 1))
+                own = [feature[a:b].astype(np.int32) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+                masks = [sentence_terms(*string_parts(part.column(0).slice(i, 1)), terms) if len(terms) and np.isin(terms, x).any() else [] for i, x in enumerate(own)]
+                yield pa.record_batch([pa.array(own, pa.list_(pa.int32())), part.column(1), pa.array(masks, pa.list_(pa.int64()))], names=["features", "toxic", "masks"])
+
+    return run
+
+
+def screen(df: np.ndarray, hits: np.ndarray, positive: int, n: int) -> np.ndarray:
+    """How far each word's toxic documents are from those expected, in standard deviations; 0 for rare words."""
+    expected = df * positive / n
+    return np.where(df >= LEAST_DOCS, (hits - expected) / (np.sqrt(expected * (1 - positive / n)) + 0.5), 0)
 
 
-def fit_rows(rows: list[np.ndarray], labels: np.ndarray, identity=IDENTITY, counterfactual: float = 1.0, l2: float = 0.02, steps: int = 400) -> ToxicityModel:
-    """Logistic regression on word presence, with the penalty on swapped identity terms."""
+def swaps_of(masks: dict[int, int], sets: list[list[int]]) -> list[tuple[int, int, int]]:
+    """(i, j, sentences): term i leaves a sentence and j comes, -1 where the sentence holds j already; terms by number."""
+    out: dict[tuple[int, int], int] = defaultdict(int)
+    for mask, n in masks.items():
+        for own in sets:
+            for i in own:
+                if mask >> i & 1:
+                    for j in own:
+                        if j != i:
+                            out[i, -1 if mask >> j & 1 else j] += n
+    return sorted((i, j, n) for (i, j), n in out.items())
+
+
+def fit_rows(rows: list[np.ndarray], labels: np.ndarray, chosen: np.ndarray, swaps: list[tuple[int, int, int]], counterfactual: float = 1.0, l2: float = 0.02, steps: int = 400) -> ToxicityModel:
+    """Logistic regression on the presence of the chosen words, with the penalty on swapped sentences (i, j, sentences) by feature."""
     weights = np.zeros(1 << BITS)
     n, positive = len(labels), int(labels.sum()) if len(labels) else 0
     bias = math.log((positive + 1) / (n - positive + 1))
-    if not positive or positive == n:
+    if not positive or positive == n or not len(chosen):
         return ToxicityModel(weights, bias)
+    place = np.full((1 << BITS) + 1, -1)
+    place[chosen] = np.arange(len(chosen))
     doc = np.repeat(np.arange(n), [len(r) for r in rows])
     feature = np.concatenate(rows).astype(np.int64)
-    df = np.bincount(feature, minlength=1 << BITS)
-    hits = np.bincount(feature, labels[doc], minlength=1 << BITS)
-    expected = df * positive / n
-    spread = np.sqrt(expected * (1 - positive / n)) + 0.5
-    z = np.where(df >= LEAST_DOCS, (hits - expected) / spread, 0)
-    sets = [np.array([term_features([t])[0] for t in s]) for s in identity]
-    chosen = np.argsort(-np.abs(z), kind="stable")[:FEATURES]
-    chosen = np.unique(np.concatenate([chosen[np.abs(z[chosen]) > 2.5], *[s[df[s] > 0] for s in sets]]).astype(np.int64))
-    if not len(chosen):
-        return ToxicityModel(weights, bias)
-    place = np.full(1 << BITS, -1)
-    place[chosen] = np.arange(len(chosen))
     kept = place[feature] >= 0
     doc, col = doc[kept], place[feature[kept]]
-    # every sentence with term i, swapped for term j of its set: the logit changes by w_j - w_i
-    swaps = [(place[i], place[j] if place[j] >= 0 else -1, df[i]) for s in sets for i in s for j in s if i != j and place[i] >= 0]
-    si, sj, sn = (np.array(x, dtype=np.int64) for x in zip(*swaps, strict=True)) if swaps else (np.zeros(0, np.int64),) * 3
+    # the logit of a swapped sentence changes by w_j - w_i, or by -w_i where j was there
+    si, sj, sn = (np.array(x, dtype=np.int64) for x in zip(*((place[i], place[j], k) for i, j, k in swaps if place[i] >= 0), strict=True)) if any(place[i] >= 0 for i, _, _ in swaps) else (np.zeros(0, np.int64),) * 3
     w, m, v = np.zeros(len(chosen) + 1), np.zeros(len(chosen) + 1), np.zeros(len(chosen) + 1)
     w[-1] = bias
     for t in range(1, steps + 1):
@@ -129,20 +160,36 @@ def held_out():
     return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % 3 == 1
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> ToxicityModel:
-    """Trains on at most sample_rows labelled rows that are not held out."""
+def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, identity=IDENTITY, counterfactual: float = 1.0) -> ToxicityModel:
+    """Trains on at most sample_rows labelled rows that are not held out; identity: sets of terms, 63 in all at most."""
+    scratch = Scratch(docs.sparkSession)
     sample = (
         labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isNotNull() & ~held_out())
         .groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
         .orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
     )
-    rows = (
-        docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-        .join(F.broadcast(sample), "doc_id").select("text", "toxic")
-        .mapInArrow(_features, "features binary, toxic int").collect()
-    )
-    sets = sorted((bytes(r.features), r.toxic) for r in rows)
-    return fit_rows([np.frombuffer(x, np.uint32) for x, _ in sets], np.array([y for _, y in sets], dtype=float))
+    terms = np.array([term_features([t])[0] for s in identity for t in s], dtype=np.int64)
+    if len(terms) > 63:
+        raise ValueError("more than 63 identity terms")
+    texts = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    rows = scratch.save(texts.join(F.broadcast(sample), "doc_id").select("text", "toxic").mapInArrow(_features(terms), "features array<int>, toxic int, masks array<long>"), "features")
+    n, positive = rows.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
+    if not positive or positive == n:
+        return fit_rows([np.zeros(0, np.int64)] * n, np.full(n, float(bool(positive))), np.zeros(0, np.int64), [])
+    words = rows.select(F.explode("features").alias("f"), "toxic").groupBy("f").agg(F.count("*").alias("df"), F.sum("toxic").alias("hits")).where(F.col("df") >= LEAST_DOCS).toArrow()  # 2**BITS rows at most
+    f, df, hits = (words.column(i).to_numpy() for i in range(3))
+    z = np.abs(screen(df, hits, positive, n))
+    top = np.lexsort((f, -z))[:FEATURES]
+    masks = {r.m: r.n for r in rows.select(F.explode("masks").alias("m")).groupBy("m").agg(F.count("*").alias("n")).collect()}  # sentences of the sample at most
+    numbers = iter(range(len(terms)))
+    swaps = swaps_of(masks, [[next(numbers) for _ in s] for s in identity])
+    chosen = np.unique(np.concatenate([f[top[z[top] > 2.5]], terms[sorted({i for i, _, _ in swaps})]]).astype(np.int64))
+    if not len(chosen):
+        return fit_rows([np.zeros(0, np.int64)] * n, np.append(np.ones(positive), np.zeros(n - positive)), chosen, [])
+    few = rows.select(F.array_intersect("features", F.array(*[F.lit(int(x)) for x in chosen])).alias("features"), "toxic").collect()  # sample_rows rows of the chosen words
+    sets = sorted((sorted(r.features), r.toxic) for r in few)
+    by_feature = [(terms[i], terms[j] if j >= 0 else 1 << BITS, k) for i, j, k in swaps]
+    return fit_rows([np.array(x, np.int64) for x, _ in sets], np.array([y for _, y in sets], dtype=float), chosen, by_feature, counterfactual)
 
 
 def _score(model: ToxicityModel):
