@@ -71,6 +71,35 @@ def test_topk(spark):
         assert sorted(got[q]) == [(k + 1, c, -s) for k, (s, c) in enumerate(best)]
 
 
+def test_topk_resolves_few_scores():
+    """Vectors with structure: the cutoff leaves a small part of the candidates to be summed, and none of the answer is lost."""
+    rng = np.random.default_rng(6)
+    centres = rng.normal(size=(40, 32))
+    c = np.floor(64 * (centres[rng.integers(0, 40, 4000)] + 0.3 * rng.normal(size=(4000, 32))))
+    parts = topk_search._slice_scores(c[:20], c)
+    total = c[:20] @ c.T
+    resolved = 0
+    for i in range(20):
+        cut = int(np.sort(total[i])[-20])
+        at = topk_search.sufficient(parts, i, cut)
+        resolved += len(at)
+        assert set(np.flatnonzero(total[i] >= cut)) <= set(at.tolist())
+        assert (topk_search.whole_scores(parts, i, at) == total[i, at]).all()
+    assert resolved < 0.2 * total.size
+
+
+def test_topk_merges_in_a_tree(spark, monkeypatch):
+    monkeypatch.setattr(topk_search, "BLOCK_ROWS", 8)
+    monkeypatch.setattr(topk_search, "FAN", 3)
+    v = np.random.default_rng(7).normal(size=(200, 5))
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>")
+    got = {(r.query_id, r["rank"]): (r.vec_id, r.score) for r in topk_search.exact_topk(df, "id % 20 = 0", 7).collect()}
+    q = np.floor(64 * v)
+    for i in range(0, 200, 20):
+        best = sorted((-int(q[i] @ q[c]), c) for c in range(200) if c != i)[:7]
+        assert [got[i, k + 1] for k in range(7)] == [(c, -x) for x, c in best]
+
+
 def test_substrings(docs):
     seen, got = set(), by_id(substring_dedup.substring_report(docs))
     for i, t in enumerate(TEXTS):
@@ -101,7 +130,7 @@ def test_near(docs, width):
     assert {r.doc_id for r in near_dedup.one_of_each(docs, width).collect()} == {i for i in sets if root[i] == i} | {None}
 
 
-def test_near_in_crowded_regions(spark, monkeypatch):
+def test_near_in_crowded_regions(spark):
     """Ladders of texts that differ a little from step to step: classes of a region join only by single links."""
     rng = np.random.default_rng(8)
     rows = []
@@ -119,11 +148,83 @@ def test_near_in_crowded_regions(spark, monkeypatch):
             x, y = sorted((root[a], root[b]))
             root = [x if r == y else r for r in root]
     df = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
-    monkeypatch.setattr(near_dedup, "BLOCK", 16)
     got = by_id(near_dedup.near_classes(df, 2))
     assert [got[i][1] for i in range(len(rows))] == root and len(set(root)) > 3
 
 
+def _crowd(n, width):
+    """n near copies of one text, each with a few words replaced; links are found by counting common shingles."""
+    rng = np.random.default_rng(width)
+    base = [f"w{i}" for i in range(100)]
+    texts, sets = [], []
+    for _ in range(n):
+        own = list(base)
+        for k in rng.choice(100, rng.integers(0, 9 if width == 2 else 5), replace=False):
+            own[k] = f"r{rng.integers(10**9)}"
+        texts.append(" ".join(own))
+        sets.append({tuple(own[k : k + width]) for k in range(len(own) - width + 1)})
+    number = {g: i for i, g in enumerate(sorted(set().union(*sets)))}
+    shared = {tuple(base[k : k + width]): k for k in range(len(base) - width + 1)}
+    common = np.zeros((n, len(shared)), np.float32)
+    for i, own in enumerate(sets):
+        common[i, [shared[g] for g in own if g in shared]] = 1
+    assert len(number) > n  # replaced words are rare, so only the base's shingles are shared
+    both = common @ common.T
+    size = np.array([len(x) for x in sets])
+    return texts, np.triu(100 * both >= 80 * (size[:, None] + size[None] - both), 1)
+
+
+@pytest.mark.parametrize("width", [2, 5])
+def test_near_recall_in_a_crowd_of_5000(spark, width):
+    texts, link = _crowd(5000, width)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    root = np.array([r.component_id for r in near_dedup.near_classes(df, width).orderBy("doc_id").collect()])
+    a, b = np.nonzero(link)
+    assert len(a) > 100_000 and (root[a] == root[b]).mean() >= 0.99
+    lone = ~(link.any(axis=0) | link.any(axis=1))
+    assert lone.sum() > 50 and (root[lone] == np.flatnonzero(lone)).all()  # nothing that has no link is joined
+    assert (root[~lone] != np.flatnonzero(~lone)).mean() >= 0.9 * (1 - 100 / len(root))
+
+
+def thue_pair(n):
+    """Two words of n letters, complements of each other, that sums over powers modulo 2**64 cannot tell apart."""
+    bits = [bin(i).count("1") % 2 for i in range(n)]
+    return "".join("ab"[b] for b in bits), "".join("ba"[b] for b in bits)
+
+
+@pytest.mark.parametrize("n", [1024, 2048])
+def test_long_words_do_not_collide(spark, n):
+    x, y = thue_pair(n)
+    same = " ".join(f"s{i}" for i in range(19))
+    df = spark.createDataFrame([(1, f"{same} {x}"), (2, f"{same} {y}"), (3, x), (4, y), (5, y)], "doc_id long, text string")
+    assert {r.doc_id: r.n_removed for r in substring_dedup.substring_report(df).collect()} == dict.fromkeys(range(1, 6), 0)
+    near = {r.doc_id: r.component_id for r in near_dedup.near_classes(df, 2).collect()}
+    assert (near[3], near[4], near[5]) == (3, 4, 4)
+
+
+def test_components(spark, tmp_path):
+    from rxpath.llm import components
+    from rxpath.llm.common import Scratch
+
+    rng = np.random.default_rng(2)
+    star = [(0, int(k)) for k in range(1, 9000)]  # a hub
+    chain = [(20_000 + i, 20_001 + i) for i in range(300)]
+    loose = [(int(a), int(b)) for a, b in rng.integers(30_000, 31_000, (600, 2))]
+    edges = star + chain + loose
+    got = dict(components.connected_components(spark.createDataFrame(edges, "u long, v long").repartition(7), Scratch(spark), "t").collect())
+    nodes, root = components.smallest_reachable(*np.array(edges).T)
+    want = {int(a): int(b) for a, b in zip(nodes, root, strict=True)}
+    assert {k: v for k, v in want.items() if k in got} == got and all(want[k] == k for k in want.keys() - got.keys())
+    seen = {}
+    for a, b in edges:  # and by plain search
+        x, y = seen.setdefault(a, {a}), seen.setdefault(b, {b})
+        if x is not y:
+            x |= y
+            for k in y:
+                seen[k] = x
+    assert {k: min(v) for k, v in seen.items()} == want
+
+
 def test_exact(docs):
     groups = defaultdict(list)
     for i, t in enumerate(TEXTS):
@@ -179,6 +280,36 @@ def test_cache_is_used(spark, docs, tmp_path):
     assert by_id(token_counts.count_tokens(docs, path, cache)) == first and spark.read.parquet(cache).count() == n
 
 
+def test_registered_token_counts_use_the_cache(spark, tmp_path):
+    """The query's own code, twice over one table: the second run encodes nothing."""
+    from rxpath.llm.queries import QUERIES
+
+    sf, cache = "/root/testdata/sf0.001", token_counts.durable_cache(spark)
+    first = by_id(QUERIES["op9_token_counts"](spark, sf))
+    n = spark.read.parquet(cache).count()
+    assert n >= len({r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()})
+    assert by_id(QUERIES["op9_token_counts"](spark, sf)) == first and spark.read.parquet(cache).count() == n
+
+
+def test_rows_that_repeat(spark):
+    """A doc_id with several texts, whole rows twice, several null ids; each operator's docstring says what comes out."""
+    a, b = BASE, " ".join(f"z{i}" for i in range(60))
+    rows = [(1, a), (1, b), (2, a + " more"), (3, b + " more"), (4, b), (4, b), (None, a), (None, "x y"), (5, None), (5, None)]
+    df = spark.createDataFrame([(i, t, 7, "k") for i, t in rows], "doc_id long, text string, node int, digest string")
+    near = [(r.doc_id, r.component_id, r.kept) for r in near_dedup.near_classes(df, 2).collect()]
+    assert len(near) == len(rows) and all(c is None and k == (i is None) for i, c, k in near if i != 5)
+    assert [x for x in near if x[0] == 5] == [(5, 5, True)] * 2
+    exact = sorted((str(r.doc_id), str(r.keep_id), r.group_size, r.kept) for r in exact_dedup.exact_groups(df).collect())
+    assert len(exact) == len(rows) and exact.count(("4", "1", 3, False)) == 2 and ("None", "None", 2, True) in exact
+    assert exact_dedup.deduplicate(df).count() == 6 and exact_dedup.deduplicate(df).columns == df.columns
+    report = sorted((str(r.doc_id), r.n_words, r.n_removed) for r in substring_dedup.substring_report(df).collect())
+    assert report.count(("4", 60, 60)) == 2 and ("1", 80, 80) in report and ("1", 60, 0) in report and len(report) == len(rows)
+    path, word = tokenizer_path("byte_bpe_50k.json"), tokenizer_path("word_bpe_49k.json")
+    assert token_counts.count_tokens(df, path).count() == bpe_trie.round_trip(df, path).count() == secrets.secret_report(df).count() == len(rows)
+    pieces = packing.pack(df, word).collect()
+    assert len(pieces) == len(rows) and len({(r.sequence_id, r.offset) for r in pieces}) == len(rows)
+
+
 def test_packing(docs):
     from tokenizers import Tokenizer
 
@@ -227,21 +358,80 @@ def test_urls(spark):
         assert (got[i].host, got[i].path, got[i].rule, got[i].verdict) == (host, path, *best[1:])
 
 
+def url_features(url, host, path, model):
+    import math
+
+    n = len(url)
+    entropy = round(sum(-url.count(c) / n * math.log2(url.count(c) / n) for c in set(url)), 9) if n else 0.0
+    query = (re.search(r"\?([^#]*)", url, re.S) or [0, ""])[1]
+    suffix = host.rsplit(".", 1)[-1]
+    values = (n, len([x for x in path.split("/") if x]), sum(c in "0123456789" for c in url) / max(n, 1), entropy, len(query.split("&")) if query else 0, model.suffix_share.get(suffix, model.prior))
+    return tuple(sum(v > e for e in model.points[k]) for k, v in zip(url_filter.FEATURES, values, strict=True))
+
+
+def test_url_verdicts_by_hand(spark):
+    """Every URL of the given pages: features and trees evaluated in plain Python."""
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    model = url_filter.fit(pages)
+    assert model.trees and all(len(x) <= url_filter.POINTS for x in model.points.values())
+    urls = {r.page_id: r.url for r in pages.select("page_id", "url").collect()}
+    unruled = 0
+    for r in url_filter.judge(pages, model).collect():
+        score = model.start + sum(url_filter._value(t, url_features(urls[r.page_id] or "", r.host, r.path, model)) for t in model.trees)
+        assert abs(score - r.score) < 1e-6
+        if r.rule is None:
+            unruled += 1
+            assert abs(score) < 1e-9 or r.verdict == ("block" if score >= 0 else "allow")
+    assert unruled > 100
+
+
+def test_urls_held_out(spark):
+    got = url_filter.held_out_accuracy(spark.read.parquet("/root/testdata/sf0.1/pages.parquet")).first()
+    assert got.n >= 100 and got.right > got.majority
+
+
 def test_trees_learn_a_rule():
     cells = [((a, b, 0, 0, 0, 0), 100.0 * (a > 1 and b < 2), 100.0 * (not (a > 1 and b < 2))) for a in range(4) for b in range(4)]
     start, trees = url_filter.boost(cells)
     assert all((start + sum(url_filter._value(t, c[0]) for t in trees) > 0) == (c[1] > 0) for c in cells)
 
 
-def test_counterfactual_penalty_spares_neutral_mentions():
-    name = {w: toxicity.term_features([w])[0] for w in ("women", "men", "vile", "calm", "day")}
-    row = lambda *w: np.array(sorted(name[x] for x in w), np.uint32)
-    rows = [row("vile", "women")] * 40 + [row("vile", "day")] * 10 + [row("calm", "women")] * 10 + [row("calm", "men")] * 40 + [row("calm", "day")] * 40
-    labels = np.array([1.0] * 50 + [0.0] * 90)
-    gap = lambda m: m.weights[name["women"]] - m.weights[name["men"]]
-    plain, fair = (toxicity.fit_rows(rows, labels, counterfactual=c) for c in (0.0, 5.0))
-    assert abs(gap(fair)) < 0.2 * abs(gap(plain))
-    assert fair.weights[name["vile"]] > 1
+def test_sentences_by_their_terms():
+    from rxpath.llm.common import string_parts
+    import pyarrow as pa
+
+    terms = np.array([toxicity.term_features([t])[0] for t in ("women", "men", "black")])
+    texts = pa.array(["Women and men. Black women! nothing\nmen", "", "women? MEN men"])
+    assert sorted(toxicity.sentence_terms(*string_parts(texts), terms).tolist()) == sorted([0b011, 0b101, 0b010, 0b001, 0b010])
+    assert toxicity.swaps_of({0b011: 4, 0b101: 2}, [[0, 1], [2]]) == [(0, -1, 4), (0, 1, 2), (1, -1, 4)]
+
+
+def biased_corpus(n=1200):
+    """Toxic sentences mention one group more often than others; held-out clean ones mention all groups."""
+    rng = np.random.default_rng(12)
+    groups = ("women", "men", "girls", "boys")
+    rows = []
+    for i in range(n):
+        toxic = bool(rng.random() < 0.4)
+        group = "women" if toxic and rng.random() < 0.9 else groups[rng.integers(4)] if toxic else groups[rng.integers(1, 4)] if rng.random() < 0.9 else "women"
+        word = "vile" if toxic and rng.random() < 0.6 else "plain"
+        rows.append((i, f"{word} talk of {group}. " + " ".join(f"f{rng.integers(30)}" for _ in range(8)), int(toxic)))
+    return rows
+
+
+def test_counterfactual_penalty_lowers_false_positives(spark):
+    rows = biased_corpus()
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    docs, labels = df.select("doc_id", "text"), df.select("doc_id", "toxic")
+    held = {r.doc_id for r in df.where(toxicity.held_out()).select("doc_id").collect()}
+    wrong, found = [], []
+    for c in (0.0, 5.0):
+        model = toxicity.fit(docs, labels, identity=(("women", "men", "girls", "boys"),), counterfactual=c)
+        score = {r.row.doc_id: r.score for r in toxicity.scored(docs, model).collect()}
+        neutral = [i for i, t, y in rows if i in held and not y and "women" in t]
+        wrong.append(sum(score[i] >= 0.5 for i in neutral) / len(neutral))
+        found.append(sum(score[i] >= 0.5 for i, t, y in rows if i in held and y and "vile" in t))
+    assert wrong[0] >= 0.5 and wrong[1] <= 0.2 * wrong[0] and found[1] >= 0.9 * found[0]
 
 
 def test_toxicity_held_out(spark):
