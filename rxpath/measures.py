@@ -41,7 +41,7 @@ def enumeration_measures(graph: EdgeGraph, queries: DataFrame, family: str, limi
     rows = []
     for m in methods:
         began = time.perf_counter()
-        found, visits = paths.search(queries, graph, m, limit)
+        found, visits = paths.search(queries, graph, m, paths.Limits(limit))
         n, v = found.count(), visits.agg(F.sum("visits")).first()[0] or 0
         rows += [(family, m, "paths", float(n)), (family, m, "visits", float(v)), (family, m, "visits_per_path", v / max(1, n)), (family, m, "seconds", time.perf_counter() - began)]
     return graph.edges.sparkSession.createDataFrame(rows, MEASURE)

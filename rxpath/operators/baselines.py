@@ -91,13 +91,13 @@ def approx_diameter(graph: EdgeGraph, samples: int = 4, seed: str = "d") -> int:
     g = graph.edges.select("src", F.lit("x").alias("label"), "dst").distinct()
     v = graph.vertices().orderBy(F.md5(F.concat(F.lit(seed), F.col("v").cast("string"))), "v").limit(samples)
     t = tables(g.sparkSession, {0: parse_regex("x*")})
-    seeds = v.select(F.col("v").alias("sub"), F.lit(0).alias("rx"), F.array().cast("array<bigint>").alias("banned"), "v", F.lit(0).alias("a"))
+    seeds = v.select(F.col("v").alias("sub"), F.lit(0).alias("rx"), "v", F.lit(0).alias("a"))
     return closure(Rounds(g.sparkSession), seeds, g, t).agg(F.max("level")).first()[0] or 0
 
 
 def _forward(queries: DataFrame, graph: EdgeGraph):
     t, q = _prepared(queries)
-    seeds = q.select(F.col("query_id").alias("sub"), "rx", F.array().cast("array<bigint>").alias("banned"), F.col("source").alias("v"), F.lit(0).alias("a"))
+    seeds = q.select(F.col("query_id").alias("sub"), "rx", F.col("source").alias("v"), F.lit(0).alias("a"))
     seen = closure(Rounds(queries.sparkSession), seeds, graph.where(t.labels).edges, t)
     hit = seen.join(t.finals, ["rx", "a"], "left_semi").join(q.select(F.col("query_id").alias("sub"), F.col("target").alias("v")), ["sub", "v"], "left_semi")
     return q, hit
@@ -130,7 +130,7 @@ def pairs_baseline(graph: EdgeGraph, regex: str, sources: DataFrame | None = Non
     v = sources or graph.vertices()
     if closed(rx):
         t = tables(spark, {0: rx})
-        seeds = v.select(F.col("v").alias("sub"), F.lit(0).alias("rx"), F.array().cast("array<bigint>").alias("banned"), "v", F.lit(0).alias("a"))
+        seeds = v.select(F.col("v").alias("sub"), F.lit(0).alias("rx"), "v", F.lit(0).alias("a"))
         seen = closure(Rounds(spark), seeds, graph.where(labels_of(rx)).edges, t)
         return seen.join(t.finals, ["rx", "a"], "left_semi").select(F.col("sub").alias("src"), F.col("v").alias("dst")).distinct()
     t, rounds = tables(spark, {0: rx}), Rounds(spark)

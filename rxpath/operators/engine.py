@@ -15,6 +15,10 @@ from rxpath.sources.graph import EdgeGraph
 
 #: A batch holds so many different expressions at most: their automata are broadcast.
 MOST_EXPRESSIONS = 10_000
+#: A frontier of so many rows at most is broadcast; a row is a few numbers and the vertices that a prefix and suffix keep out.
+BROADCAST_ROWS = 50_000
+#: Rounds whose states are written together, so that later rounds read few tables.
+FOLD = 32
 
 
 @dataclass(frozen=True)
@@ -51,53 +55,110 @@ def numbered(queries: DataFrame, numbers: list[tuple[str, int]]) -> DataFrame:
     return queries.join(F.broadcast(rx), "regex")
 
 
-def step(frontier: DataFrame, edges: DataFrame, moves: DataFrame, forward: bool = True) -> DataFrame:
-    """Successors (predecessors) of (…, rx, v, a): adds label, nv, na. The automaton goes first, so edges join on vertex and label."""
+def step(frontier: DataFrame, edges: DataFrame, moves: DataFrame, forward: bool = True, rows: int | None = None) -> DataFrame:
+    """Successors (predecessors) of (…, rx, v, a): adds label, nv, na. The automaton goes first, so edges join on vertex and label.
+
+    rows: how many the frontier has, if known; a small one is broadcast, so the edges are read where they lie.
+    """
     here, there, tail, head = ("a", "b", "src", "dst") if forward else ("b", "a", "dst", "src")
     m = moves.select(F.col("rx").alias("m_rx"), F.col(here).alias("m_here"), F.col("label").alias("m_label"), F.col(there).alias("na"))
     e = edges.select(F.col(tail).alias("e_v"), "label", F.col(head).alias("nv"))
     wanted = frontier.join(F.broadcast(m), (F.col("rx") == F.col("m_rx")) & (F.col("a") == F.col("m_here")))
+    if rows is not None and rows <= BROADCAST_ROWS:
+        wanted = F.broadcast(wanted)
     return wanted.join(e, (F.col("v") == F.col("e_v")) & (F.col("m_label") == F.col("label"))).drop("m_rx", "m_here", "m_label", "e_v")
 
 
-def _open(df: DataFrame) -> DataFrame:
-    return df.where(~F.array_contains("banned", F.col("nv")))
+def _carried(df: DataFrame) -> list[str]:
+    """Columns of a sub-query that its states carry; without vertices to keep out there is no `banned`."""
+    return ["sub", "rx", "banned"] if "banned" in df.columns else ["sub", "rx"]
+
+
+class Visited:
+    """The states of one side: the tables of its rounds, read as one; those of FOLD rounds are written together."""
+
+    def __init__(self, rounds: Rounds, first: DataFrame):
+        self.rounds, self.schema, self.paths = rounds, first.schema, [rounds.path()]
+
+    def add(self) -> None:
+        """Takes in the table saved last."""
+        self.paths.append(self.rounds.path())
+        if len(self.paths) > FOLD:
+            self.rounds.save(self.all())
+            self.paths = [self.rounds.path()]
+
+    def all(self) -> DataFrame:
+        return self.rounds.spark.read.schema(self.schema).parquet(*self.paths)
+
+
+def _entered(front: DataFrame, edges: DataFrame, t: Tables, forward: bool, rows: int, mine: Visited, other: Visited | None = None, solved: DataFrame | None = None) -> DataFrame:
+    """The product states next to a frontier that its side has not seen, each once; met: the other side has seen it.
+
+    Successors and the states of both sides meet in one aggregation, so a round shuffles once.
+    """
+    carry = _carried(front)
+    new = step(front, edges, t.moves, forward, rows)
+    if "banned" in carry:
+        new = new.where(~F.array_contains("banned", F.col("nv")))
+    if solved is not None:
+        new = new.join(solved, "sub", "left_anti")
+    parts = [new.select(*carry, F.col("nv").alias("v"), F.col("na").alias("a"), F.lit(0).alias("by"))]
+    parts += [x.all().select(*(F.col("sub") if c == "sub" else F.lit(None).cast(front.schema[c].dataType).alias(c) for c in carry), "v", "a", F.lit(i).alias("by")) for i, x in ((1, mine), (2, other)) if x is not None]
+    rows_in = parts[0]
+    for x in parts[1:]:
+        rows_in = rows_in.unionByName(x)
+    by = lambda i: F.bool_or(F.col("by") == i)
+    kept = [F.max("rx").alias("rx"), *([F.first("banned", ignorenulls=True).alias("banned")] if "banned" in carry else [])]
+    found = rows_in.groupBy("sub", "v", "a").agg(*kept, by(0).alias("new"), by(1).alias("old"), by(2).alias("met"))
+    return found.where("new AND NOT old").select(*carry, "v", "a", "met")
 
 
 def closure(rounds: Rounds, seeds: DataFrame, edges: DataFrame, t: Tables, forward: bool = True, max_rounds: int | None = None) -> DataFrame:
-    """(sub, rx, banned, v, a, level): every product state reached from the seeds, each once."""
-    visited = front = rounds.save(seeds.select("sub", "rx", "banned", "v", "a").distinct().withColumn("level", F.lit(0)))
-    level = 0
-    while (max_rounds is None or level < max_rounds) and not front.isEmpty():
+    """(sub, rx, banned, v, a, level): every product state reached from the seeds, each once; a round is one job."""
+    carry = _carried(seeds)
+    front, seen = rounds.counted(seeds.select(*carry, "v", "a").distinct().withColumn("level", F.lit(0)))
+    visited, level = Visited(rounds, front), 0
+    while seen["n"] and (max_rounds is None or level < max_rounds):
         level += 1
-        new = _open(step(front, edges, t.moves, forward)).select("sub", "rx", "banned", F.col("nv").alias("v"), F.col("na").alias("a")).distinct()
-        front = rounds.save(new.join(visited.select("sub", "v", "a"), ["sub", "v", "a"], "left_anti").select("sub", "rx", "banned", "v", "a").withColumn("level", F.lit(level)))
-        visited = visited.unionByName(front)
-    return visited
+        new = _entered(front, edges, t, forward, seen["n"], visited)
+        front, seen = rounds.counted(new.select(*carry, "v", "a").withColumn("level", F.lit(level)))
+        visited.add()
+    return visited.all()
+
 
+SCHEDULES = ("smaller", "alternate")
 
-def reach_core(rounds: Rounds, subs: DataFrame, edges: DataFrame, t: Tables, side: str = "both") -> DataFrame:
+
+def reach_core(rounds: Rounds, subs: DataFrame, edges: DataFrame, t: Tables, side: str = "both", schedule: str = "smaller") -> DataFrame:
     """(sub) of the sub-queries (sub, rx, origin, goal, banned) whose closed core joins origin to goal.
 
-    For a closed language a walk is enough, so every product state is visited once on each side. The side
-    with the smaller frontier goes first; sub-queries solved leave.
+    For a closed language a walk is enough, so every product state is visited once on each side. The side with the smaller
+    frontier goes first, or by schedule "alternate" the sides take turns; sub-queries solved leave. A round is one job:
+    it finds the new states, marks those the other side knows, and counts both.
     """
-    f = front_f = rounds.save(subs.select("sub", "rx", "banned", F.col("origin").alias("v"), F.lit(0).alias("a")))
-    b = front_b = rounds.save(subs.join(t.finals, "rx").select("sub", "rx", "banned", F.col("goal").alias("v"), "a"))
-    meet = lambda x, y: x.join(y.select("sub", "v", "a"), ["sub", "v", "a"], "left_semi").select("sub").distinct()
-    solved = rounds.save(meet(f, b))
-    n_f, n_b = front_f.count(), front_b.count()
+    if schedule not in SCHEDULES:
+        raise ValueError(f"schedule must be one of {SCHEDULES}")
+    carry = _carried(subs)
+    front_b, n_b = rounds.counted(subs.join(t.finals, "rx").select(*carry, F.col("goal").alias("v"), "a", F.lit(False).alias("met")))
+    b = Visited(rounds, front_b)
+    start = subs.select(*carry, F.col("origin").alias("v"), F.lit(0).alias("a"))
+    known = front_b.select("sub", "v", "a").withColumn("_met", F.lit(True))
+    front_f, n_f = rounds.counted(start.join(known, ["sub", "v", "a"], "left").select(*carry, "v", "a", F.coalesce("_met", F.lit(False)).alias("met")), hit=F.col("met"))
+    f = Visited(rounds, front_f)
+    solved = front_f.where("met").select("sub")
+    any_solved, n_f, n_b, forward = n_f["hit"] > 0, n_f["n"], n_b["n"], False
     while n_f and n_b:
-        forward = side == "fwd" or (side == "both" and n_f <= n_b)
-        front, mine, other = (front_f, f, b) if forward else (front_b, b, f)
-        new = _open(step(front, edges, t.moves, forward)).select("sub", "rx", "banned", F.col("nv").alias("v"), F.col("na").alias("a")).distinct()
-        new = new.join(mine.select("sub", "v", "a"), ["sub", "v", "a"], "left_anti").join(solved, "sub", "left_anti").select("sub", "rx", "banned", "v", "a")
-        new = rounds.save(new)
-        solved = solved.union(rounds.save(meet(new, other)))
+        forward = side == "fwd" or (side == "both" and (not forward if schedule == "alternate" else n_f <= n_b))
+        front, mine, other, n = (front_f, f, b, n_f) if forward else (front_b, b, f, n_b)
+        new = _entered(front.drop("met"), edges, t, forward, n, mine, other, solved if any_solved else None)
+        new, seen = rounds.counted(new, hit=F.col("met"))
+        mine.add()
+        if seen["hit"]:
+            solved, any_solved = solved.union(new.where("met").select("sub")), True
         if forward:
-            front_f, f, n_f = new, f.unionByName(new), new.count()
+            front_f, n_f = new, seen["n"]
         else:
-            front_b, b, n_b = new, b.unionByName(new), new.count()
+            front_b, n_b = new, seen["n"]
     return solved.distinct()
 
 
@@ -140,6 +201,10 @@ class Batch:
         pick = lambda s: reverse(getattr(s, part)) if backward else getattr(s, part)
         return tables(self.queries.sparkSession, {i: pick(s) for i, s in self.sandwiches.items()})
 
+    @property
+    def bounded_parts(self) -> bool:
+        return self.steps("pre") + self.steps("suf") > 0
+
     def steps(self, part: str) -> int:
         return max((longest_word(getattr(s, part)) for s in self.sandwiches.values()), default=0)
 
@@ -159,13 +224,18 @@ class Batch:
         return self.rounds.save(pairs.select(F.monotonically_increasing_id().alias("sub"), "*", banned.alias("banned")))
 
 
-def reach(queries: DataFrame, graph: EdgeGraph, side: str = "both", max_hops: int = 6) -> DataFrame:
+def reach(queries: DataFrame, graph: EdgeGraph, side: str = "both", max_hops: int = 6, schedule: str = "smaller") -> DataFrame:
     """(query_id, reachable) of (query_id, regex, source, target). Expressions beyond the sandwich class are searched
-    exhaustively up to max_hops; there, a path longer than that leaves `reachable` null, not false."""
+    exhaustively up to max_hops; there, a path longer than that leaves `reachable` null, not false.
+
+    Queries with a null source or target are false; rows that repeat a query_id are one query, true if any of them is; edges
+    with a null end or label lie on no path; an empty batch gives no rows, an empty graph only paths without edges; extra
+    columns are not read.
+    """
     batch = Batch.of(queries, graph)
     subs = batch.subqueries()
     core = batch.table("core")
-    solved = reach_core(batch.rounds, subs, graph.where(core.labels).edges, core, side)
+    solved = reach_core(batch.rounds, subs if batch.bounded_parts else subs.drop("banned"), graph.where(core.labels).edges, core, side, schedule)
     yes = subs.join(solved, "sub", "left_semi").select("query_id")
     known = batch.queries.select("query_id").distinct()
     out = known.join(yes.distinct().withColumn("reachable", F.lit(True)), "query_id", "left").select("query_id", F.coalesce("reachable", F.lit(False)).alias("reachable"))
@@ -193,9 +263,8 @@ def candidates(queries: DataFrame, graph: EdgeGraph, both_sides: bool = False) -
     t = tables(queries.sparkSession, {i: parse_regex(x) for i, x in enumerate(texts)})
     q = numbered(queries, [(x, i) for i, x in enumerate(texts)])
     rounds, edges = Rounds(queries.sparkSession), graph.where(t.labels).edges
-    none = F.array().cast("array<bigint>").alias("banned")
-    back = closure(rounds, q.join(t.finals, "rx").select(F.col("query_id").alias("sub"), "rx", none, F.col("target").alias("v"), "a"), edges, t, forward=False)
+    back = closure(rounds, q.join(t.finals, "rx").select(F.col("query_id").alias("sub"), "rx", F.col("target").alias("v"), "a"), edges, t, forward=False)
     if both_sides:
-        ahead = closure(rounds, q.select(F.col("query_id").alias("sub"), "rx", none, F.col("source").alias("v"), F.lit(0).alias("a")), edges, t)
+        ahead = closure(rounds, q.select(F.col("query_id").alias("sub"), "rx", F.col("source").alias("v"), F.lit(0).alias("a")), edges, t)
         back = back.join(ahead.select("sub", "v", "a"), ["sub", "v", "a"], "left_semi")
     return back.select(F.col("sub").alias("query_id"), "v", F.col("a").cast("long").alias("a"))

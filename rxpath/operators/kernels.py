@@ -1,38 +1,70 @@
 """Depth-first enumeration over the product subgraph of one sub-query, without recursion.
 
 `adj` maps a product state (v, a) to its sorted successors (label, v, b); all of them can still reach the
-goal. A kernel yields (vertices, labels) and counts the states it enters in `visits`. The goal is never
-expanded: a simple path cannot come back to it.
+goal. A kernel yields (vertices, labels), in the order of (vertex, label) sequences but for `deviation`,
+which yields shortest first. It counts the states it enters in `visits` and the vertices and states it holds
+at most in `held`. It stops at a number of answers, of states entered or of seconds; `status` tells which.
+The goal is never expanded: a simple path cannot come back to it.
 """
 
 from __future__ import annotations
 
 import heapq
+import time
 from collections import defaultdict
 
 
+class _Stop(Exception):
+    pass
+
+
 class Search:
-    def __init__(self, adj: dict, origin: int, goal: int, finals: frozenset, limit: int | None = None, max_hops: int | None = None):
+    def __init__(self, adj: dict, origin: int, goal: int, finals: frozenset, limit: int | None = None, max_hops: int | None = None, budget: int | None = None, deadline: float | None = None):
         self.adj, self.origin, self.goal, self.finals = adj, origin, goal, finals
-        self.limit, self.max_hops = limit, max_hops
-        self.visits = 0
+        self.limit, self.max_hops, self.budget, self.deadline = limit, max_hops, budget, deadline
+        self.visits = self.held = self.kept = 0
+        self.status, self.seconds = "done", 0.0
 
-    def run(self, method: str) -> list[tuple[list, list]]:
-        out: list[tuple[list, list]] = []
+    def answers(self, method: str):
+        """Yields the answers; status and seconds are set when it ends."""
+        began = time.monotonic()
+        self._until = None if self.deadline is None else began + self.deadline
+        n = 0
         if self.origin == self.goal:
-            return [([self.origin], [])] if 0 in self.finals else []
-        for found in getattr(self, method)():
-            out.append(found)
-            if self.limit is not None and len(out) >= self.limit:
-                break
-        return out
+            ways = iter([([self.origin], [])] if 0 in self.finals else [])
+        else:
+            ways = getattr(self, method)()
+        try:
+            for found in ways:
+                if self.max_hops is not None and len(found[1]) > self.max_hops:
+                    break  # only deviation comes here, shortest first
+                n += 1
+                yield found
+                if self.limit is not None and n >= self.limit:
+                    self.status = "limit"
+                    break
+        except _Stop as stop:
+            self.status = str(stop)
+        self.seconds = time.monotonic() - began
+
+    def run(self, method: str) -> list[tuple[list, list]]:
+        return list(self.answers(method))
+
+    def _visit(self, depth: int) -> None:
+        """One more state entered, with so many vertices on the path."""
+        self.visits += 1
+        self.held = max(self.held, depth + self.kept)
+        if self.budget is not None and self.visits > self.budget:
+            raise _Stop("budget")
+        if self._until is not None and self.visits % 256 == 1 and time.monotonic() > self._until:
+            raise _Stop("timeout")
 
     def _walk(self, enter, leave):
         """Backtracking; enter(state, path set) allows a successor, leave(state, found) ends a state."""
         start = (self.origin, 0)
         path, word, on = [self.origin], [], {self.origin}
         stack = [[start, iter(self.adj.get(start, ())), False]]
-        self.visits += 1
+        self._visit(1)
         while stack:
             frame = stack[-1]
             for label, v, b in frame[1]:
@@ -43,7 +75,7 @@ class Search:
                     continue
                 if v in on or (self.max_hops is not None and len(path) >= self.max_hops) or not enter((v, b), on):
                     continue
-                self.visits += 1
+                self._visit(len(path) + 1)
                 path.append(v)
                 word.append(label)
                 on.add(v)
@@ -61,11 +93,63 @@ class Search:
     def exhaustive(self):
         return self._walk(lambda state, on: True, lambda state, found: None)
 
-    def conflict(self):
+    def conflict_static(self):
         """Refuses states whose every way to the goal passes a vertex of the path."""
         must = self.must_pass()
+        self.kept += sum(map(len, must.values()))
         return self._walk(lambda state, on: not (must[state] & on), lambda state, found: None)
 
+    def conflict(self):
+        """Refuses a state while a set of vertices that once made it fail is on the path again; the search learns these sets.
+
+        A state left without an answer failed because each successor was on the path, or was refused for a set of its own, or
+        failed in turn: the vertices that these name, without the state's own, are its conflict set. While they are on the path,
+        each successor fails again, whatever else is there. A branch cut at the hop cap teaches nothing. A state that every
+        way to the goal leads through a vertex on the path is refused for that vertex.
+        """
+        must, learnt = self.must_pass(), {}
+        self.kept += sum(map(len, must.values()))
+        path, word, on = [self.origin], [], {self.origin}
+        stack = [[(self.origin, 0), iter(self.adj.get((self.origin, 0), ())), False, set(), False]]
+        self._visit(1)
+        while stack:
+            frame = stack[-1]
+            for label, v, b in frame[1]:
+                if v == self.goal:
+                    if b in self.finals:
+                        frame[2] = True
+                        yield [*path, v], [*word, label]
+                    continue
+                if v in on:
+                    frame[3].add(v)
+                elif self.max_hops is not None and len(path) >= self.max_hops:
+                    frame[4] = True
+                elif (v, b) in learnt and learnt[v, b] <= on:
+                    frame[3] |= learnt[v, b]
+                elif must[v, b] & on:
+                    frame[3].add(min(must[v, b] & on))
+                else:
+                    self._visit(len(path) + 1)
+                    path.append(v)
+                    word.append(label)
+                    on.add(v)
+                    stack.append([(v, b), iter(self.adj.get((v, b), ())), False, set(), False])
+                    break
+            else:
+                state, _, found, why, cut = stack.pop()
+                on.discard(path.pop())
+                if word:
+                    word.pop()
+                if not found and not cut:
+                    why.discard(state[0])
+                    self.kept += len(why) - len(learnt.get(state, ()))
+                    learnt[state] = frozenset(why)
+                if stack:
+                    stack[-1][2] |= found
+                    stack[-1][4] |= cut
+                    if not found:
+                        stack[-1][3] |= why
+
     def must_pass(self) -> dict:
         """Greatest sets of vertices that every walk from a state to the goal meets after it."""
         states = set(self.adj) | {(v, b) for s in self.adj.values() for _, v, b in s}
@@ -103,18 +187,24 @@ class Search:
             if state in blocked:
                 return False
             blocked.add(state)
+            self.kept += 1
             return True
 
         def leave(state, found):
             if not found:
                 for _, v, b in self.adj.get(state, ()):
-                    waiting[key((v, b))].add(state)
+                    own = waiting[key((v, b))]
+                    self.kept += state not in own
+                    own.add(state)
                 return
             todo = [state]
             while todo:
                 s = todo.pop()
+                self.kept -= s in blocked
                 blocked.discard(s)
-                todo += waiting.pop(key(s), ())
+                free = waiting.pop(key(s), ())
+                self.kept -= len(free)
+                todo += free
 
         return self._walk(enter, leave)
 
@@ -130,6 +220,7 @@ class Search:
         while heap:
             _, path = heapq.heappop(heap)
             used.append(path)
+            self.kept += len(path)
             yield [self.origin, *(v for _, v, _ in path)], [x for x, _, _ in path]
             for i in range(len(path)):
                 root = path[:i]
@@ -146,7 +237,7 @@ class Search:
         while level:
             nxt = []
             for s in level:
-                self.visits += 1
+                self._visit(len(on))
                 for edge in self.adj.get(s, ()):
                     _, v, b = edge
                     if v in on or v == start[0] or (s == start and edge in gone):

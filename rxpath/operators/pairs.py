@@ -35,7 +35,8 @@ def pairs(graph: EdgeGraph, regex: str, sources: DataFrame | None = None) -> Dat
         bound = rounds.save(bind(start, g.where(pre_t.labels).edges, pre_t, longest_word(own.pre), "source", True))
         bound = bound.select("source", F.element_at("path", -1).alias("v"), F.sort_array(F.slice("path", 1, F.size("path") - 1)).alias("banned"))
         shared = rounds.save(bound.select("v", "banned").distinct().withColumn("sub", F.monotonically_increasing_id()))
-        seeds = shared.select("sub", F.lit(0).alias("rx"), "banned", "v", F.lit(0).alias("a"))
+        banned = [] if own.pre == EMPTY else ["banned"]
+        seeds = shared.select("sub", F.lit(0).alias("rx"), *banned, "v", F.lit(0).alias("a"))
         seen = closure(rounds, seeds, g.where(core_t.labels).edges, core_t)
         ends = seen.join(core_t.finals, ["rx", "a"], "left_semi").select("sub", F.col("v").alias("end"))
         found = bound.join(shared, ["v", "banned"]).join(ends, "sub").select("source", "end")

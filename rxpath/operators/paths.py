@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import time
 from collections import defaultdict
+from collections.abc import Iterator
 from dataclasses import dataclass
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -20,6 +22,32 @@ from .kernels import Search
 #: Product edges of one sub-query up to which "auto" gives it to one task; above, the certified frontier takes it.
 KERNEL_EDGES = 1_000_000
 METHODS = ("exhaustive", "conflict", "block", "deviation", "certified")
+#: Answers of one Arrow batch that a kernel returns.
+BATCH = 4096
+_FOUND = "sub long, vertices array<bigint>, word array<string>, visits long, held long, status string, seconds double"
+
+
+@dataclass(frozen=True)
+class Limits:
+    """What ends the search of a query: answers, edges of a path, states entered by a kernel, seconds."""
+
+    limit: int | None = None
+    max_hops: int | None = None
+    budget: int | None = None
+    deadline: float | None = None
+
+
+def in_order():
+    """Paths compare as the kernels find them: by the first vertex, then label, in which they differ."""
+    return F.arrays_zip(F.slice("vertices", 2, F.size("word")).alias("v"), F.col("word").alias("w"))
+
+
+class _Clock:
+    def __init__(self, seconds: float | None):
+        self.until = None if seconds is None else time.monotonic() + seconds
+
+    def over(self) -> bool:
+        return self.until is not None and time.monotonic() > self.until
 
 
 @dataclass(frozen=True)
@@ -31,29 +59,28 @@ class Found:
     held: DataFrame
 
 
-def simple_paths(queries: DataFrame, graph: EdgeGraph, max_hops: int, prune: bool = False) -> Found:
-    """Exhaustive search for any expression: all simple paths of at most max_hops edges, level by level."""
+def simple_paths(queries: DataFrame, graph: EdgeGraph, max_hops: int | None, prune: bool = False, deadline: float | None = None) -> Found:
+    """Exhaustive search for any expression: all simple paths of at most max_hops edges, level by level, until the deadline."""
     texts = expressions_of(queries)
     t = tables(queries.sparkSession, {i: parse_regex(x) for i, x in enumerate(texts)})
-    rounds, edges = Rounds(queries.sparkSession), graph.where(t.labels).edges
+    rounds, edges, clock = Rounds(queries.sparkSession), graph.where(t.labels).edges, _Clock(deadline)
     q = numbered(queries, [(x, i) for i, x in enumerate(texts)])
-    front = rounds.save(q.select("query_id", "rx", "target", F.col("source").alias("v"), F.lit(0).alias("a"), F.array("source").alias("vertices"), F.array().cast("array<string>").alias("word")))
+    more = F.col("v") != F.col("target")
+    front, seen = rounds.counted(q.select("query_id", "rx", "target", F.col("source").alias("v"), F.lit(0).alias("a"), F.array("source").alias("vertices"), F.array().cast("array<string>").alias("word")), open=more)
     done = lambda x: x.where("v = target").join(t.finals, ["rx", "a"], "left_semi").select("query_id", "vertices", "word")
     out, held = done(front), front
     live = None
     if prune:
-        none = F.array().cast("array<bigint>").alias("banned")
-        seeds = q.join(t.finals, "rx").select(F.col("query_id").alias("sub"), "rx", none, F.col("target").alias("v"), "a")
+        seeds = q.join(t.finals, "rx").select(F.col("query_id").alias("sub"), "rx", F.col("target").alias("v"), "a")
         live = rounds.save(closure(rounds, seeds, edges, t, forward=False).select(F.col("sub").alias("query_id"), "v", "a"))
-    for _ in range(max_hops):
-        front = front.where("v <> target")
-        nxt = step(front, edges, t.moves).where(~F.array_contains("vertices", F.col("nv")))
+    hops = 0
+    while seen["open"] and (max_hops is None or hops < max_hops) and not clock.over():
+        hops += 1
+        nxt = step(front.where(more), edges, t.moves).where(~F.array_contains("vertices", F.col("nv")))
         nxt = nxt.select("query_id", "rx", "target", F.col("nv").alias("v"), F.col("na").alias("a"), F.array_append("vertices", F.col("nv")).alias("vertices"), F.array_append("word", F.col("label")).alias("word"))
-        front = rounds.save(nxt.join(live, ["query_id", "v", "a"], "left_semi").select(nxt.columns) if live is not None else nxt)
-        if front.isEmpty():
-            break
+        front, seen = rounds.counted(nxt.join(live, ["query_id", "v", "a"], "left_semi").select(nxt.columns) if live is not None else nxt, open=more)
         out, held = out.unionByName(done(front)), held.unionByName(front)
-    return Found(out, front.where("v <> target").select("query_id"), held)
+    return Found(out, front.where(more).select("query_id"), held)
 
 
 def product_edges(rounds: Rounds, subs: DataFrame, edges: DataFrame, t: Tables) -> DataFrame:
@@ -65,110 +92,158 @@ def product_edges(rounds: Rounds, subs: DataFrame, edges: DataFrame, t: Tables)
     return out.join(live.select("sub", F.col("v").alias("nv"), F.col("a").alias("na")), ["sub", "nv", "na"], "left_semi").join(subs.select("sub", "origin", "goal", "hops_left"), "sub")
 
 
-def _kernel(method: str, finals: dict[int, frozenset], limit: int | None):
-    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        adj = defaultdict(list)
-        for v, a, label, nv, na in zip(pdf.v, pdf.a, pdf.label, pdf.nv, pdf.na, strict=True):
-            adj[int(v), int(a)].append((label, int(nv), int(na)))
+def _kernel(method: str, finals: dict[int, frozenset], limits: Limits):
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sub, adj, first = key[0].as_py(), defaultdict(list), None
+        for batch in batches:
+            columns = {n: batch.column(n).to_pylist() for n in ("v", "a", "label", "nv", "na")}
+            for v, a, label, nv, na in zip(*columns.values(), strict=True):
+                adj[v, a].append((label, nv, na))
+            first = first or {n: batch.column(n)[0].as_py() for n in ("origin", "goal", "rx", "hops_left")}
         for nxt in adj.values():
             nxt.sort(key=lambda e: (e[1], e[0], e[2]))
-        hops = None if pd.isna(pdf.hops_left.iloc[0]) else int(pdf.hops_left.iloc[0])
-        search = Search(dict(adj), int(pdf.origin.iloc[0]), int(pdf.goal.iloc[0]), finals[int(pdf.rx.iloc[0])], limit, hops)
-        rows = search.run(method)
-        sub = int(key[0])
-        # the first row carries the number of states entered
-        return pd.DataFrame({"sub": [sub] * (len(rows) + 1), "vertices": [None, *(r[0] for r in rows)], "word": [None, *(r[1] for r in rows)], "visits": [search.visits, *[None] * len(rows)]}).astype({"visits": "Int64"})
+        search = Search(dict(adj), first["origin"], first["goal"], finals[first["rx"]], limits.limit, first["hops_left"], limits.budget, limits.deadline)
+        kinds = (pa.int64(), pa.list_(pa.int64()), pa.list_(pa.string()), pa.int64(), pa.int64(), pa.string(), pa.float64())
+        names = ["sub", "vertices", "word", "visits", "held", "status", "seconds"]
+        rows = []
+        for vertices, word in search.answers(method):
+            rows.append((sub, vertices, word, None, None, None, None))
+            if len(rows) == BATCH:
+                yield pa.record_batch([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+                rows = []
+        # the last row tells how the search went
+        rows.append((sub, None, None, search.visits, search.held, search.status, search.seconds))
+        yield pa.record_batch([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
     return run
 
 
-def core_paths(batch: Batch, subs: DataFrame, method: str, limit: int | None, edges: DataFrame | None = None) -> DataFrame:
-    """(sub, vertices, word, visits) by a kernel: one task holds the candidate subgraph of one sub-query."""
+def core_paths(batch: Batch, subs: DataFrame, method: str, limits: Limits, edges: DataFrame | None = None) -> DataFrame:
+    """(sub, vertices, word, visits, held, status, seconds) by a kernel: one task holds the candidate subgraph of one sub-query,
+    and gives its answers in batches. Under a hop cap block-and-release would block states that a shorter way could still use:
+    there, exhaustive search of the candidates takes its place."""
+    if method == "block" and limits.max_hops is not None:
+        method = "exhaustive"
     t = batch.table("core")
     finals = {i: compile_dfa(s.core).finals for i, s in batch.sandwiches.items()}
     if edges is None:
         edges = product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t)
-    found = edges.groupBy("sub").applyInPandas(_kernel(method, finals, limit), "sub long, vertices array<bigint>, word array<string>, visits long")
+    found = edges.groupBy("sub").applyInArrow(_kernel(method, finals, limits), _FOUND)
     nullable = [i for i, f in finals.items() if 0 in f]
     same = subs.where((F.col("origin") == F.col("goal")) & F.col("rx").isin(nullable))
-    trivial = same.select("sub", F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word"), F.lit(None).cast("long").alias("visits"))
+    trivial = _plain(same.select("sub", F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word")))
     return batch.rounds.save(found.join(same.select("sub"), "sub", "left_anti").unionByName(trivial))
 
 
-def certified_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops: int | None) -> DataFrame:
-    """(sub, vertices, word, visits): a partial path goes on only if the core still joins its end to the goal past its own vertices
-    within the hops left.
+def _plain(rows: DataFrame) -> DataFrame:
+    """Answers (sub, vertices, word) that no kernel has counted."""
+    return rows.withColumns({"visits": F.lit(None).cast("long"), "held": F.lit(None).cast("long"), "status": F.lit(None).cast("string"), "seconds": F.lit(None).cast("double")})
+
+
+def certified_paths(batch: Batch, subs: DataFrame, limits: Limits) -> DataFrame:
+    """As core_paths: a partial path goes on only if the core still joins its end to the goal past its own vertices within the
+    hops left.
 
     For a closed core that certificate is a visit-once reach, its level is the length of a shortest way on, and every
-    kept partial ends in an answer, so a limit of n needs n partials a level at most. No task holds a subgraph.
+    kept partial ends in an answer, so a limit of n needs the first n partials of a level at most. No task holds a subgraph.
+    At the deadline, sub-queries with partials left get the status `timeout`.
     """
-    t = batch.table("core")
+    t, clock = batch.table("core"), _Clock(limits.deadline)
     edges, rounds = batch.graph.where(t.labels).edges, batch.rounds
     done = rounds.save(subs.where("origin = goal").join(t.finals.where("a = 0"), "rx", "left_semi").select("sub", F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word")))
     front = subs.where("origin <> goal").select("sub", "rx", "banned", "goal", "hops_left", F.col("origin").alias("v"), F.lit(0).alias("a"), F.array("origin").alias("vertices"), F.array().cast("array<string>").alias("word"))
-    hops = 0
-    while max_hops is None or hops < max_hops:
+    hops, late = 0, None
+    while limits.max_hops is None or hops < limits.max_hops:
+        if clock.over():
+            late = front.select("sub").distinct()
+            break
         hops += 1
         nxt = step(front, edges, t.moves).where(~F.array_contains("banned", F.col("nv")) & ~F.array_contains("vertices", F.col("nv")))
         nxt = rounds.save(nxt.select("sub", "rx", "banned", "goal", (F.col("hops_left") - 1).alias("hops_left"), F.col("nv").alias("v"), F.col("na").alias("a"), F.array_append("vertices", F.col("nv")).alias("vertices"), F.array_append("word", F.col("label")).alias("word")).where("hops_left IS NULL OR hops_left >= 0"))
         done = done.unionByName(nxt.where("v = goal").join(t.finals, ["rx", "a"], "left_semi").select("sub", "vertices", "word"))
-        going = rounds.save(nxt.where("v <> goal").withColumn("partial", F.monotonically_increasing_id()))
-        if going.isEmpty():
+        going, seen = rounds.counted(nxt.where("v <> goal").withColumn("partial", F.monotonically_increasing_id()))
+        if not seen["n"]:
             break
         # certificate: from (v, a) backwards to the goal, past the partial's own vertices; only its own end may be met
         away = F.filter("vertices", lambda x: x != F.col("v"))
         seeds = going.join(t.finals.select("rx", F.col("a").alias("fa")), "rx").select(F.col("partial").alias("sub"), "rx", F.array_union("banned", away).alias("banned"), F.col("goal").alias("v"), F.col("fa").alias("a"))
-        live = closure(rounds, seeds, edges, t, forward=False, max_rounds=None if max_hops is None else max_hops - hops)
+        live = closure(rounds, seeds, edges, t, forward=False, max_rounds=None if limits.max_hops is None else limits.max_hops - hops)
         live = live.select(F.col("sub").alias("partial"), "v", "a", "level")
         kept = going.join(live, ["partial", "v", "a"]).where("hops_left IS NULL OR level <= hops_left").drop("level")
-        if limit is not None:
-            w = Window.partitionBy("sub").orderBy("vertices", "word")
-            kept = kept.withColumn("r", F.row_number().over(w)).where(F.col("r") <= limit).drop("r")
-        front = rounds.save(kept.select("sub", "rx", "banned", "goal", "hops_left", "v", "a", "vertices", "word"))
-        if front.isEmpty():
+        if limits.limit is not None:
+            w = Window.partitionBy("sub").orderBy(in_order())
+            kept = kept.withColumn("r", F.row_number().over(w)).where(F.col("r") <= limits.limit).drop("r")
+        front, seen = rounds.counted(kept.select("sub", "rx", "banned", "goal", "hops_left", "v", "a", "vertices", "word"))
+        if not seen["n"]:
             break
-    return rounds.save(done.withColumn("visits", F.lit(None).cast("long")))
+    out = _plain(done)
+    if late is not None:
+        out = out.unionByName(_plain(late.select("sub", F.lit(None).cast("array<bigint>").alias("vertices"), F.lit(None).cast("array<string>").alias("word"))).withColumn("status", F.lit("timeout")))
+    return rounds.save(out)
 
 
-def gated_paths(batch: Batch, subs: DataFrame, limit: int | None, max_hops: int | None, most: int) -> DataFrame:
-    """Kernels for sub-queries of at most `most` product edges, the certified frontier for the others."""
+def gated_paths(batch: Batch, subs: DataFrame, limits: Limits, most: int) -> DataFrame:
+    """Kernels for sub-queries of at most `most` product edges, the certified frontier for the others; a limit keeps the same answers
+    in both: the first ones in order."""
     t = batch.table("core")
     edges = batch.rounds.save(product_edges(batch.rounds, subs, batch.graph.where(t.labels).edges, t))
     large = batch.rounds.save(edges.groupBy("sub").agg(F.count("*").alias("n")).where(F.col("n") > most).select("sub"))
-    kernel = "block" if max_hops is None else "exhaustive"
-    found = core_paths(batch, subs.join(large, "sub", "left_anti"), kernel, limit, edges.join(large, "sub", "left_anti"))
+    found = core_paths(batch, subs.join(large, "sub", "left_anti"), "block", limits, edges.join(large, "sub", "left_anti"))
     if large.isEmpty():
         return found
-    return found.unionByName(certified_paths(batch, subs.join(large, "sub", "left_semi"), limit, max_hops))
+    return found.unionByName(certified_paths(batch, subs.join(large, "sub", "left_semi"), limits))
+
 
+def search(queries: DataFrame, graph: EdgeGraph, method: str = "auto", limits: Limits | None = None, kernel_edges: int = KERNEL_EDGES) -> tuple[DataFrame, DataFrame]:
+    """((query_id, vertices, word) without duplicates, (query_id, visits, held, status, seconds)).
 
-def search(queries: DataFrame, graph: EdgeGraph, method: str = "block", limit: int | None = None, max_hops: int | None = None, kernel_edges: int = KERNEL_EDGES) -> tuple[DataFrame, DataFrame]:
-    """((query_id, vertices, word) without duplicates, (query_id, visits))."""
+    Under a limit these are the first paths in order (deviation: shortest ones). Expressions that are no union of sandwiches are
+    listed by exhaustive search, whatever the method. status: done, limit, budget or timeout, whichever ended some part of the
+    query; held: vertices and states that its kernels held at most. Queries with a null source or target, or on an empty
+    graph, have no paths but the one without edges; rows that repeat a query_id are one query.
+    """
+    limits = limits or Limits()
+    if method not in (*METHODS, "auto", "conflict_static"):
+        raise ValueError(f"unknown method {method!r}")
     batch = Batch.of(queries, graph)
-    if batch.rest:
-        raise ValueError(f"only exhaustive search can list paths of {batch.rest[0]!r}")
     # a core may have the hops its prefix and suffix leave, so a limit counts answers only
     spent = F.size("pre_word") + F.size("suf_word")
-    subs = batch.rounds.save(batch.subqueries().withColumn("hops_left", F.lit(max_hops).cast("int") - spent).where("hops_left IS NULL OR hops_left >= 0"))
-    core_limit = limit if len(batch.sandwiches) == len({*expressions_of(queries)}) else None
+    subs = batch.rounds.save(batch.subqueries().withColumn("hops_left", F.lit(limits.max_hops).cast("int") - spent).where("hops_left IS NULL OR hops_left >= 0"))
+    one_each = len(batch.sandwiches) + len(batch.rest) == len(expressions_of(queries))
+    own = Limits(limits.limit if one_each else None, limits.max_hops, limits.budget, limits.deadline)
     if method == "auto":
-        found = gated_paths(batch, subs, core_limit, max_hops, kernel_edges)
+        found = gated_paths(batch, subs, own, kernel_edges)
     elif method == "certified":
-        found = certified_paths(batch, subs, core_limit, max_hops)
+        found = certified_paths(batch, subs, own)
     else:
-        found = core_paths(batch, subs, method, core_limit)
+        found = core_paths(batch, subs, method, own)
     whole = found.where("vertices IS NOT NULL").join(subs, "sub").select(
         "query_id",
         F.concat(F.slice("pre", 1, F.size("pre") - 1), "vertices", F.slice("suf", 2, F.size("suf"))).alias("vertices"),
         F.concat("pre_word", "word", "suf_word").alias("word"),
-    ).distinct()
-    if max_hops is not None:
-        whole = whole.where(F.size("word") <= max_hops)
-    if limit is not None:
-        w = Window.partitionBy("query_id").orderBy("vertices", "word")
-        whole = whole.withColumn("r", F.row_number().over(w)).where(F.col("r") <= limit).drop("r")
-    visits = found.join(subs.select("sub", "query_id"), "sub").groupBy("query_id").agg(F.sum("visits").alias("visits"))
-    return whole, visits
+    )
+    ends = found.join(subs.select("sub", "query_id"), "sub").groupBy("query_id").agg(
+        F.sum("visits").alias("visits"), F.max("held").alias("held"), F.max(F.when(F.col("status") != "done", F.col("status"))).alias("ended"), F.max("seconds").alias("seconds")
+    )
+    if batch.rest:
+        others = simple_paths(queries.where(F.col("regex").isin(batch.rest)), graph, limits.max_hops, prune=True, deadline=limits.deadline)
+        whole = whole.unionByName(others.paths)
+        if limits.deadline is not None and limits.max_hops is None:
+            left = others.open.distinct().withColumn("left", F.lit("timeout"))
+            ends = ends.join(left, "query_id", "full").select("query_id", "visits", "held", F.coalesce("left", "ended").alias("ended"), "seconds")
+    whole = whole.distinct()
+    if limits.max_hops is not None:
+        whole = whole.where(F.size("word") <= limits.max_hops)
+    if limits.limit is not None:
+        first = in_order() if method != "deviation" else F.struct(F.size("word"), in_order())
+        w = Window.partitionBy("query_id").orderBy(first, "vertices")
+        whole = whole.withColumn("r", F.row_number().over(w)).where(F.col("r") <= limits.limit).drop("r")
+    counted = whole.groupBy("query_id").agg(F.count("*").alias("n"))
+    status = F.when(F.col("n") >= F.lit(limits.limit), "limit").otherwise(F.coalesce(F.when(F.col("ended") != "limit", F.col("ended")), F.lit("done")))
+    ends = queries.select("query_id").distinct().join(ends, "query_id", "left").join(counted, "query_id", "left").select(
+        "query_id", F.coalesce("n", F.lit(0).cast("long")).alias("answers"), "visits", "held", status.alias("status"), "seconds"
+    )
+    return whole, ends
 
 
 def as_rows(paths: DataFrame, identity: str = "edges") -> DataFrame:
@@ -180,18 +255,49 @@ def as_rows(paths: DataFrame, identity: str = "edges") -> DataFrame:
     return paths.select("query_id", path, F.array_join("word", ".").alias("word"), hops)
 
 
-def enumerate_paths(queries: DataFrame, graph: EdgeGraph, method: str = "block", limit: int | None = 1000, max_hops: int | None = None, identity: str = "edges") -> DataFrame:
-    """All simple paths (or `limit` for each query) that spell a word of the query's expression."""
-    return as_rows(search(queries, graph, method, limit, max_hops)[0], identity)
+def enumerate_paths(queries: DataFrame, graph: EdgeGraph, method: str = "auto", limit: int | None = 1000, max_hops: int | None = None, identity: str = "edges", budget: int | None = None, deadline: float | None = None) -> DataFrame:
+    """All simple paths (or the first `limit` of each query) that spell a word of the query's expression."""
+    return as_rows(search(queries, graph, method, Limits(limit, max_hops, budget, deadline))[0], identity)
+
+
+def enumeration_status(queries: DataFrame, graph: EdgeGraph, method: str = "auto", limit: int | None = 1000, max_hops: int | None = None, budget: int | None = None, deadline: float | None = None) -> DataFrame:
+    """(query_id, answers, visits, held, status, seconds) of every query: what was found and what ended the search."""
+    return search(queries, graph, method, Limits(limit, max_hops, budget, deadline))[1]
 
 
 def witness(queries: DataFrame, graph: EdgeGraph) -> DataFrame:
-    """(query_id, hops): length of a shortest answer of closed expressions, by levels of the closure."""
-    texts = expressions_of(queries)
-    t = tables(queries.sparkSession, {i: parse_regex(x) for i, x in enumerate(texts)})
-    q = numbered(queries, [(x, i) for i, x in enumerate(texts)])
-    none = F.array().cast("array<bigint>").alias("banned")
-    seen = closure(Rounds(queries.sparkSession), q.select(F.col("query_id").alias("sub"), "rx", none, F.col("source").alias("v"), F.lit(0).alias("a")), graph.where(t.labels).edges, t)
-    hit = seen.join(t.finals, ["rx", "a"], "left_semi").join(q.select(F.col("query_id").alias("sub"), F.col("target").alias("v")), ["sub", "v"], "left_semi")
-    return hit.groupBy(F.col("sub").alias("query_id")).agg(F.min("level").cast("long").alias("hops"))
+    """(query_id, path, word, hops): a shortest answer of each query that has one, the first in order of those.
+
+    Every state of the closure keeps the first of the shortest ways to it. A shortest walk of a closed core is simple: a loop
+    could be cut out, and the word left would still be in the language.
+    """
+    batch = Batch.of(queries, graph)
+    if batch.rest:
+        raise ValueError(f"{batch.rest[0]!r} is no union of sandwiches")
+    t, rounds = batch.table("core"), batch.rounds
+    subs = batch.subqueries()
+    edges = graph.where(t.labels).edges
+    way = lambda v, w: F.struct(F.arrays_zip(F.slice(v, 2, F.size(w)).alias("v"), w.alias("w")).alias("order"), v.alias("vertices"), w.alias("word")).alias("way")
+    start = subs.select("sub", "rx", "banned", F.col("origin").alias("v"), F.lit(0).alias("a"), way(F.array("origin"), F.array().cast("array<string>")))
+    front, seen = rounds.counted(start)
+    every = front
+    while seen["n"]:
+        nxt = step(front, edges, t.moves).where(~F.array_contains("banned", F.col("nv")))
+        nxt = nxt.select("sub", "rx", "banned", F.col("nv").alias("v"), F.col("na").alias("a"), way(F.array_append("way.vertices", F.col("nv")), F.array_append("way.word", F.col("label"))))
+        nxt = nxt.join(every.select("sub", "v", "a"), ["sub", "v", "a"], "left_anti")
+        nxt = nxt.groupBy("sub", "rx", "v", "a").agg(F.first("banned").alias("banned"), F.min("way").alias("way"))
+        front, seen = rounds.counted(nxt.select(every.columns))
+        every = every.unionByName(front)
+    hit = every.join(t.finals, ["rx", "a"], "left_semi").join(subs.select("sub", F.col("goal").alias("v"), "query_id", "pre", "pre_word", "suf", "suf_word"), ["sub", "v"])
+    whole = hit.select(
+        "query_id",
+        F.concat(F.slice("pre", 1, F.size("pre") - 1), "way.vertices", F.slice("suf", 2, F.size("suf"))).alias("vertices"),
+        F.concat("pre_word", "way.word", "suf_word").alias("word"),
+    )
+    best = whole.groupBy("query_id").agg(F.min(F.struct(F.size("word"), in_order(), "vertices", "word")).alias("x"))
+    return as_rows(best.select("query_id", "x.vertices", "x.word"))
+
 
+def witness_hops(queries: DataFrame, graph: EdgeGraph) -> DataFrame:
+    """(query_id, hops): length of a shortest answer."""
+    return witness(queries, graph).select("query_id", "hops")

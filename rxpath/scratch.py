@@ -7,7 +7,8 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 _own: dict[str, str] = {}
 
@@ -26,13 +27,32 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 class Rounds:
-    """Saves the relations of a loop, round by round; a save returns the table and its row count."""
+    """Saves the relations of a loop, round by round, in a folder of the application."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.root, self.n = spark, f"{shared_dir(spark)}/rounds-{uuid.uuid4().hex}", 0
+        self.spark, self.root, self.n = spark, f"{application_dir(spark)}/rounds-{uuid.uuid4().hex}", 0
 
     def save(self, df: DataFrame) -> DataFrame:
         self.n += 1
-        path = f"{self.root}/{self.n}"
-        df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
+        df.write.parquet(self.path())
+        return self.spark.read.schema(df.schema).parquet(self.path())
+
+    def path(self) -> str:
+        """Where the last table is."""
+        return f"{self.root}/{self.n}"
+
+    def counted(self, df: DataFrame, **conditions) -> tuple[DataFrame, dict[str, int]]:
+        """The saved table, its row count n and the rows that meet each condition: all from the one job that writes it."""
+        seen = Observation()
+        counts = [F.count(F.lit(1)).alias("n"), *(F.count_if(c).alias(k) for k, c in conditions.items())]
+        return self.save(df.observe(seen, *counts)), seen.get
+
+
+def application_dir(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/rxpath-{spark.sparkContext.applicationId}"
+
+
+def release(spark: SparkSession) -> None:
+    """Deletes what the loops of this application have saved. Results not yet read or written need it: call it after them."""
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(application_dir(spark))
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

@@ -60,5 +60,50 @@ def test_methods_agree(text):
         n = r.randint(3, 7)
         edges = sorted({(u, r.choice("abc"), v) for u, v in ((r.randrange(n), r.randrange(n)) for _ in range(r.randint(4, 24))) if u != v})
         want = paths(edges, text, 0, n - 1, "exhaustive")[0]
-        for method in ("conflict", "block", "deviation"):
+        for method in ("conflict", "conflict_static", "block", "deviation"):
             assert paths(edges, text, 0, n - 1, method)[0] == want
+
+
+@pytest.mark.parametrize("text", ["a*", "(a+b)*", "a*·b*", "(a·b)*", "a·(b·a)*·b*"])
+def test_learnt_conflicts_lose_nothing(text):
+    """Conflict sets learnt on the way, on any expression and under hop caps; they enter no more states than plain search."""
+    r = random.Random(text + "learn")
+    fewer = 0
+    for _ in range(400):
+        n = r.randint(4, 8)
+        edges = sorted({(u, r.choice("ab"), v) for u, v in ((r.randrange(n), r.randrange(n)) for _ in range(r.randint(6, 30))) if u != v})
+        for cap in (None, 3):
+            want, plain = paths(edges, text, 0, n - 1, "exhaustive", max_hops=cap)
+            got, visits = paths(edges, text, 0, n - 1, "conflict", max_hops=cap)
+            assert got == want and visits <= plain
+            fewer += visits < plain
+    assert fewer
+
+
+def test_answers_come_in_order():
+    """Kernels list paths by the first (vertex, label) in which they differ, so a limit keeps the same ones in all of them."""
+    r = random.Random(5)
+    for _ in range(200):
+        n = r.randint(4, 7)
+        edges = sorted({(u, r.choice("ab"), v) for u, v in ((r.randrange(n), r.randrange(n)) for _ in range(20)) if u != v})
+        adj, finals = product(edges, "a*·b*", n - 1)
+        for nxt in adj.values():
+            nxt.sort(key=lambda e: (e[1], e[0], e[2]))
+        for method in ("exhaustive", "conflict", "block"):
+            found = Search(adj, 0, n - 1, finals).run(method)
+            assert found == sorted(found, key=lambda x: list(zip(x[0][1:], x[1], strict=True)))
+            assert Search(adj, 0, n - 1, finals, limit=2).run(method) == found[:2]
+
+
+def test_statuses():
+    adj, finals = product([(u, "a", v) for u in range(9) for v in range(9) if u != v], "a*", 8)
+    ended = lambda **more: (lambda s: (list(s.answers("block")), s.status))(Search(adj, 0, 8, finals, **more))
+    assert ended(limit=3)[1] == "limit" and len(ended(limit=3)[0]) == 3
+    assert ended(budget=50)[1] == "budget" and ended(deadline=0.0)[1] == "timeout"
+    assert ended()[1] == "done" and len(ended()[0]) == sum(__import__("math").perm(7, k) for k in range(8))
+    held = {}
+    for method in ("exhaustive", "conflict", "block"):
+        s = Search(adj, 0, 8, finals)
+        s.run(method)
+        held[method] = s.held
+    assert held["exhaustive"] <= held["conflict"] and held["exhaustive"] < held["block"]

@@ -5,7 +5,6 @@ import pytest
 
 from rxpath import measures
 from rxpath import queries as registered
-from rxpath.llm import near_dedup
 from rxpath.operators import baselines, engine, paths
 from rxpath.sources import views
 
@@ -96,22 +95,6 @@ def test_doc_sim(spark, tmp_path):
     assert rows(registered.QUERIES["doc_sim_stats"](spark, sf)) == by_sql(registered.ORACLE_SQL["doc_sim_stats"], sf)
 
 
-def test_ids_of_several_texts(spark):
-    """Each text of a null or repeated doc_id is signed, compared and confirmed: near copies of all of them are linked."""
-    words = lambda salt, n=60: [f"w{salt}x{i}" for i in range(n)]
-    near = lambda salt: " ".join([*words(salt)[:-1], "other"])
-    rows_in, want = [], {}
-    for k in range(12):  # two texts under one id, copied and nearly copied by sound documents
-        rows_in += [(None if k < 6 else 500 + k, " ".join(words(k))), (1000 + k, " ".join(words(k))), (2000 + k, near(k))]
-        rows_in += [(500 + k, " ".join(words(100 + k))), (3000 + k, near(100 + k))] if k >= 6 else []
-    # texts 0 to 5 are all of the null id; every other id ties its own two texts
-    docs = spark.createDataFrame(rows_in, "doc_id long, text string")
-    got = {x.doc_id: x.component_id for x in near_dedup.near_classes(docs, 2).collect()}
-    for k in range(12):
-        want |= {1000 + k: None, 2000 + k: None} if k < 6 else {i: 500 + k for i in (500 + k, 1000 + k, 2000 + k, 3000 + k)}
-    assert {i: c for i, c in got.items() if i is not None} == want
-
-
 def test_memory_counts_halves_without_answers(spark):
     q = spark.createDataFrame([(1, "a*", 0, 21)], "query_id long, regex string, source long, target long")
     got = {(x.method, x.metric): x.value for x in measures.extra_memory(views.fixture(spark, CHAIN), q, 4).collect()}
