@@ -34,9 +34,38 @@ def match_rows(df: DataFrame, labels: str, regex: str, out: str = "matches") ->
     return df.mapInArrow(run, df.select("*", F.lit(True).alias(out)).schema)
 
 
-def register(spark: SparkSession) -> None:
-    """SQL function rx_match(labels, regex)."""
+def must_pass(ways: Column) -> Column:
+    """An aggregate over rows of vertex arrays: the vertices that all of them have. For groups of bounded size."""
+    return F.aggregate(F.collect_list(ways), F.first(ways), lambda a, b: F.array_intersect(a, b))
+
 
+def register(spark: SparkSession) -> None:
+    """SQL functions rx_match(labels, regex) and, over arrays of edges, the table function rx_reach(edges, regex, source)."""
+    _register_match(spark)
+
+    @F.udtf(returnType="target long, hops int")
+    class Reach:
+        """Vertices that walks of the expression join the source to, over the edges (src, label, dst) of one array."""
+
+        def eval(self, edges, regex: str, source: int):
+            dfa = compile_dfa(parse_regex(regex))
+            moves, adj = dfa.step(), {}
+            for e in edges or ():
+                adj.setdefault(e["src"], []).append((e["label"], e["dst"]))
+            seen, level, hops, told = {(source, 0)}, [(source, 0)], 0, set()
+            while level:
+                for v, a in level:
+                    if a in dfa.finals and v not in told:
+                        told.add(v)
+                        yield v, hops
+                nxt = {(w, moves[a, x]) for v, a in level for x, w in adj.get(v, ()) if (a, x) in moves} - seen
+                seen |= nxt
+                level, hops = sorted(nxt), hops + 1
+
+    spark.udtf.register("rx_reach", Reach)
+
+
+def _register_match(spark: SparkSession) -> None:
     @F.udf("boolean", useArrow=True)
     def match(labels, regex):
         return None if labels is None or regex is None else compile_dfa(parse_regex(regex)).accepts(labels)

@@ -144,3 +144,22 @@ def pairs(view: str, regex: str, simple: bool, only: str = "TRUE", reverse: bool
     e = f"e AS MATERIALIZED ({view})" if not reverse else f"e AS MATERIALIZED (SELECT dst AS src, label, src AS dst FROM ({view}))"
     return f"""WITH RECURSIVE {e}, q AS (SELECT v AS source FROM (SELECT src AS v FROM e UNION SELECT dst FROM e) WHERE {only}), {automaton(regex)}, {rec}
 SELECT DISTINCT source AS src, v AS dst FROM r JOIN f ON f.a = r.a"""
+
+
+def witness(view: str, regex: str, s: int, t: int) -> str:
+    """The first of the shortest paths of each query, by vertices and labels in turn."""
+    order = "[[lpad(CAST(p[i + 1] AS VARCHAR), 20, '0'), w[i]] FOR i IN range(1, len(w) + 1)]"
+    return f"""WITH RECURSIVE {batch(view, s, t)}, {automaton(regex)}, {_paths(None)}
+SELECT query_id, array_to_string(p, '>') AS path, array_to_string(w, '.') AS word, CAST(len(w) AS BIGINT) AS hops
+FROM q JOIN r ON r.source = q.source AND r.v = q.target JOIN f ON f.a = r.a
+QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY len(w), {order}) = 1"""
+
+
+def workload(answers: str, view: str, n: int, tries: int) -> str:
+    """n TRUE and n FALSE queries of the exact answers (query_id, reachable), first by digest."""
+    pick = lambda yes: f"(SELECT query_id, reachable AS expected FROM a WHERE reachable = {yes} ORDER BY md5(CAST(query_id AS VARCHAR)), query_id LIMIT {n})"
+    return f"WITH a AS MATERIALIZED ({answers}) SELECT * FROM {pick('TRUE')} UNION ALL SELECT * FROM {pick('FALSE')}"
+
+
+def random_batch(view: str, expressions: dict[int, str], s: int, t: int) -> str:
+    return " UNION ALL ".join(f"SELECT query_id + {seed} * 10000000000000 AS query_id, reachable FROM ({path_reach(view, x, s, t)})" for seed, x in expressions.items())

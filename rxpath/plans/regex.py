@@ -127,6 +127,35 @@ def parse_regex(text: str, alphabet: tuple[str, ...] = ()) -> Rx:
     return out
 
 
+def _parts_of(rx: Rx, kind: str) -> tuple[Rx, ...]:
+    return rx.parts if rx.kind == kind else (rx,)
+
+
+def simplify(rx: Rx) -> Rx:
+    """The same language with common first and last factors of alternatives taken out, and stars without inner ε or stars."""
+    parts = tuple(map(simplify, rx.parts))
+    if rx.kind == "cat":
+        merged: list[Rx] = []
+        for p in _parts_of(cat(*parts), "cat"):
+            if not (merged and p.kind == "star" and merged[-1] == p):  # a*·a* is a*
+                merged.append(p)
+        return cat(*merged)
+    if rx.kind == "star":
+        inner = [q.parts[0] if q.kind == "star" else q for q in (parts[0].parts if parts[0].kind == "alt" else parts)]
+        inner = [q for q in inner if q != EMPTY]
+        return star(alt(*inner)) if inner else EMPTY
+    if rx.kind != "alt":
+        return rx
+    for take, rest in ((lambda q: q[0], lambda q: q[1:]), (lambda q: q[-1], lambda q: q[:-1])):
+        groups: dict[Rx, list[Rx]] = {}
+        for p in _parts_of(alt(*parts), "alt"):
+            factors = p.parts if p.kind == "cat" else (p,)
+            groups.setdefault(take(factors), []).append(cat(*rest(factors)))
+        first = rest((1, 2)) == (2,)
+        parts = tuple((cat(k, alt(*v)) if first else cat(alt(*v), k)) if len(v) > 1 else cat(k, v[0]) if first else cat(v[0], k) for k, v in groups.items())
+    return alt(*parts)
+
+
 def labels_of(rx: Rx) -> set[str]:
     return {rx.label} if rx.kind == "letter" else set().union(*map(labels_of, rx.parts)) if rx.parts else set()
 

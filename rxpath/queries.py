@@ -6,16 +6,17 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from rxpath import measures, oracle
-from rxpath.functions.match import rx_match
+from rxpath.functions.match import is_simple, match_rows, must_pass, path_query, register, rx_match
 from rxpath.operators import baselines, engine, paths
 from rxpath.operators.components import components
 from rxpath.operators.pairs import pairs
-from rxpath.plans.regex import longest_word, parse_regex
+from rxpath.plans.regex import longest_word, parse_regex, simplify
 from rxpath.plans.sandwich import explain_query
+from rxpath.scratch import Rounds
 from rxpath.sources import views
-from rxpath.sources.graph import load_table
+from rxpath.sources.graph import load_table, read_edges, read_queries, write_paths, write_queries
 from rxpath.streaming import edges as streams
-from rxpath.workload import LOG_CLASSES, pair_queries
+from rxpath.workload import LOG_CLASSES, make_queries, pair_queries, random_batch, random_sandwich
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -304,10 +305,179 @@ def _standing(s, d, view: str = "user_flow_2d"):
 add("stream_standing_reach", _standing, oracle.walk_reach(oracle.VIEWS["user_flow_2d"], "click*", 6, 6))
 add("stream_standing_reach_whole", lambda s, d: _standing(s, d, "user_flow"), oracle.walk_reach(oracle.VIEWS["user_flow"], "click*", 6, 6))
 
+# --- a stream of edges that standing queries follow, and streams joined with a table
+def _followed(s, d):
+    """Events arrive as a stream of edges user to event kind's vertex; standing queries follow it."""
+    stream = streams.edge_stream(s, d).select(F.col("user_id").alias("src"), F.col("event_type").alias("label"), (F.lit(10**9) + F.hour("ts")).alias("dst"))
+    live = streams.StandingReach(s, [(h * 100 + u, u, 10**9 + h) for u in range(1, 7) for h in (0, 5, 13)], "click+purchase")
+    live.follow(stream)
+    return live.answers()
+
+
+add("stream_followed_reach", _followed,
+    """SELECT CAST(h * 100 + u AS BIGINT) AS query_id, EXISTS (SELECT 1 FROM events WHERE user_id = u AND hour(ts) = h AND event_type IN ('click', 'purchase')) AS reachable
+FROM (SELECT unnest([1, 2, 3, 4, 5, 6]) AS u), (SELECT unnest([0, 5, 13]) AS h)""")
+add("stream_static_join", lambda s, d: streams.run_once(streams.join_static(streams.edge_stream(s, d).where("event_type = 'signup'").select("event_id", F.col("user_id").alias("c_custkey")), load_table(s, d, "customer").select("c_custkey", "c_nationkey"), "c_custkey"), "rx_static"),
+    "SELECT c_custkey, event_id, c_nationkey FROM (SELECT event_id, user_id AS c_custkey FROM events WHERE event_type = 'signup') LEFT JOIN customer USING (c_custkey)")
+
+# --- workloads: TRUE and FALSE queries in equal number, as far as the graph has them
+KINDS = ["click", "view", "error", "signup", "purchase"]
+WORKLOADS = {
+    "q1": ("user_flow_2d", "click*", False),
+    "q2": ("user_flow_2d", "view·error*", True),
+    "q3": ("user_flow_2d", "signup·view*·purchase*", True),
+    "q4": ("supplier_flow_2w", "(AF+NF+RF)*", False),
+    "q5": ("turn_chain", "user·assistant·user", True),
+    "q6": ("user_flow_1d", random_sandwich(KINDS, 9), True),
+}
+
+
+def batch_of(name: str, s, d, n: int = 10, tries: int = 12):
+    view, regex, _ = WORKLOADS[name]
+    g = stored(view, s, d)
+    return g, Rounds(s).save(make_queries(g, regex, n, n, tries))
+
+
+for _w, (_v, _x, _simple) in WORKLOADS.items():
+    add(f"workload_{_w}", lambda s, d, w=_w: batch_of(w, s, d)[1].select("query_id", "expected"),
+        oracle.workload((oracle.path_reach if _simple else oracle.walk_reach)(oracle.VIEWS[_v], _x, 12, 12), _v, 10, 12))
+
+_SEEDS = (5, 9, 12)
+add("reach_q6_random", lambda s, d: (lambda g: engine.reach(random_batch(g, KINDS, _SEEDS, 6, 6), g))(stored("user_flow_1d", s, d)),
+    oracle.random_batch(oracle.VIEWS["user_flow_1d"], {i: random_sandwich(KINDS, i) for i in _SEEDS}, 6, 6))
+listed("enum_q6_random", "user_flow_1d", random_sandwich(KINDS, 5), "auto", n=20)
+reach("reach_q6_suppliers", "supplier_flow_2w", random_sandwich(FLAGS, 8), n=4, simple=True)
+reach("reach_labels_5", "supplier_flow_2w", "(" + "+".join(FLAGS[:5]) + ")*", n=6)
+for _k in (2, 3, 4, 5):
+    reach(f"reach_kinds_{_k}", "user_flow_2d", "(" + "+".join(KINDS[:_k]) + ")*", n=5)
+reach("reach_alternate", "user_flow_2d", "click*", run=lambda q, g: engine.reach(q, g, schedule="alternate"))
+reach("reach_sampled_bounded", "turn_chain", "user·assistant", simple=True, run=lambda q, g: baselines.sampled_reach(q, g, 4, 2))  # one way on at each turn: sampling misses nothing
+add("approx_diameter", lambda s, d: s.createDataFrame([(int(baselines.approx_diameter(views.fig1(s), 100)),)], "levels long"),
+    f"WITH RECURSIVE e AS ({oracle.values_view(_FIG1)}), r(s, v, n) AS (SELECT DISTINCT src, src, 0 FROM e UNION SELECT s, e.dst, n + 1 FROM r JOIN e ON e.src = r.v WHERE n < 12) SELECT CAST(max(n) AS BIGINT) AS levels FROM (SELECT min(n) AS n FROM r GROUP BY s, v)")
+
+
+def _triples(s, d):
+    """Customer to supplier by placed, contains, supplied_by: the residence-like triple of the entity graph, asked as reach."""
+    g = views.entity(s, d).stored()
+    at = views.ENTITY_BASE
+    q = s.range(1, 13).crossJoin(s.range(1, 9).withColumnRenamed("id", "t")).select((F.col("id") * 100 + F.col("t")).alias("query_id"), F.lit("placed·contains·supplied_by").alias("regex"), (F.col("id") + at["customer"]).alias("source"), (F.col("t") + at["supplier"]).alias("target"))
+    return engine.reach(q, g)
+
+
+add("reach_q5_entity", _triples,
+    """SELECT c * 100 + t AS query_id, EXISTS (SELECT 1 FROM orders JOIN lineitem x ON x.l_orderkey = o_orderkey JOIN lineitem y ON y.l_partkey = x.l_partkey WHERE o_custkey = c AND y.l_suppkey = t) AS reachable
+FROM (SELECT unnest(range(1, 13)) AS c), (SELECT unnest(range(1, 9)) AS t)""")
+# pathways on the mirrored vector graph
+_NEAR = "(" + "+".join("01234") + ")*"
+reach("reach_pathway", "vec_knn", _NEAR, n=6)
+listed("enum_pathway", "vec_knn", _NEAR, "auto", n=5, max_hops=5)
+
+# --- enumeration: limits and what ended the search, any expression, hop caps with the method chosen
+add("enum_limit_status", lambda s, d: (lambda g: paths.enumeration_status(pair_queries(g, "click*·error*", 10, 10), g, "block", 2).select("query_id", "answers", "status"))(stored("user_flow_2d", s, d)),
+    f"""WITH p AS ({oracle.path_rows(oracle.VIEWS['user_flow_2d'], 'click*·error*', 10, 10)}), a AS ({oracle.walk_reach(oracle.VIEWS['user_flow_2d'], 'click*·error*', 10, 10)})
+SELECT query_id, least(2, count(p.path)) AS answers, CASE WHEN count(p.path) >= 2 THEN 'limit' ELSE 'done' END AS status FROM a LEFT JOIN p USING (query_id) GROUP BY query_id""")
+_ORDERED = "[[lpad(p[i + 1], 20, '0'), w[i]] FOR i IN range(1, len(w) + 1)]"
+for _m in ("block", "certified", "auto"):
+    add(f"enum_first_two_{_m}", lambda s, d, m=_m: (lambda g: paths.as_rows(paths.search(pair_queries(g, "click*·error*", 8, 8), g, m, paths.Limits(2), kernel_edges=20)[0]))(stored("user_flow_2d", s, d)),
+        f"""SELECT query_id, path, word, hops FROM (SELECT *, string_split(path, '>') AS p, CASE WHEN word = '' THEN [] ELSE string_split(word, '.') END AS w FROM ({oracle.path_rows(oracle.VIEWS['user_flow_2d'], 'click*·error*', 8, 8)}))
+QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY {_ORDERED}) <= 2""")
+listed("enum_nonsandwich", "user_flow_1d", "(click·view)*", "auto", n=14)
+listed("enum_hops_default", "user_flow_2d", "click*·error*", "block", n=10, max_hops=4)
+listed("enum_conflict_static", "user_flow_2d", "click*·error*", "conflict_static", n=10)
+add("witness_path", lambda s, d: (lambda g: paths.witness(pair_queries(g, "view·click*", 8, 8), g))(stored("user_flow_1d", s, d)), oracle.witness(oracle.VIEWS["user_flow_1d"], "view·click*", 8, 8))
+
+# --- pairs of the other families, and the prior method beside them, over all sources
+for _n, _v, _x, _simple in (("q3", "user_flow_1d", "signup·view*·purchase*", True), ("q4", "user_flow_1d", "(click+error)*", False), ("q5", "turn_chain", "user·assistant·user", True)):
+    all_pairs(f"pairs_{_n}_all", _v, _x, _simple)
+    all_pairs(f"pairs_baseline_{_n}_all", _v, _x, _simple, lambda g, x: baselines.pairs_baseline(g, x, max_hops=10**9))
+
+# --- expressions, helpers, sources and sinks, the SQL face
+_SIMPLE = {"a·b+a·c": "(a·(b+c))", "(a*+b*)*": "((a+b))*", "a*·a*·b": "((a)*·b)", "(ε+a)*": "(a)*", "a·c+b·c": "((a+b)·c)"}
+add("simplified", lambda s, d: s.createDataFrame([(x, str(simplify(parse_regex(x)))) for x in _SIMPLE], "regex string, simple string"),
+    "SELECT * FROM (VALUES " + ", ".join(f"('{a}', '{b}')" for a, b in _SIMPLE.items()) + ") AS x(regex, simple)")
+_E = f"WITH e AS ({oracle.VIEWS['user_flow_2d']})"
+add("graph_degrees", lambda s, d: views.user_flow_2d(s, d).degrees(), f"{_E} SELECT src AS v, label, count(*) AS degree FROM e GROUP BY ALL")
+add("graph_dictionary", lambda s, d: views.entity(s, d).dictionary(), f"SELECT label, row_number() OVER (ORDER BY label) AS label_id FROM (SELECT DISTINCT label FROM ({oracle.VIEWS['entity']}))")
+add("graph_without", lambda s, d: (lambda g: g.without(g.vertices().where("v % 3 = 0")).edges)(views.user_flow_2d(s, d)), f"{_E} SELECT src, label, dst FROM e WHERE src % 3 <> 0 AND dst % 3 <> 0")
+add("graph_inverse_labels", lambda s, d: views.user_flow_2d(s, d).inverse_labels().edges.groupBy("label").agg(F.count("*").alias("n")), f"{_E} SELECT label, count(*) AS n FROM (SELECT label FROM e UNION ALL SELECT '^' || label FROM e) GROUP BY label")
+reach("reach_hinted", "user_flow_2d", "click*", run=lambda q, g: engine.reach(q, type(g)(g.edges.hint("shuffle_hash"))))
+add("join_hints", lambda s, d: (lambda e: e.alias("x").join(e.hint("shuffle_hash").alias("y"), F.expr("x.dst = y.src")).join(e.hint("merge").alias("z"), F.expr("y.dst = z.src")).groupBy("x.label").agg(F.count("*").alias("n")))(views.user_flow_2d(s, d).edges),
+    f"{_E} SELECT x.label, count(*) AS n FROM e x JOIN e y ON x.dst = y.src JOIN e z ON y.dst = z.src GROUP BY x.label")
+add("argmin_edges", lambda s, d: views.part_flow(s, d).edges.groupBy("src").agg(F.min_by("dst", F.struct("label", "dst")).alias("first_dst"), F.bool_or(F.col("label") == "R").alias("returned"), F.size(F.collect_set("label")).cast("long").alias("labels")),
+    f"SELECT src, arg_min(dst, label || lpad(CAST(dst AS VARCHAR), 20, '0')) AS first_dst, bool_or(label = 'R') AS returned, count(DISTINCT label) AS labels FROM ({oracle.VIEWS['part_flow']}) GROUP BY src")
+add("moving_rate", lambda s, d: load_table(s, d, "events").select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)).alias("last_hour")),
+    "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 HOUR PRECEDING AND CURRENT ROW) AS last_hour FROM events")
+
+
+def _sql_recursion(s, d):
+    """Walks of at most three clicks by SQL recursion: for small cases, its levels and rows are capped by Spark."""
+    views.user_flow_1d(s, d).stored().edges.createOrReplaceTempView("rx_day_edges")
+    return s.sql("""WITH RECURSIVE w(src, dst, n) AS (SELECT src, dst, 1 FROM rx_day_edges WHERE label = 'click'
+      UNION ALL SELECT w.src, e.dst, n + 1 FROM w JOIN rx_day_edges e ON e.src = w.dst WHERE e.label = 'click' AND n < 3) SELECT DISTINCT src, dst FROM w""")
+
+
+add("sql_recursion", _sql_recursion, f"""WITH RECURSIVE e AS ({oracle.VIEWS['user_flow_1d']}), w(src, dst, n) AS (SELECT src, dst, 1 FROM e WHERE label = 'click'
+  UNION ALL SELECT w.src, e.dst, n + 1 FROM w JOIN e ON e.src = w.dst WHERE e.label = 'click' AND n < 3) SELECT DISTINCT src, dst FROM w""")
+
+
+def _table_function(s, d):
+    """The table function over the edges of each conversation: one small array a row."""
+    register(s)
+    e = views.turn_chain(s, d).edges.groupBy(F.floor(F.col("src") / 1000).alias("conv")).agg(F.collect_list(F.struct("src", "label", "dst")).alias("edges"), F.min("src").alias("first"))
+    e.createOrReplaceTempView("rx_conversations")
+    return s.sql("SELECT first AS source, r.target, CAST(r.hops AS BIGINT) AS hops FROM rx_conversations, LATERAL rx_reach(edges, '(user·assistant)*', first) r")
+
+
+add("udtf_reach", _table_function, f"""WITH RECURSIVE e AS MATERIALIZED ({oracle.VIEWS['turn_chain']}), q AS (SELECT min(src) AS source FROM e GROUP BY src // 1000), {oracle.automaton('(user·assistant)*')},
+r AS (SELECT source, source AS v, 0 AS a, 0 AS n FROM q UNION SELECT r.source, e.dst, m.b, n + 1 FROM r JOIN m ON m.a = r.a JOIN e ON e.src = r.v AND e.label = m.label)
+SELECT source, v AS target, CAST(min(n) AS BIGINT) AS hops FROM r JOIN f ON f.a = r.a GROUP BY source, v""")
+add("must_pass", lambda s, d: (lambda g: paths.search(pair_queries(g, "click*·error*", 8, 8), g, "block")[0].groupBy("query_id").agg(must_pass(F.col("vertices")).alias("m")).select("query_id", F.array_join(F.array_sort(F.transform("m", lambda v: v.cast("string"))), ",").alias("on_every_path")))(stored("user_flow_2d", s, d)),
+    f"""WITH p AS (SELECT query_id, unnest(string_split(path, '>')) AS v, count(*) OVER (PARTITION BY query_id) AS n FROM ({oracle.path_rows(oracle.VIEWS['user_flow_2d'], 'click*·error*', 8, 8)})),
+k AS (SELECT query_id, count(*) AS n FROM ({oracle.path_rows(oracle.VIEWS['user_flow_2d'], 'click*·error*', 8, 8)}) GROUP BY query_id)
+SELECT query_id, string_agg(v, ',' ORDER BY v) AS on_every_path FROM (SELECT p.query_id, v FROM p JOIN k ON k.query_id = p.query_id GROUP BY p.query_id, v, k.n HAVING count(*) = k.n) GROUP BY query_id""")
+add("simple_answers", lambda s, d: (lambda g: paths.search(pair_queries(g, "(click+error)*", 6, 6), g, "block")[0].select("query_id", is_simple(F.col("vertices")).alias("simple")).groupBy("query_id").agg(F.min("simple").alias("all_simple")))(stored("user_flow_1d", s, d)),
+    f"SELECT query_id, TRUE AS all_simple FROM ({oracle.path_rows(oracle.VIEWS['user_flow_1d'], '(click+error)*', 6, 6)}) GROUP BY query_id")
+
+
+def _facade(s, d):
+    views.user_flow_1d(s, d).edges.createOrReplaceTempView("rx_day")
+    return path_query(s, "pairs", "rx_day", "signup·view*")
+
+
+add("sql_facade_pairs", _facade, oracle.pairs(oracle.VIEWS["user_flow_1d"], "signup·view*", True))
+
+
+def _round_trip(fmt: str):
+    def run(s, d):
+        """Edges written and read again in a format, queries and answers too."""
+        root = Rounds(s).root
+        g = views.user_flow_1d(s, d)
+        writer = g.edges.write.mode("overwrite")
+        (writer.option("header", True) if fmt == "csv" else writer).format(fmt).save(f"{root}/edges")
+        back = read_edges(s, f"{root}/edges", fmt).stored()
+        write_queries(pair_queries(back, "click*", 6, 6).withColumn("family", F.lit("Q1")), f"{root}/queries")
+        q = read_queries(s, f"{root}/queries")
+        write_paths(engine.reach(q, back), f"{root}/answers", "orc")
+        return s.read.orc(f"{root}/answers")
+
+    return run
+
+
+for _f in ("csv", "json", "orc", "parquet"):
+    add(f"round_trip_{_f}", _round_trip(_f), oracle.walk_reach(oracle.VIEWS["user_flow_1d"], "click*", 6, 6))
+add("rows_matched", lambda s, d: match_rows(load_table(s, d, "conversations").groupBy("conv_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("turn", "role"))), lambda x: x["role"]).alias("w")).withColumn("regex", F.lit("system?·(user·assistant)*")), "w", "regex").select("conv_id", "matches"),
+    ORACLE_SQL["rx_match_words"])
+
 # --- measures: rows only
 add("sampled_reach", lambda s, d: (lambda g: baselines.sampled_reach(pair_queries(g, "click*", 6, 6), g, 8, 6))(stored("user_flow_2d", s, d)))
-add("measures_reach", lambda s, d: (lambda g: measures.reach_measures(g, pair_queries(g, "(click+error)*", 6, 6), "Q4", 4))(stored("user_flow_2d", s, d)))
-add("measures_visits", lambda s, d: (lambda g: measures.enumeration_measures(g, pair_queries(g, "click*·error*", 6, 6), "Q4", 200))(stored("user_flow_2d", s, d)))
-add("measures_label_sweep", lambda s, d: measures.label_sweep(views.supplier_flow_2w(s, d), FLAGS[:4], 4, 4))
-add("measures_scale_sweep", lambda s, d: measures.scale_sweep(views.part_flow_q(s, d), "A*", (50, 100), 4, 4))
+for _w in WORKLOADS:
+    add(f"measures_reach_{_w}", lambda s, d, w=_w: (lambda x: measures.reach_measures(x[0], x[1], w.upper(), 4))(batch_of(w, s, d, 6, 8)))
+for _w, _v, _x in (("q1", "user_flow_2d", "click*"), ("q2", "user_flow_2d", "view·error*"), ("q3", "user_flow_2d", "signup·view*·purchase*"), ("q4", "user_flow_1d", "(click+error)*"), ("q6", "user_flow_1d", random_sandwich(KINDS, 5))):
+    add(f"measures_enum_{_w}", lambda s, d, w=_w, v=_v, x=_x: (lambda g: measures.enumeration_measures(g, pair_queries(g, x, 8, 8), w.upper(), 1000, budget=200_000))(stored(v, s, d)))
+add("measures_minute", lambda s, d: (lambda g: measures.enumeration_measures(g, pair_queries(g, "(click+error)*", 3, 3), "closed", None, ("block", "deviation"), deadline=2.0))(stored("user_flow_2d", s, d)))
+for _w, _v, _x in (("q1", "user_flow_1d", "click*"), ("q2", "user_flow_1d", "view·error*"), ("q3", "user_flow_1d", "signup·view*·purchase*"), ("q5", "turn_chain", "user·assistant·user")):
+    add(f"measures_pairs_{_w}", lambda s, d, w=_w, v=_v, x=_x: measures.pair_measures(stored(v, s, d), w.upper(), x))
+add("measures_label_sweep", lambda s, d: measures.label_sweep(stored("supplier_flow_2w", s, d), FLAGS, 4, 4))
+add("measures_scale_sweep", lambda s, d: measures.scale_sweep(stored("part_flow_q", s, d), "A*", sources=4, targets=4))
 add("measures_memory", lambda s, d: (lambda g: measures.extra_memory(g, pair_queries(g, "view·click*", 4, 4), 4))(stored("user_flow_1d", s, d)))
+add("measures_spark", lambda s, d: (lambda g: measures.spark_counters(s, lambda: engine.reach(pair_queries(g, "view·click*", 4, 4), g)))(stored("user_flow_1d", s, d)))

@@ -17,9 +17,9 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def edge_set(df: DataFrame) -> DataFrame:
-    """(src, label, dst) as a set, without self-loops: they never lie on a simple path."""
+    """(src, label, dst) as a set, without self-loops and rows with a null: they never lie on a simple path."""
     cols = [F.col("src").cast("long").alias("src"), F.col("label").cast("string").alias("label"), F.col("dst").cast("long").alias("dst")]
-    return df.select(*cols).where("src <> dst").distinct()
+    return df.select(*cols).where("src <> dst AND label IS NOT NULL").distinct()
 
 
 @dataclass(frozen=True)
@@ -74,9 +74,11 @@ class EdgeGraph:
         return self.edges.select("label").distinct().select("label", F.dense_rank().over(_by_label()).cast("long").alias("label_id"))
 
     def save(self, path: str, table: str, buckets: int = 64) -> None:
-        """Parquet partitioned by label; and a table bucketed by src, so that rounds join without a shuffle of the edges."""
+        """Parquet partitioned by label; tables bucketed by src and, as `table`_by_dst, by dst, so that joins on either end of
+        an edge leave the edges where they are."""
         self.edges.write.partitionBy("label").mode("overwrite").parquet(path)
-        self.edges.write.bucketBy(buckets, "src").sortBy("src").mode("overwrite").saveAsTable(table)
+        for end, name in (("src", table), ("dst", f"{table}_by_dst")):
+            self.edges.write.bucketBy(buckets, end).sortBy(end).mode("overwrite").saveAsTable(name)
 
 
 def _by_label():
@@ -101,5 +103,12 @@ def read_queries(spark: SparkSession, path: str, fmt: str = "json") -> DataFrame
     return spark.read.schema("query_id BIGINT, family STRING, regex STRING, source BIGINT, target BIGINT").format(fmt).load(path)
 
 
+def write_queries(df: DataFrame, path: str, fmt: str = "json") -> None:
+    df.select("query_id", "family", "regex", "source", "target").write.mode("overwrite").format(fmt).save(path)
+
+
 def write_paths(df: DataFrame, path: str, fmt: str = "parquet") -> None:
+    """Answers as files; text has a line `query_id path` each."""
+    if fmt == "text":
+        df = df.select(F.concat_ws("\t", F.col("query_id").cast("string"), "path").alias("value"))
     df.write.mode("overwrite").format(fmt).save(path)

@@ -19,12 +19,13 @@ def edge_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(EVENTS).option("pathGlobFilter", "events*").parquet(sf_dir)
 
 
-def run_once(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there, into a table of the session: for replays and tests."""
+def run_once(stream: DataFrame, name: str) -> DataFrame:
+    """Runs a stream over what is there into files of the shared folder: for replays and tests."""
     spark = stream.sparkSession
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{Rounds(spark).root}/{name}").trigger(availableNow=True).start()
+    root = Rounds(spark).root
+    q = stream.writeStream.format("parquet").queryName(name).outputMode("append").option("path", f"{root}/{name}").option("checkpointLocation", f"{root}/{name}-checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{root}/{name}")
 
 
 def label_windows(stream: DataFrame, kind: str = "tumbling", size: str = "1 hour", slide: str = "30 minutes", gap: str = "6 hours", delay: str = "10 minutes") -> DataFrame:
@@ -40,22 +41,33 @@ def dedup_edges(stream: DataFrame, delay: str = "1 day", keys=("user_id", "event
     return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(list(keys))
 
 
-def match_words(stream: DataFrame, regex: str, delay: str = "10 minutes") -> DataFrame:
-    """(user_id, event_id): events at which a user's labels so far spell a word; the automaton's state is kept by user."""
+def match_words(stream: DataFrame, regex: str) -> DataFrame:
+    """(user_id, event_id): events at which a user's labels so far spell a word; the automaton's state is kept by user.
+
+    Order is that of arrival: inside a micro-batch events are put in order of (ts, event_id), and an event older than one of an
+    earlier micro-batch is left out, as it could only change what was already told. Give it sources in order of time.
+    """
     dfa = compile_dfa(parse_regex(regex))
 
     def run(key, frames, state):
-        at = state.get[0] if state.exists else 0
+        at, seen = state.get if state.exists else (0, None)
         step, rows = dfa.step(), []
         pdf = pd.concat(list(frames)).sort_values(["ts", "event_id"])
-        for event_id, label in zip(pdf.event_id, pdf.event_type, strict=True):
+        for ts, event_id, label in zip(pdf.ts, pdf.event_id, pdf.event_type, strict=True):
+            if seen is not None and ts.value < seen:
+                continue
             at = step.get((at, label), -1) if at >= 0 else -1
             if at in dfa.finals:
                 rows.append((key[0], event_id))
-        state.update((at,))
+        state.update((at, max(seen or 0, int(pdf.ts.iloc[-1].value))))
         yield pd.DataFrame(rows, columns=["user_id", "event_id"])
 
-    return stream.groupBy("user_id").applyInPandasWithState(run, "user_id long, event_id long", "at int", "append", "NoTimeout")
+    return stream.groupBy("user_id").applyInPandasWithState(run, "user_id long, event_id long", "at int, seen long", "append", "NoTimeout")
+
+
+def join_static(stream: DataFrame, table: DataFrame, key: str) -> DataFrame:
+    """Each event with the columns of a static table of the same key; events without a partner stay."""
+    return stream.join(table, key, "left")
 
 
 def join_stream(left: DataFrame, right: DataFrame, bound: str = "10 minutes") -> DataFrame:
@@ -88,6 +100,11 @@ class StandingReach:
                 return
             self.visited, own = self.visited.unionByName(front), self.edges
 
+    def follow(self, stream: DataFrame) -> None:
+        """Takes in a stream of edges (src, label, dst), micro-batch by micro-batch, until what is there has been read."""
+        q = stream.writeStream.foreachBatch(self.add).option("checkpointLocation", f"{self.rounds.root}/checkpoint").trigger(availableNow=True).start()
+        q.awaitTermination()
+
     def answers(self) -> DataFrame:
         hit = self.visited.join(self.t.finals, ["rx", "a"], "left_semi").join(self.goals, ["sub", "v"], "left_semi")
         got = hit.select("sub").distinct().withColumn("hit", F.lit(True))

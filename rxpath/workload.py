@@ -59,5 +59,14 @@ def make_queries(graph: EdgeGraph, regex: str, n_true: int, n_false: int, tries:
 
     q = pair_queries(graph, regex, tries, tries)
     known = q.join(reach(q, graph), "query_id").withColumnRenamed("reachable", "expected")
-    part = lambda yes, n: known.where(F.col("expected") == yes).orderBy(F.md5(F.col("query_id").cast("string"))).limit(n)
+    part = lambda yes, n: known.where(F.col("expected") == yes).orderBy(F.md5(F.col("query_id").cast("string")), "query_id").limit(n)
     return part(True, n_true).unionByName(part(False, n_false))
+
+
+def random_batch(graph: EdgeGraph, alphabet: list[str], seeds: tuple[int, ...], sources: int, targets: int) -> DataFrame:
+    """Q6: one random expression for each seed, over the same sources and targets; query ids start at seed * 10**13."""
+    out = None
+    for seed in seeds:
+        q = pair_queries(graph, random_sandwich(alphabet, seed), sources, targets).withColumn("query_id", F.col("query_id") + seed * 10**13)
+        out = q if out is None else out.unionByName(q)
+    return out
