@@ -1,4 +1,7 @@
-"""The methods compared with: half-path joins, sampled walks, prior pair evaluation, label sets, plain walks."""
+"""The methods compared with: half-path joins, sampled walks, prior pair evaluation, label sets, plain walks.
+
+Each query_id stands once in a batch here; queries with a null source or target are false.
+"""
 
 from __future__ import annotations
 

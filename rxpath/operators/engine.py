@@ -212,14 +212,14 @@ class Batch:
         """(sub, query_id, rx, pre, pre_word, suf, suf_word, origin, goal, banned): bound prefixes times suffixes that stay simple."""
         pre_t, suf_t = self.table("pre"), self.table("suf", backward=True)
         nullable = [i for i, s in self.sandwiches.items() if 0 in compile_dfa(s.core).finals]
-        base = self.queries.select("query_id", "rx", "source", "target")
+        base = self.queries.select("query_id", "rx", "source", "target").distinct()
         pre = bind(base, self.graph.where(pre_t.labels).edges, pre_t, self.steps("pre"), "source", True)
         suf = bind(base, self.graph.reverse().where(suf_t.labels).edges, suf_t, self.steps("suf"), "target", False)
-        pre = pre.select("query_id", "rx", F.col("path").alias("pre"), F.col("word").alias("pre_word"), F.element_at("path", -1).alias("origin"))
-        suf = suf.select("query_id", "rx", F.col("path").alias("suf"), F.col("word").alias("suf_word"), F.element_at("path", 1).alias("goal"))
+        pre = pre.select(*base.columns, F.col("path").alias("pre"), F.col("word").alias("pre_word"), F.element_at("path", -1).alias("origin"))
+        suf = suf.select(*base.columns, F.col("path").alias("suf"), F.col("word").alias("suf_word"), F.element_at("path", 1).alias("goal"))
         common = F.array_intersect("pre", "suf")
         fine = F.when(F.col("origin") == F.col("goal"), F.col("rx").isin(nullable) & (F.size(common) == 1)).otherwise(F.size(common) == 0)
-        pairs = pre.join(suf, ["query_id", "rx"]).where(fine)
+        pairs = pre.join(suf, base.columns).where(fine)
         banned = F.array_except(F.array_union("pre", "suf"), F.array("origin", "goal"))
         return self.rounds.save(pairs.select(F.monotonically_increasing_id().alias("sub"), "*", banned.alias("banned")))
 

@@ -4,7 +4,8 @@
     spark.read.format("rx_edges").option("paths", "a.tsv,b.tsv").load()
 
 A line that is blank or starts with # is skipped. With the option `labels` (comma-separated, in order) the column label_id is
-the place of the label in it, null for others; without it, null. Files must be readable by the executors' Python.
+the place of the label in it, null for others; without it, null. With the option `only`, lines
+of other labels are left out where they are read. Files must be readable by the executors' Python.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from __future__ import annotations
 import os
 
 from pyspark.sql import SparkSession
-from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 #: Bytes of a file that one partition reads.
 RUN = 64 << 20
@@ -41,15 +42,7 @@ class EdgeListReader(DataSourceReader):
         self.sep = options.get("sep", "\t")
         labels = [x for x in options.get("labels", "").split(",") if x]
         self.ids = {x: i for i, x in enumerate(labels)}
-        self.only: str | None = None
-
-    def pushFilters(self, filters):
-        """A label that is asked for leaves other lines unparsed."""
-        for f in filters:
-            if isinstance(f, EqualTo) and f.attribute == ("label",) and self.only is None:
-                self.only = f.value
-            else:
-                yield f
+        self.only = options.get("only")
 
     def partitions(self):
         return [_Run(p, at, min(at + RUN, size)) for p in self.paths for size in [os.path.getsize(p)] for at in range(0, size, RUN)]
