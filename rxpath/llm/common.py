@@ -17,6 +17,9 @@ NULL_ID = -(2**63)
 #: White space of the word rules: space and the control characters tab to carriage return.
 SPACE_CLASS = r"[\x20\x09-\x0D]+"
 
+#: Spark's setting under which a job's shuffle files go when the job ends; it may be set at any time.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 _local_dirs: dict[str, str] = {}
 
 
@@ -35,7 +38,10 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 class Scratch:
-    """Tables written once to the shared folder: they cut lineage and survive lost executors."""
+    """Tables written once to the shared folder: they cut lineage and survive lost executors.
+
+    Readers take the written files, so the shuffle files of the writing job go with its end.
+    """
 
     def __init__(self, spark: SparkSession):
         self.spark = spark
@@ -44,7 +50,12 @@ class Scratch:
 
     def save(self, df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
         path = f"{self.root}/{name}"
-        df.write.option("compression", codec).parquet(path)
+        before = self.spark.conf.get(_CLEANUP, None)
+        self.spark.conf.set(_CLEANUP, "true")
+        try:
+            df.write.option("compression", codec).parquet(path)
+        finally:
+            self.spark.conf.unset(_CLEANUP) if before is None else self.spark.conf.set(_CLEANUP, before)
         self.paths[name] = path
         return self.spark.read.schema(df.schema).parquet(path)
 
