@@ -101,3 +101,15 @@ def test_memory_counts_halves_without_answers(spark):
     # forward halves 0, 0>1, 0>1>2; backward halves 21, 21<20 in the one accepting state; partial paths of 0 to 4 hops
     assert got["path_pair", "rows"] == 5 and got["path_pair", "bytes"] == 8 * (1 + 2 + 3 + 1 + 2)
     assert got["exhaustive", "rows"] == 5 and got["exhaustive", "bytes"] == 8 * (1 + 2 + 3 + 4 + 5)
+
+
+@pytest.mark.parametrize("name", ["reach_witness_len", "shortest_len"])
+def test_lengths_beyond_thirty_hops(spark, tmp_path, name):
+    """A line of 36 users: the SQL counts walks of 30 hops at most, the uncapped form all of them."""
+    duckdb.sql(f"COPY (SELECT i AS event_id, TIMESTAMP '2024-01-01' + INTERVAL 1 MINUTE * i AS ts, i AS user_id, 'click' AS event_type FROM range(36) x(i)) TO '{tmp_path}/events.parquet'")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    want = sorted(con.sql(registered.ORACLE_SQL[name]).fetchall())
+    assert sorted(map(tuple, registered.QUERIES[name](spark, str(tmp_path)).collect())) == want
+    whole = sorted(map(tuple, registered.QUERIES[f"{name}_uncapped"](spark, str(tmp_path)).collect()))
+    assert set(want) < set(whole) and max(n for _, n in whole) > 30
