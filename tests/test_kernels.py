@@ -1,6 +1,7 @@
 """Enumeration kernels against each other on random product graphs, and the cases that once lost paths."""
 
 import random
+import time
 from collections import defaultdict
 
 import pytest
@@ -95,6 +96,37 @@ def test_answers_come_in_order():
             assert Search(adj, 0, n - 1, finals, limit=2).run(method) == found[:2]
 
 
+@pytest.mark.parametrize("text", ["a*", "(a+b)*", "a*·b*"])
+def test_certified_kernel(text):
+    """Only states with a way on are entered: the answers of exhaustive search, in its order, also under hop caps."""
+    r = random.Random(text + "certified")
+    for _ in range(300):
+        n = r.randint(3, 8)
+        edges = sorted({(u, r.choice("ab"), v) for u, v in ((r.randrange(n), r.randrange(n)) for _ in range(r.randint(4, 26))) if u != v})
+        adj, finals = product(edges, text, n - 1)
+        for nxt in adj.values():
+            nxt.sort(key=lambda e: (e[1], e[0], e[2]))
+        for cap in (None, 2, 4):
+            s = Search(adj, 0, n - 1, finals, max_hops=cap)
+            want = Search(adj, 0, n - 1, finals, max_hops=cap).run("exhaustive")
+            assert s.run("certified") == want and s.visits <= 1 + sum(len(w) for _, w in want)
+
+
+@pytest.mark.parametrize("method", ["conflict", "conflict_static", "deviation", "certified"])
+def test_long_lines(method):
+    """Three diamonds on a line of 1,200 edges, eight answers: kernels take a line's vertices once, not once for each answer or set."""
+    edges, at = [], 0
+    for k in range(1200):
+        edges.append((at, "a", at + 1))
+        if k % 400 == 0:
+            edges += [(at, "a", 10_000 + k), (10_000 + k, "a", at + 1)]
+        at += 1
+    adj, finals = product(edges, "a*", at)
+    began = time.monotonic()
+    assert len(Search(adj, 0, at, finals).run(method)) == 8
+    assert time.monotonic() - began < 10
+
+
 def test_statuses():
     adj, finals = product([(u, "a", v) for u in range(9) for v in range(9) if u != v], "a*", 8)
     ended = lambda **more: (lambda s: (list(s.answers("block")), s.status))(Search(adj, 0, 8, finals, **more))
