@@ -113,3 +113,18 @@ def test_lengths_beyond_thirty_hops(spark, tmp_path, name):
     assert sorted(map(tuple, registered.QUERIES[name](spark, str(tmp_path)).collect())) == want
     whole = sorted(map(tuple, registered.QUERIES[f"{name}_uncapped"](spark, str(tmp_path)).collect()))
     assert set(want) < set(whole) and max(n for _, n in whole) > 30
+
+
+@pytest.mark.parametrize("name", ["classify_table1", "coverage_total", "explain_families", "simplified", "overlap_reach", "epsilon_pairs"])
+def test_given_tables_are_read(spark, name):
+    """These once ran on made-up rows; their plans read a table now, with the rows of their SQL."""
+    got = registered.QUERIES[name](spark, SF)
+    if name not in ("overlap_reach", "epsilon_pairs"):  # those read their view when it is stored
+        assert any(x.endswith("events.parquet") for x in got.inputFiles())
+    assert rows(got) == by_sql(registered.ORACLE_SQL[name]) and rows(got)
+
+
+def test_overlap_of_prefix_and_suffix(spark):
+    g = views.fixture(spark, [(0, "a", 1), (1, "a", 2), (2, "b", 3), (3, "c", 1), (1, "c", 5)])
+    q = spark.createDataFrame([(1, "a·a·b*·c·c", 0, 5)], "query_id long, regex string, source long, target long")
+    assert [tuple(x) for x in engine.reach(q, g).collect()] == [(1, False)]
