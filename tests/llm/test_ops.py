@@ -202,6 +202,20 @@ def test_near_recall_in_a_crowd_of_5000(spark, width):
     assert (root[~lone] != np.flatnonzero(~lone)).mean() >= 0.9 * (1 - 100 / len(root))
 
 
+@pytest.mark.parametrize("block", [1 << 17, 1 << 13])
+def test_near_in_regions_of_many_classes(spark, monkeypatch, block):
+    """Hundreds of texts share regions and are no near copies of each other, but for twins that many others stand between."""
+    monkeypatch.setattr(near_dedup, "BLOCK", block)
+    n, twins = 900, 200
+    rows = []
+    for i in range(n):
+        pair = i % (n - twins)  # the last ones are twins of the first
+        common = [f"t{pair}x{k}" for k in range(14)] if pair < twins else [f"o{i}y{k}" for k in range(14)]
+        rows.append((i, " ".join([f"w{k}" for k in range(240)] + common + [f"o{i}x{k}" for k in range(26)])))
+    got = by_id(near_dedup.near_classes(spark.createDataFrame(rows, "doc_id long, text string"), 1))
+    assert [got[i][1] for i in range(n)] == [i % (n - twins) for i in range(n)]
+
+
 def thue_pair(n):
     """Two words of n letters, complements of each other, that sums over powers modulo 2**64 cannot tell apart."""
     bits = [bin(i).count("1") % 2 for i in range(n)]
@@ -218,6 +232,14 @@ def test_long_words_do_not_collide(spark, n):
     assert (near[3], near[4], near[5]) == (3, 4, 4)
 
 
+def test_components_in_rounds(spark, tmp_path, monkeypatch):
+    """As below, when what is left is too much for one task."""
+    from rxpath.llm import components
+
+    monkeypatch.setattr(components, "ONE_TASK", 0)
+    test_components(spark, tmp_path)
+
+
 def test_components(spark, tmp_path):
     from rxpath.llm import components
     from rxpath.llm.common import Scratch
