@@ -133,3 +133,16 @@ def test_sinks_facade_and_release(spark, tmp_path):
     assert fs.exists(there())
     scratch.release(spark)
     assert not fs.exists(there())
+
+
+def test_nearest_vectors_without_a_join_of_all(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(views, "KNN_BLOCK", 64)
+    r = random.Random(3)
+    rows = [(i, [r.gauss(0, 1) for _ in range(6)], i % 4) for i in range(300)]
+    rows += [(300 + i, rows[i % 5][1], 1) for i in range(20)]  # ties
+    rows += [(400, None, 1), (401, [1.0, None, 0.0, 0.0, 0.0, 0.0], 2), (402, [1.0, 2.0], 0), (403, [2.0, 4.1], 0), (404, [float("nan")] * 6, 1)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    g = views.vec_knn(spark, f"file://{tmp_path}")
+    assert "Cartesian" not in (plan := g.edges._jdf.queryExecution().optimizedPlan().toString()) and "src#" in plan and "arrow" in plan.lower()
+    v = spark.read.parquet(f"file://{tmp_path}/embeddings.parquet").select("vec_id", F.col("embedding").cast("array<double>").alias("e"), F.col("label").cast("string").alias("label"))
+    assert {tuple(x) for x in g.edges.collect()} == {tuple(x) for x in views._nearest(v, None, 3).edges.collect()}
