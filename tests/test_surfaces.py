@@ -135,6 +135,22 @@ def test_sinks_facade_and_release(spark, tmp_path):
     assert not fs.exists(there())
 
 
+def test_walks_from_one_source_share_a_closure(spark, monkeypatch):
+    seeds = []
+    own = baselines.closure
+    monkeypatch.setattr(baselines, "closure", lambda rounds, s, *a, **k: (seeds.append(s.count()), own(rounds, s, *a, **k))[1])
+    ask = [(i, "0*·1*" if i % 2 else "0*", i % 3, i % 8) for i in range(48)] + [(90, "0*", None, 3), (91, "0*", 0, None), (92, "0*", 0, 0)]
+    edges = {(r.src, r.label, r.dst) for r in views.fig1(spark).edges.collect()}
+    got = {r.query_id: r.reachable for r in baselines.walk_reach(spark.createDataFrame(ask, ASK), views.fig1(spark)).collect()}
+    for i, x, a, b in ask:
+        seen = todo = {(a, 0)}
+        while todo:
+            todo = {(w, max(k, int(y))) for v, k in todo for u, y, w in edges if u == v and int(y) >= k and (y == "0" or "1" in x)} - seen
+            seen = seen | todo
+        assert got[i] == (a is not None and b is not None and any(v == b for v, _ in seen)), (i, x, a, b)
+    assert seeds == [7]  # three sources and a null one under two expressions
+
+
 def test_nearest_vectors_without_a_join_of_all(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(views, "KNN_BLOCK", 64)
     r = random.Random(3)
