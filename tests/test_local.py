@@ -40,3 +40,11 @@ def test_same_as_rounds(spark, graph, monkeypatch):
         found["pairs"].append(sorted(map(tuple, pairs(small, "a·b*").collect())))
         found["states"].append(sorted(map(tuple, engine.candidates(q, small).collect())))
     assert all(a == b and a for a, b in found.values())
+
+
+def test_vertex_identity_does_not_list_labels(spark):
+    """Two vertex sequences, 2^30 label sequences: the budget ends a search that lists the labels before it meets the second."""
+    ladder = [(i, x, i + 1) for i in range(30) for x in "ab"] + [(0, "a", 100), (100, "b", 30)]
+    q = spark.createDataFrame([(1, "(a+b)*", 0, 30)], "query_id long, regex string, source long, target long")
+    got = paths.enumerate_paths(q, views.fixture(spark, ladder), "block", None, None, "vertices", budget=10_000).collect()
+    assert {x.path for x in got} == {">".join(map(str, range(31))), "0>100>30"} and len(got) == 2

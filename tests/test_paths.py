@@ -7,7 +7,7 @@ import duckdb
 import pytest
 
 from rxpath import queries as registered
-from rxpath.operators import baselines, engine, paths
+from rxpath.operators import baselines, engine, local, paths
 from rxpath.operators.pairs import pairs
 from rxpath.plans.automaton import compile_dfa
 from rxpath.plans.regex import parse_regex
@@ -85,3 +85,12 @@ def test_against_sql(spark, name):
     assert sorted(want.columns) == cols
     at = [want.columns.index(c) for c in cols]
     assert sorted(str(tuple(x[c] for c in cols)) for x in got.collect()) == sorted(str(tuple(x[i] for i in at)) for x in want.fetchall())
+
+
+def test_vertex_identity(graph, asked, monkeypatch):
+    truth = {(q, ">".join(map(str, p))) for q, found in TRUTH.items() for p, _ in found}
+    assert {(x.query_id, x.path) for x in paths.enumerate_paths(asked, graph, "block", None, None, "vertices").collect()} == truth
+    first = {(q, ">".join(map(str, p))) for q, found in TRUTH.items() for p in sorted({p for p, _ in found})[:2]}
+    for most in (local.LOCAL_EDGES, 1):
+        monkeypatch.setattr(local, "LOCAL_EDGES", most)
+        assert {(x.query_id, x.path) for x in paths.enumerate_paths(asked, graph, "certified", 2, None, "vertices").collect()} == first
