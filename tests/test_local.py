@@ -48,3 +48,17 @@ def test_vertex_identity_does_not_list_labels(spark):
     q = spark.createDataFrame([(1, "(a+b)*", 0, 30)], "query_id long, regex string, source long, target long")
     got = paths.enumerate_paths(q, views.fixture(spark, ladder), "block", None, None, "vertices", budget=10_000).collect()
     assert {x.path for x in got} == {">".join(map(str, range(31))), "0>100>30"} and len(got) == 2
+
+
+def counted(spark, run):
+    return {x.metric: x.value for x in measures.spark_counters(spark, run).collect()}
+
+
+def test_short_searches_take_few_tasks(spark, graph):
+    q = spark.createDataFrame(ASK, "query_id long, regex string, source long, target long")
+    spark.conf.set("spark.sql.shuffle.partitions", "400")
+    try:
+        tasks = counted(spark, lambda: paths.enumerate_paths(q, graph, "exhaustive"))["tasks"]
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", "4")
+    assert tasks < 300  # a task for each of 400 partitions, whether it had a sub-query or not
