@@ -62,3 +62,10 @@ def test_short_searches_take_few_tasks(spark, graph):
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", "4")
     assert tasks < 300  # a task for each of 400 partitions, whether it had a sub-query or not
+
+
+def test_measured_methods_share_preparation(spark, graph):
+    q = spark.createDataFrame(ASK, "query_id long, regex string, source long, target long")
+    methods = ("exhaustive", "conflict", "block", "deviation")
+    one, four = (counted(spark, lambda n=n: measures.enumeration_measures(graph, q, "Q", 10, methods[:n]))["jobs"] for n in (1, 4))
+    assert four < 2.5 * one  # binding and broadcast once, not for each method
