@@ -8,6 +8,7 @@ from rxpath import measures
 from rxpath.operators import engine, local, paths
 from rxpath.operators.pairs import pairs
 from rxpath.sources import views
+from rxpath.sources.graph import EdgeGraph
 
 LINE = [(i, "a", i + 1) for i in range(40)] + [(7, "b", 9), (20, "b", 7), (30, "a", 12)]
 ASK = [(1, "a*", 0, 40), (2, "b*·a*", 20, 40), (3, "(a+b)*", 0, 25), (4, "a*", 5, 5)]
@@ -69,3 +70,30 @@ def test_measured_methods_share_preparation(spark, graph):
     methods = ("exhaustive", "conflict", "block", "deviation")
     one, four = (counted(spark, lambda n=n: measures.enumeration_measures(graph, q, "Q", 10, methods[:n]))["jobs"] for n in (1, 4))
     assert four < 2.5 * one  # binding and broadcast once, not for each method
+
+
+def told(status):
+    return sorted((r.query_id, r.answers, r.visits, r.held, r.status) for r in status.collect())
+
+
+@pytest.mark.parametrize("regex, limit, hops, budget", [("(a+b)*", None, None, None), ("a·(a+b)*·b", 2, None, None), ("(a+b)*", None, 4, None), ("a·(a+b)*·b", 1000, None, 5)])
+def test_counting_tells_what_listing_tells(spark, regex, limit, hops, budget):
+    ring = [(i, x, (i + d) % 6) for i in range(6) for x, d in (("a", 1), ("b", 1), ("b", 2))]
+    graph = views.fixture(spark, ring).stored()
+    asked = [(i, regex, s, t) for i, (s, t) in enumerate([(0, 3), (2, 1), (4, 4), (0, 99), (None, 3)])] + [(0, regex, 1, 5), (9, "b*", 0, 2)]
+    q = spark.createDataFrame(asked, "query_id long, regex string, source long, target long")
+    for method in ("block", "deviation" if hops is None else "auto"):
+        listed = paths.search(q, graph, method, paths.Limits(limit, hops, budget))[1]
+        assert told(paths.enumeration_status(q, graph, method, limit, hops, budget=budget)) == told(listed), method
+
+
+def test_counting_takes_fewer_jobs(spark, graph):
+    q = spark.createDataFrame(ASK[:1], "query_id long, regex string, source long, target long")
+    listing, counting = (counted(spark, run)["jobs"] for run in (lambda: paths.search(q, graph, "block", paths.Limits(9))[1], lambda: paths.enumeration_status(q, graph, "block", 9)))
+    assert counting < 0.7 * listing
+
+
+def test_an_edge_given_twice_takes_no_answer_from_a_limit(spark):
+    edges = spark.createDataFrame([(0, "a", 1), (0, "a", 1), (1, "a", 3), (0, "a", 2), (2, "a", 3)], "src long, label string, dst long")
+    q = spark.createDataFrame([(1, "a*", 0, 3)], "query_id long, regex string, source long, target long")
+    assert len(paths.enumerate_paths(q, EdgeGraph(edges), "block", 2).collect()) == 2
