@@ -128,3 +128,10 @@ def test_overlap_of_prefix_and_suffix(spark):
     g = views.fixture(spark, [(0, "a", 1), (1, "a", 2), (2, "b", 3), (3, "c", 1), (1, "c", 5)])
     q = spark.createDataFrame([(1, "a·a·b*·c·c", 0, 5)], "query_id long, regex string, source long, target long")
     assert [tuple(x) for x in engine.reach(q, g).collect()] == [(1, False)]
+
+
+def test_prefix_pairs_of_every_source(spark):
+    """pairs_prefix once asked the vertices with v % 7 = 3 alone."""
+    got = rows(registered.QUERIES["pairs_prefix"](spark, SF))
+    assert "% 7" not in registered.ORACLE_SQL["pairs_prefix"] and got == by_sql(registered.ORACLE_SQL["pairs_prefix"])
+    assert {int(x.split(", ")[1].strip("()")) % 7 for x in got} - {3}
