@@ -139,3 +139,37 @@ def test_statuses():
         s.run(method)
         held[method] = s.held
     assert held["exhaustive"] <= held["conflict"] and held["exhaustive"] < held["block"]
+
+
+def shared(adj, a, b, finals, method, hops):
+    """All answers of a search that stops after 64 states and gives away what is left, over and over; and how many parts it took."""
+    out, todo, parts = [], [([a], [], 0)], 0
+    while todo:
+        vertices, word, state = todo.pop()
+        gone, parts = set(vertices[:-1]), parts + 1
+        own = {s: [e for e in x if e[1] not in gone] for s, x in adj.items() if s[0] not in gone}
+        live = None
+        while live != (live := {s for s, x in own.items() if x}):
+            own = {s: [e for e in x if e[1] == b or e[1:] in live] for s, x in own.items()}
+        if (vertices[-1], state) not in live:
+            continue
+        own = {s: x for s, x in own.items() if x}
+        s = Search(own, vertices[-1], b, finals, None, hops and hops - len(word), state=state, share=0.0)
+        found, (more, ways) = s.run(method), s.rest() if s.status == "rest" else ([], [])
+        out += [(tuple(vertices[:-1] + v), tuple(word + w)) for v, w in [*found, *more]]
+        todo += [(vertices[:-1] + v, word + w, x) for v, w, x in ways]
+    return sorted(out), parts
+
+
+@pytest.mark.parametrize("method", ["exhaustive", "conflict", "conflict_static", "block", "certified", "deviation"])
+def test_what_is_left_of_a_search(method):
+    r, most = random.Random(method), 0
+    for text in ("(a+b)*", "a*·b*", "(ε+a)·a*"):
+        for hops in (None, 5) if method != "block" else (None,):
+            edges = [(u, x, v) for u in range(8) for x in "ab" for v in range(8) if u != v and r.random() < 0.5]
+            adj, finals = product(edges, text, 7)
+            want = sorted(paths(edges, text, 0, 7, "exhaustive", max_hops=hops)[0])
+            got, parts = shared(adj, 0, 7, finals, method, hops)
+            assert got == want
+            most = max(most, parts)
+    assert most > 10

@@ -97,3 +97,23 @@ def test_an_edge_given_twice_takes_no_answer_from_a_limit(spark):
     edges = spark.createDataFrame([(0, "a", 1), (0, "a", 1), (1, "a", 3), (0, "a", 2), (2, "a", 3)], "src long, label string, dst long")
     q = spark.createDataFrame([(1, "a*", 0, 3)], "query_id long, regex string, source long, target long")
     assert len(paths.enumerate_paths(q, EdgeGraph(edges), "block", 2).collect()) == 2
+
+
+def test_long_searches_are_shared_out(spark, monkeypatch):
+    """With no time for any search each gives the rest of it away after 64 states; the answers are those of one task."""
+    ladder = [(i, x, i + d) for i in range(6) for x, d in (("a", 1), ("b", 1), ("a", 2))]
+    g = views.fixture(spark, ladder).stored()
+    q = spark.createDataFrame([(1, "(a+b)*", 0, 6)], "query_id long, regex string, source long, target long")
+    alone = sorted(map(tuple, paths.enumerate_paths(q, g, "block", None).collect()))
+    monkeypatch.setattr(paths, "SHARE", 0.0)
+    few, many = (counted(spark, lambda n=n: paths.enumerate_paths(q, g, "block", n))["jobs"] for n in (10**6, None))
+    assert sorted(map(tuple, paths.enumerate_paths(q, g, "block", None).collect())) == alone and len(alone) > 64 and many > few
+
+
+def test_closures_of_pairs_are_not_broadcast(spark):
+    """The size of a closure is not known before it is made; a join that took it for small would send it to the driver."""
+    g = views.fixture(spark, LINE).stored()
+    for regex, prefixes in (("a·a*", False), ("a·b·a*", True)):
+        plan = pairs(g, regex)._jdf.queryExecution().toString()
+        assert "MapInArrow" in plan and ("SortMergeJoin" in plan) == prefixes
+        assert not any(x in plan for x in ("BroadcastHashJoin [sub", "BroadcastHashJoin [v#"))
